@@ -19,8 +19,8 @@ from functools import cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import pyarrow.fs
-import regex
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -29,6 +29,8 @@ _ROTATE, _ADD = 15, 0xA282EAD8
 END = 0
 #: Distinct pieces that a worker process remembers the ids of.
 REMEMBERED = 400_000
+#: The pre-tokenizer's pattern for Spark's regular expressions, in which \s alone would mean white space of ASCII only.
+_PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\x{85}\p{Z}\p{L}\p{N}]+|[\s\x{85}\p{Z}]+(?![^\s\x{85}\p{Z}])|[\s\x{85}\p{Z}]+"
 
 
 def masked(data: bytes) -> int:
@@ -73,35 +75,53 @@ def default_tokenizer() -> str:
 
 
 class PieceEncoder:
-    """Ids by the tokenizers library. Each match of the pre-tokenizer's pattern is encoded separately there, so a piece's ids
-    are the same alone and in a text; a bounded table remembers those of pieces met before."""
+    """Ids by the tokenizers library, whose model encodes each match of the pre-tokenizer's pattern alone. The matches come as
+    lists of strings; equal ones of a batch are encoded once, and a bounded table remembers them for the next batches."""
 
     def __init__(self, path: str):
-        from provspark import _tokenizer_assets
-
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
-        self.model = Tokenizer.from_file(path)
-        self.model.encode_special_tokens = True
-        self.width = 2 if self.model.get_vocab_size() <= 65536 else 4
-        self.find = regex.compile(_tokenizer_assets.PATTERN).findall
+        self.whole = Tokenizer.from_file(path)
+        self.model = self.whole.model
+        self.width = 2 if self.whole.get_vocab_size() <= 65536 else 4
+        bare = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
         self.known: dict[str, bytes] = {}
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Little-endian ids of each text, width bytes each."""
-        out, kind, known = [], f"<u{self.width}", self.known
-        for at in range(0, len(texts), 256):
-            split = [self.find(x) for x in texts[at : at + 256]]
-            new = list({p for pieces in split for p in pieces if p not in known})
-            if len(known) + len(new) > REMEMBERED:
+        # The letter that stands for each byte, as the library's byte-level alphabet has it; every byte occurs in one of these texts.
+        self.letters = {ord(c): c for c in map(chr, range(256))}
+        for c in map(chr, range(0x800)):
+            for raw, letter in zip(c.encode(), bare.pre_tokenize_str(c)[0][0], strict=True):
+                self.letters[raw] = letter
+        for c in ("\u0800", "\uffff", "\U00010000", "\U000fffff", "\U0010ffff", "\u9000", "\ua000", "\ub000", "\ud000", "\uc000", "\u1000", "\u2000", "\u3000", "\u4000", "\u5000", "\u6000", "\u7000", "\u8000", "\ue000", "\U00040000", "\U00080000"):
+            for raw, letter in zip(c.encode(), bare.pre_tokenize_str(c)[0][0], strict=True):
+                self.letters[raw] = letter
+
+    def piece(self, piece: str) -> bytes:
+        return np.array([t.id for t in self.model.tokenize(piece.encode().decode("latin-1").translate(self.letters))], f"<u{self.width}").tobytes()
+
+    def encode(self, lists: pa.ListArray, block: int = 2048) -> Iterator[bytes]:
+        """Little-endian ids, width bytes each, of each list of pieces."""
+        for at in range(0, len(lists), block):
+            some = lists.slice(at, block)
+            coded = pc.dictionary_encode(some.flatten())
+            distinct, known = coded.dictionary.to_pylist(), self.known
+            if len(known) + len(distinct) > REMEMBERED:
                 known.clear()
-                new = list({p for pieces in split for p in pieces})
-            for p, e in zip(new, self.model.encode_batch_fast(new, add_special_tokens=False), strict=True):
-                known[p] = np.array(e.ids, kind).tobytes()
-            get = known.__getitem__
-            out += [b"".join(map(get, pieces)) for pieces in split]
-        return out
+            raw = []
+            for p in distinct:
+                ids = known.get(p)
+                if ids is None:
+                    ids = known[p] = self.piece(p)
+                raw.append(ids)
+            sizes = np.fromiter(map(len, raw), np.int64, len(raw)) // self.width
+            starts = np.cumsum(sizes) - sizes
+            which = coded.indices.to_numpy()
+            n = sizes[which]
+            ends = np.append(0, np.cumsum(n))
+            ids = np.frombuffer(b"".join(raw), f"<u{self.width}")[np.repeat(starts[which] - ends[:-1], n) + np.arange(ends[-1])]
+            edges = ends[np.append(0, np.cumsum(np.asarray(pc.list_value_length(some))))]
+            for i in range(len(some)):
+                yield ids[edges[i] : edges[i + 1]].tobytes()
 
 
 @cache
@@ -134,6 +154,7 @@ def write_records(docs: DataFrame, folder: str, tokenizer: str | None = None, sh
         edges = F.array(*(F.lit(int(x)) for x in cuts))
         shard = F.size(F.filter(edges, lambda e: e < F.col("doc_id"))) if len(cuts) <= 64 else _searched("doc_id", cuts)
     dealt = docs.withColumn("shard", shard.cast("int")).repartitionById(len(cuts) + 1, F.col("shard")).sortWithinPartitions("shard", "doc_id", "text")
+    dealt = dealt.select("shard", "doc_id", F.regexp_extract_all("text", F.lit(_PIECES), F.lit(0)).alias("pieces"))
 
     def work(batches):
         encoder, fs, index, done = piece_encoder(path), file_system(folder)[0], [], None
@@ -148,17 +169,16 @@ def write_records(docs: DataFrame, folder: str, tokenizer: str | None = None, sh
         for b in batches:
             shards_, ids_ = b.column("shard").to_numpy(), b.column("doc_id").to_numpy()
             end = END.to_bytes(encoder.width, "little")
-            for k in range(0, b.num_rows, 256):
-                for s, doc, ids in zip(shards_[k : k + 256], ids_[k : k + 256], encoder.encode(b.column("text").slice(k, 256).to_pylist()), strict=True):
-                    if s != done:
-                        if done is not None:
-                            yield finish()
-                        done, index, at, tokens, part = int(s), [], 0, 0, f"{there}/{s:08d}.{uuid.uuid4().hex}.part"
-                        out = fs.open_output_stream(part, buffer_size=1 << 20)
-                    record = frame(pack(int(doc), ids + end, encoder.width))
-                    index.append((at, int(doc), len(ids) // encoder.width + 1))
-                    out.write(record)
-                    at, tokens = at + len(record), tokens + index[-1][2]
+            for s, doc, ids in zip(shards_, ids_, encoder.encode(b.column("pieces")), strict=True):
+                if s != done:
+                    if done is not None:
+                        yield finish()
+                    done, index, at, tokens, part = int(s), [], 0, 0, f"{there}/{s:08d}.{uuid.uuid4().hex}.part"
+                    out = fs.open_output_stream(part, buffer_size=1 << 20)
+                record = frame(pack(int(doc), ids + end, encoder.width))
+                index.append((at, int(doc), len(ids) // encoder.width + 1))
+                out.write(record)
+                at, tokens = at + len(record), tokens + index[-1][2]
         if done is not None:
             yield finish()
 
