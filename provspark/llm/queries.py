@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from provspark.llm import bpe, common, records
+from provspark.llm import bpe, common, nearmin, quality, records
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -25,5 +25,13 @@ def op8_lengths(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.length_histogram(common.durable(bpe.token_counts(spark.read.parquet(f"{sf_dir}/documents.parquet")), "lengths"))
 
 
-QUERIES: dict[str, Query] = {"op3_records": op3_records, "op4_bpe": op4_bpe, "op8_lengths": op8_lengths}
-ORACLES: dict[str, str] = {}
+def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.query(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+def op10_near(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearmin.near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+QUERIES: dict[str, Query] = {"op2_quality": op2_quality, "op3_records": op3_records, "op4_bpe": op4_bpe, "op8_lengths": op8_lengths, "op10_near": op10_near}
+ORACLES: dict[str, str] = {"op2_quality": quality.oracle_sql()}
