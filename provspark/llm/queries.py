@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from provspark.llm import bpe, common, nearmin, quality, records
+from provspark.llm import bpe, common, contamination, nearmin, passages, quality, records
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -33,5 +33,15 @@ def op10_near(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nearmin.near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 
 
-QUERIES: dict[str, Query] = {"op2_quality": op2_quality, "op3_records": op3_records, "op4_bpe": op4_bpe, "op8_lengths": op8_lengths, "op10_near": op10_near}
+def op1_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return passages.repeated_passages(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+def op5_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contamination.leaks(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+QUERIES: dict[str, Query] = {
+    "op1_passages": op1_passages, "op2_quality": op2_quality, "op3_records": op3_records, "op4_bpe": op4_bpe, "op5_leaks": op5_leaks, "op8_lengths": op8_lengths, "op10_near": op10_near,
+}
 ORACLES: dict[str, str] = {"op2_quality": quality.oracle_sql()}
