@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from provspark.llm import bpe, common, contamination, nearmin, passages, quality, records
+from provspark.llm import bpe, common, contamination, langid, nearmin, passages, quality, records, toxicity, urlrules
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -41,7 +41,20 @@ def op5_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination.leaks(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.query(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
+
+
+def op7_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.query(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+def op9_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urlrules.query(spark.read.parquet(f"{sf_dir}/pages.parquet"))
+
+
 QUERIES: dict[str, Query] = {
-    "op1_passages": op1_passages, "op2_quality": op2_quality, "op3_records": op3_records, "op4_bpe": op4_bpe, "op5_leaks": op5_leaks, "op8_lengths": op8_lengths, "op10_near": op10_near,
+    "op1_passages": op1_passages, "op2_quality": op2_quality, "op3_records": op3_records, "op4_bpe": op4_bpe, "op5_leaks": op5_leaks,
+    "op6_toxicity": op6_toxicity, "op7_langid": op7_langid, "op8_lengths": op8_lengths, "op9_urls": op9_urls, "op10_near": op10_near,
 }
-ORACLES: dict[str, str] = {"op2_quality": quality.oracle_sql()}
+ORACLES: dict[str, str] = {"op2_quality": quality.oracle_sql(), "op9_urls": urlrules.oracle_sql()}
