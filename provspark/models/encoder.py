@@ -92,10 +92,14 @@ def encode_hidden_sql(toks: DataFrame, salt: str, layer: int) -> DataFrame:
     for r, k in enumerate(KERNELS[layer][1:], 1):
         v = v.withColumns({f"b{r}": F.coalesce(F.lag("v", r).over(w), none), f"f{r}": F.coalesce(F.lead("v", r).over(w), none)})
         for c in (f"b{r}", f"f{r}"):
-            h = F.zip_with(h, F.col(c), lambda a, b, k=k: a + k * b)
+            h = _plus(h, F.col(c), k)
     return v.select("seq_id", F.lit(layer).alias("layer"), "pos", h.alias("h"))
 
 
+def _plus(a, b, k: int):
+    return F.zip_with(a, b, lambda x, y: x + k * y)
+
+
 class PrecomputedStates:
     """States that a model has left in Parquet: seq_id, layer, pos, h. What `hidden` returns goes where encode_hidden's rows go."""
 
