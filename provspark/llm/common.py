@@ -68,7 +68,15 @@ def durable(df: DataFrame, name: str) -> DataFrame:
     """The rows of df written as Parquet to the shared folder and read back: lineage ends there, and a lost executor loses nothing."""
     path = scratch_path(df.sparkSession, name)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._provspark_path = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Removes tables that durable() wrote, once nothing that is still to be computed reads them."""
+    for df in tables:
+        remove(df.sparkSession, df._provspark_path)
 
 
 def whole_groups(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[pa.Table]:

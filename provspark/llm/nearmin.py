@@ -5,11 +5,11 @@ hashes. Texts with equal sets form a class, and only one text of each goes on. I
 dealt over as many buckets, and a register stores the leading zeros of the bucket's least hash and the MANTISSA bits that follow; an
 empty bucket (short texts) takes the least of another hash over the whole set, so the chance that registers agree is the
 similarity for sets of any size. Bands of ROWS registers deal texts to buckets. In a bucket every pair whose estimate (agreeing
-registers, less those that agree by chance) is within five deviations of the threshold or above becomes a candidate, and candidates are
+registers, less those that agree by chance) is at most SLACK deviations below the threshold becomes a candidate, if the sets' sizes allow the similarity, and candidates are
 confirmed on the full sets. A text pair at the threshold misses every band with chance 4e-7.
 
-Candidates are found twice. First each bucket gives only a spanning forest of its pairs, best estimates first; confirmed links give
-components. Then buckets give the other pairs, but only between different components. So a group of n alike texts costs
+Candidates are found twice. First each bucket of FIRST_BANDS bands gives only a spanning forest of its pairs, best estimates first; confirmed links give
+components. Then all buckets give the other pairs, but only between different components. So a group of n alike texts costs
 about n confirmations, and yet no link that would join two components is left out. Buckets of more than CHUNK texts are dealt out as
 pairs of chunks.
 
@@ -25,15 +25,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from provspark.llm import textkit
-from provspark.llm.common import durable, group_bounds, whole_groups
+from provspark.llm.common import discard, durable, group_bounds, whole_groups
 from provspark.llm.components import components
 
 SHINGLE = 5
-REGISTERS, ROWS, MANTISSA = 128, 5, 10
-BANDS = REGISTERS // ROWS
+REGISTERS, ROWS, MANTISSA = 512, 5, 10
+#: Bands of the first registers; the first search for candidates uses FIRST_BANDS of them.
+BANDS, FIRST_BANDS = 25, 8
 CHUNK = 1024
 #: Deviations of the estimate below the threshold at which pairs are still confirmed.
-SLACK = 5.0
+SLACK = 4.5
+#: Registers by which pairs of large buckets are sorted out before the others are looked at; these are kept whole, the others with SHORT bits of mantissa and 8 - SHORT of the zeros.
+PRELIMINARY, SHORT = 128, 5
+SKETCH_BYTES = 2 * PRELIMINARY + REGISTERS - PRELIMINARY
 _BUCKET_BITS = REGISTERS.bit_length() - 1
 _OTHER = np.random.Generator(np.random.PCG64(7)).integers(1, 2**63, REGISTERS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -75,20 +79,36 @@ def sketch(hashes: np.ndarray) -> np.ndarray:
     full = ends > edges
     least[full] = hashes[edges[full]] & np.uint64((1 << width) - 1)
     registers = compressed(least, width)
-    for j in np.flatnonzero(~full):
-        registers[j] = compressed(textkit.mix(hashes * _OTHER[j]).min(keepdims=True) >> np.uint64(_BUCKET_BITS), width)[0] ^ 0xFFFF
+    empty = np.flatnonzero(~full)
+    for at in range(0, len(empty), 64):
+        j = empty[at : at + 64]
+        other = (hashes[None, :] * _OTHER[j][:, None]).min(1)
+        registers[j] = compressed(other >> np.uint64(_BUCKET_BITS), width) ^ np.uint16(0xFFFF)
     return registers
 
 
-def expected_collisions(n: int = 0, m: int = 0) -> float:
-    """The chance that registers of different hashes agree: both have as many leading zeros and the same mantissa. It hardly depends on the sets' sizes while both have
-    many more hashes than 2**-MANTISSA of the range; this is its value for equal sizes."""
-    return 1 / 3 / (1 << MANTISSA)
+def packed(registers: np.ndarray) -> bytes:
+    tail = registers[PRELIMINARY:]
+    short = (tail >> np.uint16(MANTISSA - SHORT)) & np.uint16(0xFF)
+    return registers[:PRELIMINARY].tobytes() + short.astype(np.uint8).tobytes()
 
 
-def estimate(agree: np.ndarray) -> np.ndarray:
-    c = expected_collisions()
-    return (agree / REGISTERS - c) / (1 - c)
+def unpacked(column) -> tuple[np.ndarray, np.ndarray]:
+    """Whole and short registers of a column of sketches."""
+    raw = np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, SKETCH_BYTES)
+    return np.ascontiguousarray(raw[:, : 2 * PRELIMINARY]).view(np.uint16), np.ascontiguousarray(raw[:, 2 * PRELIMINARY :])
+
+
+def expected_collisions(mantissa: int = MANTISSA) -> float:
+    """The chance that registers of different hashes agree: as many leading zeros (a third) and the same mantissa. It hardly depends on the sets' sizes while
+    these differ by less than the similarity allows."""
+    return 1 / 3 / (1 << mantissa)
+
+
+def estimate(whole: np.ndarray, short: np.ndarray) -> np.ndarray:
+    """Similarity from the numbers of agreeing whole and short registers, less those that agree by chance."""
+    c = (expected_collisions() * PRELIMINARY + expected_collisions(SHORT) * (REGISTERS - PRELIMINARY)) / REGISTERS
+    return ((whole + short) / REGISTERS - c) / (1 - c)
 
 
 def sketches(docs: DataFrame) -> DataFrame:
@@ -101,24 +121,23 @@ def sketches(docs: DataFrame) -> DataFrame:
             for r, s in shingle_sets(batch.column(1)):
                 sizes[r] = len(s)
                 keys[r] = s.sum(dtype=np.uint64).astype(np.int64), textkit.mix(s ^ np.uint64(0x1234567)).sum(dtype=np.uint64).astype(np.int64)
-                regs[r] = sketch(s).tobytes()
+                regs[r] = packed(sketch(s))
             empty = sizes == 0
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes), pa.array(keys[:, 0], mask=empty), pa.array(keys[:, 1], mask=empty), pa.array(regs, pa.binary())], names=["doc_id", "n_shingles", "k1", "k2", "registers"])
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, "doc_id long, n_shingles long, k1 long, k2 long, registers binary")
 
 
-def band_keys(classes: DataFrame) -> DataFrame:
-    """(band, key, id) of each class."""
+def band_keys(rows: DataFrame) -> DataFrame:
+    """(band, key, id, k1) of each row of sketches."""
 
     def work(batches):
         for batch in batches:
-            regs = np.frombuffer(b"".join(batch.column(1).to_pylist()), np.uint16).reshape(-1, REGISTERS)
-            ids = batch.column(0).to_numpy()
+            regs, _ = unpacked(batch.column(2))
             for band in range(BANDS):
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(ids), band, np.int32)), pa.array(_band_key(regs, band)), pa.array(ids)], names=["band", "key", "id"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(regs), band, np.int32)), pa.array(_band_key(regs, band)), *batch.columns[:2]], names=["band", "key", "id", "k1"])
 
-    return classes.select("id", "registers").mapInArrow(work, "band int, key long, id long")
+    return rows.select(F.col("doc_id").alias("id"), "k1", "registers").mapInArrow(work, "band int, key long, id long, k1 long")
 
 
 def _band_key(regs: np.ndarray, band: int) -> np.ndarray:
@@ -128,29 +147,35 @@ def _band_key(regs: np.ndarray, band: int) -> np.ndarray:
     return x.astype(np.int64)
 
 
-def crowded(classes: DataFrame, chunk: int = CHUNK) -> DataFrame:
-    """Rows (band, key, i, j, side, id, registers) of the buckets that hold two classes or more; chunks i <= j of a large bucket meet once each."""
-    keys = durable(band_keys(classes), "bands")
-    full = keys.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-    rows = keys.join(full, ["band", "key"]).withColumn("g", F.ceil(F.col("n") / chunk).cast("int"))
-    rows = rows.withColumn("c", F.pmod(F.xxhash64("id"), F.col("g").cast("long")).cast("int"))
-    rows = rows.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
-    rows = rows.select("band", "key", F.least("c", "o").alias("i"), F.greatest("c", "o").alias("j"), (F.col("c") > F.col("o")).cast("int").alias("side"), "id")
-    return durable(rows.join(classes.select("id", "registers"), "id"), "buckets")
+def crowded(rows: DataFrame, classes: DataFrame, chunk: int = CHUNK) -> DataFrame:
+    """Rows (band, key, i, j, side, id, n_shingles, registers) of the buckets that hold two classes or more, a row for each class; chunks i <= j of a large bucket meet once each."""
+    keys = band_keys(rows)  # made twice, as that costs less than keeping them
+    full = keys.groupBy("band", "key").agg(F.min("k1").alias("lo"), F.max("k1").alias("hi")).filter("lo < hi").select("band", "key")
+    few = durable(keys.join(full, ["band", "key"], "left_semi").join(classes.select("id"), "id", "left_semi").select("band", "key", "id"), "crowded")
+    x = few
+    x = x.join(x.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n")), ["band", "key"]).withColumn("g", F.ceil(F.col("n") / chunk).cast("int"))
+    x = x.withColumn("c", F.pmod(F.xxhash64("id"), F.col("g").cast("long")).cast("int"))
+    x = x.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
+    x = x.select("band", "key", F.least("c", "o").alias("i"), F.greatest("c", "o").alias("j"), (F.col("c") > F.col("o")).cast("int").alias("side"), "id")
+    out = durable(x.join(rows.select(F.col("doc_id").alias("id"), "n_shingles", "registers"), "id"), "buckets")
+    discard(few)
+    return out
 
 
 def candidates(buckets: DataFrame, labels: DataFrame | None, threshold: float, span_only: bool) -> DataFrame:
     """(a, b) of pairs in a bucket whose estimate is high enough. span_only: only a spanning forest of each bucket (or pair of chunks), else all pairs of different labels, each from the first band that it shares."""
     rows = buckets
     if labels is None:
-        rows = rows.withColumn("label", F.col("id"))
+        rows = rows.filter(F.col("band") < FIRST_BANDS).withColumn("label", F.col("id"))
     else:
         rows = rows.join(labels.select("id", F.col("component").alias("label")), "id", "left").withColumn("label", F.coalesce("label", "id"))
     keys = ["band", "key", "i", "j"]
-    rows = rows.select(*keys, "side", "id", "label", "registers").repartition(*keys).sortWithinPartitions(*keys, "id")
-    least = threshold - SLACK * (threshold * (1 - threshold) / REGISTERS) ** 0.5
+    rows = rows.select(*keys, "side", "id", "label", "n_shingles", "registers").repartition(*keys).sortWithinPartitions(*keys, "id")
+    slack = lambda k: SLACK * (threshold * (1 - threshold) / k) ** 0.5
+    least = threshold - slack(REGISTERS)
+    early = (threshold - slack(PRELIMINARY) - 0.01) * PRELIMINARY
 
-    def of_group(band, i, j, side, ids, labels_, regs):
+    def of_group(band, i, j, side, ids, labels_, sizes, regs, short):
         left, right = (np.arange(len(ids)),) * 2 if i == j else (np.flatnonzero(side == 0), np.flatnonzero(side == 1))
         if not span_only and labels_.min() == labels_.max():
             return
@@ -158,17 +183,21 @@ def candidates(buckets: DataFrame, labels: DataFrame | None, threshold: float, s
         for at in range(0, len(left), 64):
             block = left[at : at + 64]
             equal = np.zeros((len(block), len(right)), np.int16)
-            for r in range(REGISTERS):
+            for r in range(PRELIMINARY):
                 equal += regs[block, r][:, None] == regs[right, r][None, :]
-            est = estimate(equal)
-            ok = est >= least
+            ok = equal >= early
             ok &= ids[block][:, None] != ids[right][None, :]
+            n, m = sizes[block][:, None], sizes[right][None, :]
+            ok &= np.minimum(n, m) >= threshold * np.maximum(n, m) - 1e-9
             if i == j:
                 ok &= block[:, None] < right[None, :]
             if not span_only:
                 ok &= labels_[block][:, None] != labels_[right][None, :]
             x, y = np.nonzero(ok)
-            found.append((block[x], right[y], est[x, y]))
+            x, y = block[x], right[y]
+            est = np.concatenate([estimate(*((v[x[o : o + 4096]] == v[y[o : o + 4096]]).sum(1) for v in (regs, short))) for o in range(0, len(x), 4096)] or [np.zeros(0)])
+            good = est >= least
+            found.append((x[good], y[good], est[good]))
         a, b, e = (np.concatenate([f[k] for f in found]) for k in range(3))
         if span_only:
             order, parent, keep = np.argsort(-e, kind="stable"), {}, []
@@ -197,14 +226,14 @@ def candidates(buckets: DataFrame, labels: DataFrame | None, threshold: float, s
 
     def work(batches):
         for table in whole_groups(batches, keys):
-            band, key, i, j, side, ids, label = (table.column(c).to_numpy() for c in (*keys, "side", "id", "label"))
-            regs = np.frombuffer(b"".join(table.column("registers").to_pylist()), np.uint16).reshape(-1, REGISTERS)
+            band, key, i, j, side, ids, label, sizes = (table.column(c).to_numpy() for c in (*keys, "side", "id", "label", "n_shingles"))
+            regs, short = unpacked(table.column("registers"))
             bounds = group_bounds(band, key, i, j)
             size = np.diff(bounds)
             two = bounds[:-1][(size == 2) & (i[bounds[:-1]] == j[bounds[:-1]])]
             if len(two):  # most buckets: all at once
-                ok = estimate((regs[two] == regs[two + 1]).sum(1)) >= least
-                ok &= ids[two] != ids[two + 1]
+                ok = estimate(*((v[two] == v[two + 1]).sum(1) for v in (regs, short))) >= least
+                ok &= (ids[two] != ids[two + 1]) & (np.minimum(sizes[two], sizes[two + 1]) >= threshold * np.maximum(sizes[two], sizes[two + 1]) - 1e-9)
                 if not span_only:
                     ok &= label[two] != label[two + 1]
                     equal = (regs[two, : BANDS * ROWS] == regs[two + 1, : BANDS * ROWS]).reshape(len(two), BANDS, ROWS).all(2)
@@ -213,7 +242,7 @@ def candidates(buckets: DataFrame, labels: DataFrame | None, threshold: float, s
                 yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ids[two], ids[two + 1])), pa.array(np.maximum(ids[two], ids[two + 1]))], names=["a", "b"])
             for g in np.flatnonzero((size > 2) | (i[bounds[:-1]] != j[bounds[:-1]]) & (size > 1)).tolist():
                 s = slice(bounds[g], bounds[g + 1])
-                yield from of_group(band[s.start], i[s.start], j[s.start], side[s], ids[s], label[s], regs[s])
+                yield from of_group(band[s.start], i[s.start], j[s.start], side[s], ids[s], label[s], sizes[s], regs[s], short[s])
 
     return rows.mapInArrow(work, "a long, b long").distinct()
 
@@ -255,17 +284,19 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, percent: int = 85, chunk: int = CHUNK) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: a row for each row of docs."""
-    rows = durable(sketches(docs), "sketches")
+    whole = durable(sketches(docs), "sketches")
+    rows = durable(whole.drop("registers"), "sizes")
     named = rows.filter("doc_id is not null and k1 is not null")
-    same = durable(named.groupBy("k1", "k2", "n_shingles").agg(F.min("doc_id").alias("id"), F.first("registers").alias("registers")), "classes")
-    # A document is the least of its class, or of several classes if rows share its id; sets are looked up by class.
-    classes = same.select("id", "registers")
-    buckets = crowded(classes, chunk)
+    same = durable(named.groupBy("k1", "k2", "n_shingles").agg(F.min("doc_id").alias("id")), "classes")
+    # A document is the least of its class, or of several classes if rows share its id; sets are looked up by document.
+    buckets = crowded(whole.filter("doc_id is not null and k1 is not null"), same, chunk)
+    discard(whole)
     first = durable(candidates(buckets, None, percent / 100, True), "pairs")
     sets = durable(full_sets(docs, buckets.select("id").distinct()), "sets")
     links = durable(confirmed(first, sets, percent), "links")
     second = candidates(buckets, components(links), percent / 100, False).join(first, ["a", "b"], "left_anti")
     links = links.union(durable(confirmed(second, sets, percent), "links"))
+    discard(buckets, sets)
     members = named.select("k1", "k2", "n_shingles", "doc_id").distinct().join(same.select("k1", "k2", "n_shingles", "id"), ["k1", "k2", "n_shingles"])
     of = components(links.union(members.filter("doc_id <> id").select(F.col("id").alias("a"), F.col("doc_id").alias("b"))), "documents")
     out = rows.select("doc_id", "n_shingles").join(of.withColumnRenamed("id", "doc_id"), "doc_id", "left")

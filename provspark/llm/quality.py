@@ -161,8 +161,8 @@ def consistency(p: int, share: float) -> float:
     return share / cdf(lo, p + 2)
 
 
-def judge(stats: DataFrame) -> DataFrame:
-    """stats: as with_statistics() gives it, from a table (it is read again in each step). Adds d2 and kept to its columns."""
+def judge(stats: DataFrame, target: DataFrame | None = None) -> DataFrame:
+    """stats: as with_statistics() gives it, from a table (it is read again in each step). Adds d2 and kept to its columns, or to those of target, rows with the same statistics and more."""
     spark = stats.sparkSession
     run = lambda sql, **frames: spark.sql(sql, **frames)
     cells = durable(run(cells_sql("{stats}"), stats=stats), "cells")
@@ -171,15 +171,17 @@ def judge(stats: DataFrame) -> DataFrame:
     last = durable(run(start_sql("{vectors}"), vectors=vectors), "mcd")
     for _ in range(STEPS):
         last = durable(run(step_sql("{vectors}", "{last}"), vectors=vectors, last=last), "mcd")
-    columns = ", ".join(f"`{c}`" for c in stats.columns)
-    return run(verdict_sql("{stats}", "{keys}", "{last}", columns), stats=stats, keys=keys, last=last)
+    target = stats if target is None else target
+    columns = ", ".join(f"`{c}`" for c in target.columns)
+    return run(verdict_sql("{target}", "{keys}", "{last}", columns), target=target, keys=keys, last=last)
 
 
 def reject_outliers(docs: DataFrame) -> DataFrame:
-    """docs without the texts that the base rules or the outlier test reject; same columns. They pass through a table of the shared folder once."""
+    """docs without the texts that the base rules or the outlier test reject; same columns. The statistics of each text are made twice, which spares a table of all texts."""
     own = {c: f"_{i}" for i, c in enumerate(docs.columns)}  # so that no name of docs clashes with a statistic
+    stats = durable(with_statistics(docs.select("text", "lang", "source")).drop("text"), "quality")
     x = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in own.items()), "text", "lang", "source")
-    return judge(durable(with_statistics(x), "quality")).filter("kept").select(*(F.col(n).alias(c) for c, n in own.items()))
+    return judge(stats, with_statistics(x)).filter("kept").select(*(F.col(n).alias(c) for c, n in own.items()))
 
 
 RESULT = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept"]
