@@ -71,11 +71,16 @@ class Best:
         for at in range(0, len(f), block):
             part = slice(at, at + block)
             near = (f[part] / np.sqrt(n2[part])[:, None]).astype(np.float32) @ unit
-            i, j = np.nonzero(near >= (self.floor / UNIT - 1e-5).astype(np.float32)[None, :])
+            least = (self.floor / UNIT - 1e-5).astype(np.float32)
+            ok = near >= least[None, :]
+            if len(near) > self.k and ok.sum() > 2 * self.k * len(self.q.d2):  # no floor yet: no more than the block's own best (and their ties)
+                kth = np.partition(near, len(near) - self.k, axis=0)[len(near) - self.k]
+                ok = near >= np.maximum(least, kth - np.float32(2e-5))[None, :]
+            i, j = np.nonzero(ok)
             if not len(i):
                 continue
             i += at
-            dots = np.einsum("ij,ij->i", f[i], self.q.distinct[j])
+            dots = np.concatenate([np.einsum("ij,ij->i", f[i[o : o + 65536]], self.q.distinct[j[o : o + 65536]]) for o in range(0, len(i), 65536)])
             cosq = np.floor(dots / np.sqrt(n2[i] * self.q.d2[j]) * UNIT + 0.5).astype(np.int64)
             good = cosq >= self.floor[j]
             new = np.stack([j[good], -cosq[good], seq[i[good]], pos[i[good]]], 1)
