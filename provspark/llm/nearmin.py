@@ -6,7 +6,7 @@ dealt over as many buckets, and a register stores the leading zeros of the bucke
 empty bucket (short texts) takes the least of another hash over the whole set, so the chance that registers agree is the
 similarity for sets of any size. Bands of ROWS registers deal texts to buckets. In a bucket every pair whose estimate (agreeing
 registers, less those that agree by chance) is at most SLACK deviations below the threshold becomes a candidate, if the sets' sizes allow the similarity, and candidates are
-confirmed on the full sets. A text pair at the threshold misses every band with chance 4e-7.
+confirmed on the full sets. A text pair at a threshold of 0.85 misses every band with chance 4e-7, at 0.8 with 5e-5.
 
 Candidates are found twice. First each bucket of FIRST_BANDS bands gives only a spanning forest of its pairs, best estimates first; confirmed links give
 components. Then all buckets give the other pairs, but only between different components. So a group of n alike texts costs
@@ -304,7 +304,7 @@ def near_duplicates(docs: DataFrame, percent: int = 85, chunk: int = CHUNK) -> D
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
-def drop_near_duplicates(docs: DataFrame, percent: int = 85) -> DataFrame:
+def drop_near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     """docs with one document of each group: that of the least id. Rows that share an id stay or go together."""
     gone = near_duplicates(docs, percent).filter("not kept").select(F.col("doc_id").alias("_gone")).distinct()
     return docs.join(gone, docs["doc_id"].cast("long") == gone["_gone"], "left_anti")

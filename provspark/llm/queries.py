@@ -30,7 +30,7 @@ def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_near(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return nearmin.near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    return nearmin.near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"), percent=85)
 
 
 def op1_passages(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -99,6 +99,16 @@ def test_near_duplicates(spark):
     assert rows_of(nearmin.near_duplicates(frame(spark, []))) == []
 
 
+def test_pipeline_drops_near_copies_from_80_percent(spark, sf):
+    base = [f"u{i}" for i in range(110)]
+    near = base[:50] + ["edit"] + base[51:70] + ["edit"] + base[71:]  # 106 shingles, 10 of them changed: 96 / 116
+    x, y = shingles(" ".join(base)), shingles(" ".join(near))
+    assert 0.8 <= len(x & y) / len(x | y) < 0.85
+    docs = frame(spark, [(1, " ".join(base)), (2, " ".join(near)), (3, "nothing like the others at all here")])
+    assert {r[0] for r in rows_of(corpus_pipeline.near_duplicates(spark, docs, sf))} == {1, 3}
+    assert {r[0] for r in rows_of(nearmin.near_duplicates(docs, percent=85)) if r[3]} == {1, 2, 3}
+
+
 def test_sketch_estimates():
     r = np.random.default_rng(2)
     for n in (30, 400, 5000):
