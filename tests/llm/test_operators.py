@@ -148,6 +148,27 @@ def test_repeated_passages(spark):
     assert rows_of(passages.repeated_passages(frame(spark, []))) == []
 
 
+def test_passages_with_many_edits(spark):
+    r = np.random.default_rng(8)
+    fresh = lambda n: [f"v{i}" for i in r.integers(0, 10**7, n)]
+    docs, want = [], set()
+    for share in (0.8, 0.85, 0.9):
+        for n in (50, 60, 100):
+            for _ in range(20):
+                base = fresh(n)
+                copy = list(base)
+                inner = r.choice(np.arange(1, n - 1), int(n * (1 - share) + 1e-9), replace=False)  # the ends are equal
+                for p in inner:
+                    copy[p] = "edit"
+                i = len(docs) + 1
+                docs += [(i, " ".join(fresh(20) + base + fresh(20))), (i + 1, " ".join(fresh(30) + copy + fresh(10)))]
+                want.add((i + 1, i, share, n))
+    got = {r[:2] for r in rows_of(passages.repeated_passages(frame(spark, docs)).select("doc_id", "source_doc_id"))}
+    lost = [w for w in want if w[:2] not in got]
+    assert len(got) <= len(want) and not [w for w in lost if w[2] > 0.8 and w[3] > 50], lost
+    assert len(lost) <= 0.02 * len(want), lost
+
+
 def test_leaks(spark, sf):
     docs, items = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/benchmark.parquet")
     normal = lambda t: " " + " ".join("".join(c if c.isalpha() else " " for c in t.lower()).split()) + " "
