@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -79,6 +80,12 @@ def discard(*tables: DataFrame) -> None:
         remove(df.sparkSession, df._provspark_path)
 
 
+def release(spark: SparkSession) -> None:
+    """Asks for a collection, upon which Spark removes the shuffle files of tables that nothing holds any more."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def whole_groups(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[pa.Table]:
     """Tables that cut no group: batches must come sorted by keys (integers, not null). Holds one group more than a batch at most."""
     held: list[pa.RecordBatch] = []

@@ -169,6 +169,16 @@ def test_passages_with_many_edits(spark):
     assert len(lost) <= 0.02 * len(want), lost
 
 
+def test_passages_in_pieces(spark):
+    r = np.random.default_rng(9)
+    fresh = lambda n: [f"v{i}" for i in r.integers(0, 10**7, n)]
+    whole = fresh(60)
+    parts = [whole[s : s + 30] for s in (0, 10, 20, 30)]  # every run of up to 20 words has an earlier document
+    docs = [(i, fresh(40) + p + fresh(40)) for i, p in enumerate(parts)] + [(10, fresh(20) + whole + fresh(20)), (11, fresh(10) + whole + fresh(50))]
+    got = {(d, src): (s, e) for d, s, e, src, *_ in rows_of(passages.repeated_passages(frame(spark, [(i, " ".join(t)) for i, t in docs])))}
+    assert got == {(11, 10): (10, 70)}
+
+
 def test_leaks(spark, sf):
     docs, items = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/benchmark.parquet")
     normal = lambda t: " " + " ".join("".join(c if c.isalpha() else " " for c in t.lower()).split()) + " "
