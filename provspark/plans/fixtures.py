@@ -10,12 +10,17 @@ from provspark.sources.tables import load
 
 
 def planted(train: DataFrame, items: DataFrame, every: int = 7, at: int = 3) -> DataFrame:
-    """train with items spliced in: the j-th item (by id) goes to the end of the j-th sequence whose id leaves `at` modulo `every`. Items are few, so their order is one window."""
+    """train with items spliced in: the j-th item (by id) goes to the end of the j-th sequence whose id leaves `at` modulo `every`, and where these are fewer than the items, they
+    are dealt out again from the first one. Items are few, so their order is one window."""
     from pyspark.sql import Window
 
     w = Window.orderBy("seq_id")
-    hosts = train.filter(F.col("seq_id") % every == at).select("seq_id").orderBy("seq_id").limit(items.count()).withColumn("j", F.row_number().over(w))
-    x = items.withColumn("j", F.row_number().over(w)).select("j", F.col("toks").alias("more"))
+    hosts = train.filter(F.col("seq_id") % every == at).select("seq_id").orderBy("seq_id").limit(items.count()).withColumn("j", F.row_number().over(w) - 1)
+    n = hosts.count()
+    if not n and not items.isEmpty():
+        raise ValueError("no sequence can take the items in")
+    x = items.withColumn("i", F.row_number().over(w) - 1).select((F.col("i") % max(n, 1)).alias("j"), F.struct("i", "toks").alias("x"))
+    x = x.groupBy("j").agg(F.flatten(F.transform(F.array_sort(F.collect_list("x")), lambda e: e["toks"])).alias("more"))
     pairs = hosts.join(x, "j").select("seq_id", "more")
     return train.join(F.broadcast(pairs), "seq_id", "left").select("seq_id", F.when(F.col("more").isNull(), F.col("toks")).otherwise(F.concat("toks", "more")).alias("toks"))
 

@@ -113,3 +113,12 @@ def test_adam_first_step_and_training():
     h = r.normal(size=(64, 8))
     a, la = train_head(h, h + 0.1 * r.normal(size=h.shape), np.arange(64), Head.random(8, 16, 8), lr=1e-2, batch=32, steps=40, include_positive=True)
     assert np.mean(la[-5:]) < np.mean(la[:5])
+
+
+def test_every_item_is_planted(spark):
+    from provspark.plans import fixtures
+
+    train = spark.createDataFrame([(i, [f"d{i}"]) for i in range(14)], "seq_id long, toks array<string>")
+    items = spark.createDataFrame([(i, [f"a{i}", f"b{i}"]) for i in range(5)], "seq_id long, toks array<string>")
+    got = {r[0]: r[1] for r in fixtures.planted(train, items).collect()}
+    assert len(got) == 14 and got[3] == ["d3", "a0", "b0", "a2", "b2", "a4", "b4"] and got[10] == ["d10", "a1", "b1", "a3", "b3"] and got[4] == ["d4"]
