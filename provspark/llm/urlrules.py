@@ -1,21 +1,20 @@
 """URL filtering: rules given by hand, and association rules mined from URLs with a label.
 
-Only DataFrame, SQL and Spark ML (FP-growth) operations. A URL's host runs from the first `://` to `/`, `?`, `#` or the end, its path from there
+Only DataFrame and SQL operations. A URL's host runs from the first `://` to `/`, `?`, `#` or the end, its path from there
 to `?`, `#` or the end; a null or one without `://` has neither. A given rule (host, path, verdict) fits its host and
 all subdomains where the path starts with its own; the longest that fits wins.
 
-Tokens of a URL are its host's labels (`h:`), the last two of them (`s:`) and path segments without digits (`p:`). FP-growth finds the
-frequent sets of tokens and label among labelled URLs; a rule is a set of at most MOST_TOKENS tokens whose URLs are blocked with a confidence of CONFIDENCE or more,
+Tokens of a URL are its host's labels (`h:`), the last two of them (`s:`) and path segments without digits (`p:`). Rules are mined among
+labelled URLs; a rule is a set of at most MOST_TOKENS tokens whose URLs are blocked with a confidence of CONFIDENCE or more,
 in a share SUPPORT of all labelled URLs or more; rules that contain another are pruned, as they add nothing. Rules meet URLs through an inverted index from
 token to rules: a rule matches if as many tokens as it has are found. URLs that no rule matches are allowed.
 
-For mining, a URL gives at most MINED tokens, those that tell the label best, out of the VOCABULARY best of all: a long URL repeated often would
-otherwise have 2**n frequent sets. Matching sees all tokens. Where no URL has a label, nothing is mined. Rows are kept as they are, repeated ones and nulls too; an empty table gives an empty one.
+Mining counts sets exactly and level by level, one token more each time: a set goes on only if its URLs are blocked often enough and it is no rule yet, as neither sets of lesser
+support nor those that contain a rule can give one. Tokens are as many as SUPPORT allows. Where no URL has a label, nothing is mined. Rows are kept as they are, repeated ones and nulls too; an empty table gives an empty one.
 """
 
 from __future__ import annotations
 
-from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -24,8 +23,6 @@ from provspark.llm.common import durable
 #: The given rules, fixed by the query's contract: host, start of path, verdict.
 RULES = [("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow")]
 SUPPORT, CONFIDENCE, MOST_TOKENS = 0.002, 0.9, 3
-VOCABULARY, MINED, MOST_RULES = 200, 10, 5000
-BLOCK = "=block"
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -56,22 +53,23 @@ def tokens(host: Column, path: Column) -> Column:
 def mine(labelled: DataFrame, support: float = SUPPORT, confidence: float = CONFIDENCE, most_tokens: int = MOST_TOKENS) -> DataFrame:
     """(tokens, n, n_blocked) of the rules. labelled: tokens (array of distinct strings), blocked (boolean)."""
     rows = durable(labelled.select("tokens", "blocked"), "labelled")
-    total, bad = rows.agg(F.count(F.lit(1)), F.coalesce(F.count_if("blocked"), F.lit(0))).first()
+    total = rows.count()
     empty = rows.sparkSession.createDataFrame([], "tokens array<string>, n long, n_blocked long")
     if not total:
         return empty
-    each = rows.select("blocked", F.explode("tokens").alias("t")).groupBy("t").agg(F.count(F.lit(1)).alias("n"), F.count_if("blocked").alias("k"))
-    tells = F.abs(F.col("k") - F.col("n") * (bad / total)) / F.sqrt("n")
-    best = [r["t"] for r in each.filter(F.col("n") >= support * total).orderBy(F.desc(tells), "t").limit(VOCABULARY).collect()]
-    if not best:
-        return empty
-    few = F.slice(F.array_intersect(F.array(*map(F.lit, best)), F.col("tokens")), 1, MINED)
-    items = durable(rows.select(F.concat(few, F.when(F.col("blocked"), F.array(F.lit(BLOCK))).otherwise(F.array().cast("array<string>"))).alias("items")), "items")
-    found = FPGrowth(itemsCol="items", minSupport=support, minConfidence=1.0).fit(items).freqItemsets
-    found = durable(found.filter(F.size("items") <= most_tokens + 1).select(F.array_sort("items").alias("items"), F.col("freq").cast("long").alias("n")), "frequent")
-    blocked = found.filter(F.array_contains("items", BLOCK)).select(F.array_remove("items", BLOCK).alias("tokens"), F.col("n").alias("n_blocked"))
-    rules = blocked.join(found.withColumnRenamed("items", "tokens"), "tokens").filter((F.size("tokens") > 0) & (F.col("n_blocked") >= confidence * F.col("n")))
-    rules = durable(rules.orderBy(F.size("tokens"), F.desc("n_blocked"), "tokens").limit(MOST_RULES).select("tokens", "n", "n_blocked"), "rules")
+    often, rules = support * total, empty
+    seen = rows.select("blocked", F.explode("tokens").alias("t")).groupBy("t").agg(F.count_if("blocked").alias("k")).filter(F.col("k") >= often)
+    known = F.broadcast(seen.agg(F.collect_list("t").alias("known")))  # tokens of a URL / support, at most
+    sets = rows.crossJoin(known).select("blocked", F.array_sort(F.array_intersect("tokens", "known")).alias("all"))
+    now = sets.groupBy("all").agg(F.count(F.lit(1)).alias("n"), F.count_if("blocked").alias("k")).withColumn("tokens", F.array().cast("array<string>"))
+    for level in range(most_tokens):
+        more = F.explode(F.filter("all", lambda t: F.lit(True) if not level else t > F.element_at("tokens", -1)))
+        now = now.withColumn("t", more).select("all", "n", "k", F.concat("tokens", F.array("t")).alias("tokens"))
+        found = now.groupBy("tokens").agg(F.sum("n").alias("n"), F.sum("k").alias("n_blocked")).filter(F.col("n_blocked") >= often)
+        found = durable(found.withColumn("sure", F.col("n_blocked") >= confidence * F.col("n")), f"sets{level}")
+        rules = rules.unionByName(found.filter("sure").drop("sure"))
+        now = now.join(found.filter("not sure").select("tokens"), "tokens", "left_semi")
+    rules = durable(rules, "rules")
     less = rules.select(F.col("tokens").alias("other"))
     return rules.join(less, (F.size("other") < F.size("tokens")) & (F.size(F.array_except("other", "tokens")) == 0), "left_anti")
 
@@ -79,7 +77,7 @@ def mine(labelled: DataFrame, support: float = SUPPORT, confidence: float = CONF
 def matched(urls: DataFrame, rules: DataFrame) -> DataFrame:
     """The distinct urls that a rule matches. urls: url, tokens."""
     index = rules.select(F.array_join("tokens", "\x01").alias("rule"), F.size("tokens").alias("need"), F.explode("tokens").alias("t"))
-    hits = urls.select("url", F.explode("tokens").alias("t")).join(F.broadcast(index), "t")  # MOST_RULES rules of MOST_TOKENS tokens at most
+    hits = urls.select("url", F.explode("tokens").alias("t")).join(index, "t")
     return hits.groupBy("url", "rule", "need").agg(F.count_distinct("t").alias("n")).filter("n = need").select("url").distinct()
 
 
@@ -103,7 +101,7 @@ def query(pages: DataFrame) -> DataFrame:
 
 
 def oracle_sql() -> str:
-    """The same for DuckDB: sets of tokens counted by joins. It leaves out the bounds of mining, which don't bind for fewer than VOCABULARY frequent tokens, MINED of them in a URL."""
+    """The same for DuckDB: sets of tokens counted by joins."""
     fits = lambda h, p: f"((host = '{h}' or ends_with(host, '.{h}')) and starts_with(path, '{p}'))"
     longest = sorted(RULES, key=lambda r: -len(r[0]) - len(r[1]))
     case = lambda pick: "case " + " ".join(f"when {fits(h, p)} then '{pick(h, p, v)}'" for h, p, v in longest) + " end"

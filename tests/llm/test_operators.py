@@ -278,6 +278,13 @@ def test_url_edges(spark):
     assert urlrules.query(frame(spark, [], "page_id long, url string")).count() == 0
 
 
+def test_rules_of_wide_urls(spark):
+    rows = [([f"w{i}" for i in range(30)] + ["y", "z"], True)] * 10 + [([f"w{i}" for i in range(30)] + [x], False) for x in "yz" for _ in range(10)]
+    rows += [([f"v{i}", f"u{i}"], True) for i in range(150) for _ in range(2)] + [([f"{x}{i}"], False) for i in range(150) for x in "vu"]
+    got = {tuple(sorted(r[0])): r[1:] for r in rows_of(urlrules.mine(spark.createDataFrame(rows, "tokens array<string>, blocked boolean")).select("tokens", "n", "n_blocked"))}
+    assert got == {("y", "z"): (10, 10)} | {(f"u{i}", f"v{i}"): (2, 2) for i in range(150)}
+
+
 def test_languages_held_out(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     got = langid.query(docs).join(docs.select("doc_id", "lang"), "doc_id").filter("held_out and lang_pred <> 'und'")
