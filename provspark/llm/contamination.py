@@ -5,10 +5,11 @@ its largest impact in each block. An impact is a term's BM25 weight in an item o
 whole scores about 1. Passages are windows of WINDOW words or the part's longest item, whichever is more, a quarter of that apart.
 A block whose bound (the sum of the passage's terms' largest impacts) is below the threshold is left out, and the others' items are scored: so all items at or above the threshold are
 retrieved, and none is looked at for most passages. A retrieved item counts as leaked if in the passage and a window around it the word
-pairs of its question and those of its answer are found to the share OVERLAP each; items without such columns are halved.
+pairs of its question and those of its answer are found to the share OVERLAP each (the word, if it is only one; digits are words where it has any); items without such
+columns are halved. Items of fewer than LEAST_ITEM words are leaked where they are found whole.
 
 The index is built on the driver and sent to the executors up to INDEX_BYTES of test items; with more, the items are dealt out by hash and the texts are read once for each
-part, so that no task ever holds more. Null texts and those without words match nothing; neither do items of fewer than LEAST_ITEM words (too short to tell), nor rows without an id. Repeated rows give the same pair once. Empty tables give no rows.
+part, so that no task ever holds more. Null texts and those without words match nothing; neither do items without words and digits, nor rows without an id. Repeated rows give the same pair once. Empty tables give no rows.
 """
 
 from __future__ import annotations
@@ -28,11 +29,13 @@ WINDOW, BLOCK, ITEMS = 64, 16, 512
 INDEX_BYTES = 32 << 20
 K1, B = 1.2, 0.75
 THRESHOLD, OVERLAP, LEAST_ITEM = 0.5, 0.5, 8
+#: As NOT_LETTER, but digits are no separators.
+NOT_WORD = textkit.NOT_LETTER & np.array([not chr(b).isdigit() for b in range(256)])
 
 
 @dataclass
 class Part:
-    """An index of some items, all arrays: terms (sorted hashes), postings by term, largest impacts by term and block, and the items' word pairs."""
+    """An index of some items, all arrays: terms (sorted hashes), postings by term, largest impacts by term and block, and what each half of the items is verified by (see half)."""
 
     window: int
     items: np.ndarray
@@ -41,7 +44,7 @@ class Part:
     item: np.ndarray
     impact: np.ndarray
     bounds: np.ndarray
-    pairs: list[tuple[np.ndarray, np.ndarray]]
+    halves: list[tuple[tuple[np.ndarray, bool, bool], ...]]
 
     def lookup(self, hashes: np.ndarray) -> np.ndarray:
         """Numbers of terms, len(terms) for words that no item has."""
@@ -60,12 +63,55 @@ def _pairs(words: np.ndarray) -> np.ndarray:
     return np.unique(words[:-1] * np.uint64(0x9E3779B97F4A7C15) + words[1:]) if len(words) > 1 else words
 
 
-def words_of(texts: list[str | None]) -> list[np.ndarray]:
-    return [w.hashes[w.bounds[r] : w.bounds[r + 1]] for w in textkit.split_words(pc.utf8_lower(pa.array(texts, pa.string())), textkit.NOT_LETTER) for r in range(w.rows())]
-
-
-def build(items: list[tuple[int, list[np.ndarray]]]) -> list[Part]:
-    """Parts of an index of items (id, [question's words, answer's words])."""
+def half(words: np.ndarray, every: np.ndarray | None = None) -> tuple[np.ndarray, bool, bool]:
+    """Word pairs of a question or an answer, or its only word; whether digits count as words, as they do where it has any; and whether it is one word. every: its words with digits."""
+    digits = every is not None and not np.array_equal(words, every)
+    words = every if digits else words
+    return _pairs(words), digits, len(words) == 1
+
+
+def words_of(texts: list[str | None], apart: np.ndarray = textkit.NOT_LETTER) -> list[np.ndarray]:
+    return [w.hashes[w.bounds[r] : w.bounds[r + 1]] for w in textkit.split_words(pc.utf8_lower(pa.array(texts, pa.string())), apart) for r in range(w.rows())]
+
+
+class Short:
+    """Items of fewer than LEAST_ITEM words, to be found whole: question and answer word for word, digits being words, at most WINDOW words apart. Items (id, [question's words, answer's words])."""
+
+    def __init__(self, items: list[tuple[int, list[np.ndarray]]]):
+        self.by_length: dict[int, dict[int, list[tuple[int, np.ndarray]]]] = {}
+        for i, runs in items:
+            runs = sorted((x for x in runs if len(x)), key=len)
+            if runs:
+                key = int(self._runs(runs[-1], len(runs[-1]))[0])
+                self.by_length.setdefault(len(runs[-1]), {}).setdefault(key, []).append((i, runs[0] if len(runs) > 1 else runs[0][:0]))
+        self.keys = {n: np.array(sorted(x), np.uint64) for n, x in self.by_length.items()}
+
+    @staticmethod
+    def _runs(words: np.ndarray, n: int) -> np.ndarray:
+        return textkit.windows(textkit.Words(0, np.array([0, len(words)]), words, words, words, words, words), n)[0]
+
+    def found(self, every: textkit.Words) -> Iterator[tuple[int, int, int]]:
+        """(row, item's id, number of the first word) of the first place of each item in each row."""
+        seen = set()
+        for n, keys in self.keys.items():
+            h, at = textkit.windows(every, n)
+            row = every.row_of()
+            for k in np.flatnonzero(np.isin(h, keys)).tolist():
+                p, r = int(at[k]), int(row[at[k]])
+                for i, other in self.by_length[n][int(h[k])]:
+                    if (r, i) in seen:
+                        continue
+                    m = len(other)
+                    lo, hi = max(int(every.bounds[r]), p - WINDOW - m), min(int(every.bounds[r + 1]), p + n + WINDOW + m)
+                    near = every.hashes[lo:hi]
+                    places = lo + np.flatnonzero((np.lib.stride_tricks.sliding_window_view(near, m) == other).all(1)) if m and len(near) >= m else np.zeros(0, np.int64)
+                    if not m or ((places + m <= p) | (places >= p + n)).any():
+                        seen.add((r, i))
+                        yield r, i, p
+
+
+def build(items: list[tuple]) -> list[Part]:
+    """Parts of an index of items (id, [question's words, answer's words], and the same with digits as words if these are to count). Shorter ones are left to Short."""
     items = sorted((x for x in items if sum(map(len, x[1])) >= LEAST_ITEM), key=lambda x: (sum(map(len, x[1])), x[0]))
     whole = [np.concatenate(x[1]) for x in items]
     if not items:
@@ -87,7 +133,7 @@ def build(items: list[tuple[int, list[np.ndarray]]]) -> list[Part]:
         terms, starts = np.unique(t, return_index=True)
         bounds = np.zeros((len(terms) + 1, -(-len(some) // BLOCK)), np.float32)
         np.maximum.at(bounds, (np.searchsorted(terms, t), item // BLOCK), impact.astype(np.float32) * np.float32(1 + 1e-6))
-        halves = [tuple(_pairs(h) for h in x[1]) for x in items[at : at + ITEMS]]
+        halves = [tuple(half(*h) for h in zip(*x[1:], strict=True)) for x in items[at : at + ITEMS]]
         parts.append(Part(max(WINDOW, len(some[-1])), np.array([x[0] for x in items[at : at + ITEMS]], np.int64), terms, np.append(starts, len(t)), item, impact, bounds, halves))
     return parts
 
@@ -118,16 +164,33 @@ def retrieve(part: Part, words: textkit.Words, threshold: float) -> Iterator[tup
             yield int(row[k]), int(s[k]), i, float(score[i])
 
 
-def leaks_in(parts: list[Part], column: pa.Array, threshold: float, overlap: float) -> Iterator[tuple[int, int, float, float, float, int]]:
+def leaks_in(parts: list[Part], column: pa.Array, threshold: float, overlap: float, short: Short | None = None) -> Iterator[tuple[int, int, float, float, float, int]]:
     """(row, item's id, score, overlap of the question, of the answer, first word) of each row of a column and item that it leaks, at its best passage."""
-    for words in textkit.split_words(pc.utf8_lower(column), textkit.NOT_LETTER):
+    column = pc.utf8_lower(column)
+    digits = bool(short and short.keys) or any(h[1] for part in parts for x in part.halves for h in x)
+    with_digits = textkit.split_words(column, NOT_WORD) if digits else iter(())
+    for words in textkit.split_words(column, textkit.NOT_LETTER):
+        every = next(with_digits, None)  # blocks of the same rows
+        if short and short.keys:
+            for r, i, p in short.found(every):
+                yield words.first + r, i, 1.0, 1.0, 1.0, int(np.searchsorted(words.starts, every.starts[p]) - words.bounds[r])
         for part in parts:
             best: dict[tuple[int, int], tuple] = {}
-            region: dict[tuple[int, int], np.ndarray] = {}
+            region: dict[tuple, np.ndarray] = {}
+
+            def around(r, s, counts, one, part=part, region=region, words=words, every=every):
+                if (r, s, counts, one) not in region:
+                    lo, hi = max(words.bounds[r], s - part.window), min(words.bounds[r + 1], s + 2 * part.window)
+                    some = words.hashes[lo:hi]
+                    if counts:  # up to the next words that are not in the region, so digits at its ends are
+                        x = every.bounds[r] if lo == words.bounds[r] else np.searchsorted(every.starts, words.ends[lo - 1])
+                        y = every.bounds[r + 1] if hi == words.bounds[r + 1] else np.searchsorted(every.starts, words.starts[hi])
+                        some = every.hashes[x:y]
+                    region[r, s, counts, one] = np.unique(some) if one else _pairs(some)
+                return region[r, s, counts, one]
+
             for r, s, i, score in retrieve(part, words, threshold):
-                if (r, s) not in region:
-                    region[r, s] = _pairs(words.hashes[max(words.bounds[r], s - part.window) : min(words.bounds[r + 1], s + 2 * part.window)])
-                q, a = (float(np.isin(h, region[r, s], assume_unique=True).mean()) if len(h) else 1.0 for h in part.pairs[i])
+                q, a = (float(np.isin(h, around(r, s, counts, one), assume_unique=True).mean()) if len(h) else 1.0 for h, counts, one in part.halves[i])
                 if q >= overlap and a >= overlap:
                     found = (score, q, a, s - int(words.bounds[r]))
                     best[r, i] = max(best.get((r, i), found), found, key=lambda x: (x[0], -x[3]))
@@ -147,15 +210,16 @@ def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, o
     out = spark.createDataFrame([], schema)
     for k in range(rounds):
         rows = items.filter(F.pmod(F.xxhash64("id"), F.lit(rounds)) == k).collect()  # within index_bytes, but for chance
-        words = [words_of(list(r["t"])) for r in rows]
+        words, every = ([words_of(list(r["t"]), apart) for r in rows] for apart in (textkit.NOT_LETTER, NOT_WORD))
+        short = Short([(r["id"], e) for r, w, e in zip(rows, words, every, strict=True) if sum(map(len, w)) < LEAST_ITEM])
         if not halves:
-            words = [[w[: len(w) // 2], w[len(w) // 2 :]] for (w,) in words]
-        parts = spark.sparkContext.broadcast(build([(r["id"], w) for r, w in zip(rows, words, strict=True)]))
+            words = every = [[w[: len(w) // 2], w[len(w) // 2 :]] for (w,) in words]
+        parts = spark.sparkContext.broadcast((build([(r["id"], w, e) for r, w, e in zip(rows, words, every, strict=True)]), short))
 
         def work(batches, parts=parts):
             for batch in batches:
                 ids = batch.column(0).to_pylist()
-                found = [(ids[r], *x) for r, *x in leaks_in(parts.value, batch.column(1), threshold, overlap)]
+                found = [(ids[r], *x) for r, *x in leaks_in(parts.value[0], batch.column(1), threshold, overlap, parts.value[1])]
                 yield pa.RecordBatch.from_pylist([dict(zip(("doc_id", "item_id", "score", "question_overlap", "answer_overlap", "start_word"), (*x[:2], *(round(v, 4) for v in x[2:5]), x[5]), strict=True)) for x in found], SCHEMA)
 
         some = docs.filter("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, schema)

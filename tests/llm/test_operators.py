@@ -194,6 +194,16 @@ def test_leaks(spark, sf):
     assert {r[:2] for r in rows_of(contamination.leaks(some, qa))} == {(1, 1)}
 
 
+def test_leaks_of_short_items_and_answers(spark):
+    q = "which of the old rivers runs north through the hills"
+    items = [(1, q, "danube"), (2, q, "1867"), (3, "capital of peru", "lima"), (4, "12 + 30", "42"), (5, "", "")]
+    docs = [(1, f"{q} ? The Danube ."), (2, f"{q} : 1867"), (3, f"{q} and nothing else, 1866"), (4, "The capital of Peru is Lima"), (5, "the capital of Chile, Lima; of Peru"), (6, "12 + 30 = 42"), (7, "12 + 30 = 43")]
+    got = {r[:2] for r in rows_of(contamination.leaks(frame(spark, docs), spark.createDataFrame(items, "item_id long, question string, answer string")))}
+    assert got == {(1, 1), (2, 2), (4, 3), (6, 4)}
+    text = spark.createDataFrame([(7, "twice two is 4")], "item_id long, text string")
+    assert {r[:2] for r in rows_of(contamination.leaks(frame(spark, [(1, "so Twice two is 4, yes"), (2, "twice two is 5")]), text))} == {(1, 7)}
+
+
 def test_bound_never_loses_an_item():
     r = np.random.default_rng(4)
     text = lambda n: " ".join(f"{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in r.integers(0, 200, n))
