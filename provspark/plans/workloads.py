@@ -25,8 +25,8 @@ from provspark.sources.tables import load, stored
 LAYERS = (1, 2, 3)
 
 
-def full(tests_: DataFrame, bank: Bank, k: int = 1, min_cos: float = 0.2) -> DataFrame:
-    """(test_id, n_tok, contam) by all layers. The score is the best cosine, so one neighbour is enough."""
+def full(tests_: DataFrame, bank: Bank, k: int = 1, min_cos: float = -1.0) -> DataFrame:
+    """(test_id, n_tok, contam) by all layers. The score is the best cosine, so one neighbour is enough; as it is the mean over all tokens and layers, no cosine is too low to count."""
     return scores.contamination(scores.token_scores(topk_exact(tests_, bank, k, min_cos), fuse="mean"))
 
 

@@ -122,3 +122,14 @@ def test_every_item_is_planted(spark):
     items = spark.createDataFrame([(i, [f"a{i}", f"b{i}"]) for i in range(5)], "seq_id long, toks array<string>")
     got = {r[0]: r[1] for r in fixtures.planted(train, items).collect()}
     assert len(got) == 14 and got[3] == ["d3", "a0", "b0", "a2", "b2", "a4", "b4"] and got[10] == ["d10", "a1", "b1", "a3", "b3"] and got[4] == ["d4"]
+
+
+def test_scores_count_tokens_without_a_near_neighbour(spark):
+    from provspark.operators.bank import Bank
+    from provspark.plans import workloads
+
+    schema = "seq_id long, toks array<string>"
+    bank = Bank(spark.createDataFrame([(1, ["alpha"])], schema), layers=workloads.LAYERS)
+    tests = spark.createDataFrame([(1, ["alpha"]), (2, [f"other{i}" for i in range(20)])], schema)
+    got = {r["test_id"]: (r["n_tok"], r["contam"]) for r in workloads.full(tests, bank).collect()}
+    assert got[1] == (1, 1.0) and got[2][0] == 20 and got[2][1] < 0.5
