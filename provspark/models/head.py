@@ -127,7 +127,9 @@ def training_pairs(seqs: DataFrame, encoder, layer: int, rate: float, seed: int,
         return F.transform("toks", hide).alias("toks")
 
     some = seqs.filter(F.size("toks") > 0).orderBy(F.xxhash64("seq_id", F.lit(seed)), "seq_id").limit(most)
-    some = some.select("seq_id", F.slice("toks", 1, 256).alias("toks")).withColumn("at", F.pmod(F.xxhash64("seq_id", F.lit(seed + 1)), F.size("toks").cast("long")).cast("int"))
+    some = some.select("seq_id", "toks", F.pmod(F.xxhash64("seq_id", F.lit(seed + 1)), F.size("toks").cast("long")).cast("int").alias("at"))
+    start = F.greatest(F.col("at") - 128, F.lit(0))  # the encoder sees a few tokens on each side
+    some = some.select("seq_id", F.slice("toks", start + 1, F.lit(256)).alias("toks"), (F.col("at") - start).alias("at"))
     rows = some.select("seq_id", "at", view(0).alias("x"), view(1).alias("y")).orderBy("seq_id").toArrow()
     seq, at = rows.column(0).to_numpy(), rows.column(1).to_numpy()
     sides = []

@@ -133,3 +133,16 @@ def test_scores_count_tokens_without_a_near_neighbour(spark):
     tests = spark.createDataFrame([(1, ["alpha"]), (2, [f"other{i}" for i in range(20)])], schema)
     got = {r["test_id"]: (r["n_tok"], r["contam"]) for r in workloads.full(tests, bank).collect()}
     assert got[1] == (1, 1.0) and got[2][0] == 20 and got[2][1] < 0.5
+
+
+def test_training_draws_from_whole_texts(spark):
+    from provspark.models import head
+
+    class Numbers:
+        def batches(self, column, layers):
+            bounds = np.append(0, np.cumsum([len(x) for x in column]))
+            yield layers[0], bounds, np.array([[int(t)] for x in column.to_pylist() for t in x])
+
+    seqs = spark.createDataFrame([(i, [str(t) for t in range(2000)]) for i in range(40)], "seq_id long, toks array<string>")
+    h1, h2, seq = head.training_pairs(seqs, Numbers(), 1, 0.0, 0, 40)
+    assert (h1 == h2).all() and len(seq) == 40 and (h1 >= 256).sum() > 20
