@@ -14,7 +14,7 @@ from provspark.models.encoder import encode_hidden, encode_hidden_sql
 from provspark.models.head import Head, contrastive_loss
 from provspark.operators import detox, scores
 from provspark.operators.bank import Bank, append_bank, compact, remove_sequences
-from provspark.operators.neighbors import Queries, topk_exact, topk_join
+from provspark.operators.neighbors import topk_exact, topk_join, topk_streamed
 from provspark.sources.tables import load, spread, stored
 from provspark.twins import K, MIN_COS, twin
 
@@ -59,16 +59,26 @@ def toks(seqs):
     return seqs.select("seq_id", F.posexplode("toks").alias("pos", "tok"))
 
 
+def every_nn(spark, sf_dir, layers=(1,)):
+    """The K nearest entries of each token, however far they are: what scores are made of."""
+    return once(spark, sf_dir, f"nn{layers}", lambda: topk_exact(tests(spark, sf_dir), Bank(train(spark, sf_dir), layers=layers), K))
+
+
+def near(lists):
+    """The entries of lists that attribution counts: those of MIN_COS or more."""
+    return lists.filter(F.col("cosq") >= int(MIN_COS * C.UNIT))
+
+
 def nn(spark, sf_dir, layers=(1,)):
-    return once(spark, sf_dir, f"nn{layers}", lambda: topk_exact(tests(spark, sf_dir), Bank(train(spark, sf_dir), layers=layers), K, MIN_COS))
+    return near(every_nn(spark, sf_dir, layers))
 
 
 def gamma(spark, sf_dir):
-    return scores.token_scores(nn(spark, sf_dir))
+    return scores.token_scores(every_nn(spark, sf_dir))
 
 
 def contam(spark, sf_dir):
-    return scores.contamination(gamma(spark, sf_dir))
+    return scores.contamination(gamma(spark, sf_dir), scores.lengths(tests(spark, sf_dir)))
 
 
 def mass(spark, sf_dir):
@@ -234,16 +244,16 @@ def _nine(x: DataFrame) -> DataFrame:
 
 
 for _fuse, _sql in {
-    "union": "select test_id, t, max(cosq) as gamma from nn12 group by all",
-    "mean": "select test_id, t, cast(floor(sum(g)::bigint / count(*) + 0.5) as bigint) as gamma from (select test_id, t, layer, max(cosq) as g from nn12 group by all) group by all",
-    "max": "select test_id, t, max(g) as gamma from (select test_id, t, layer, max(cosq) as g from nn12 group by all) group by all",
+    "union": "select test_id, t, max(gamma) as gamma from best12 group by all",
+    "mean": "select test_id, t, cast(floor(sum(gamma)::bigint / count(*) + 0.5) as bigint) as gamma from best12 group by all",
+    "max": "select test_id, t, max(g) as gamma from (select test_id, t, layer, max(gamma) as g from best12 group by all) group by all",
 }.items():
-    query(f"contam_fuse_{_fuse}", f"select test_id, count(*) as n_tok, round(sum(gamma)::bigint / count(*) / 1e9, 9) as contam from ({_sql}) group by all")(lambda s, d, fuse=_fuse: _nine(scores.contamination(scores.token_scores(nn(s, d, (1, 2)), fuse=fuse))))
+    query(f"contam_fuse_{_fuse}", f"select test_id, count(*) as n_tok, round(sum(gamma)::bigint / count(*) / 1e9, 9) as contam from ({_sql}) group by all")(lambda s, d, fuse=_fuse: _nine(scores.contamination(scores.token_scores(every_nn(s, d, (1, 2)), fuse=fuse), scores.lengths(tests(s, d)))))
 
 
-@query("contam_fuse_concat", "select test_id, count(*) as n_tok, round(sum(g)::bigint / count(*) / 1e9, 9) as contam from (select test_id, t, max(c) as g from (select a.seq as test_id, a.pos as t, cast(floor((array_inner_product(a.h, b.h)::double + array_inner_product(c.h, e.h)::double) / sqrt((a.n2 + c.n2) * (b.n2 + e.n2)) * 1e9 + 0.5) as bigint) as c from qh1 a join qh2 c using (seq, pos), dh1 b join dh2 e using (seq, pos)) where c >= 600000000 group by all) group by all")
+@query("contam_fuse_concat", "select test_id, count(*) as n_tok, round(sum(g)::bigint / count(*) / 1e9, 9) as contam from (select test_id, t, max(c) as g from (select a.seq as test_id, a.pos as t, cast(floor((array_inner_product(a.h, x.h)::double + array_inner_product(c.h, x.eh)::double) / sqrt((a.n2 + c.n2) * (x.n2 + x.en2)) * 1e9 + 0.5) as bigint) as c from qh1 a join qh2 c using (seq, pos), (select distinct b.h as h, b.n2 as n2, e.h as eh, e.n2 as en2 from dh1 b join dh2 e using (seq, pos)) x) group by all) group by all")
 def _(s, d):
-    return _nine(scores.contamination(scores.token_scores(topk_exact(tests(s, d), Bank(train(s, d), layers=(1, 2), concat=True), 1, MIN_COS))))
+    return _nine(scores.contamination(scores.token_scores(topk_exact(tests(s, d), Bank(train(s, d), layers=(1, 2), concat=True), 1)), scores.lengths(tests(s, d))))
 
 
 @query("attribution_coo", "select test_id, t, layer, seq_id, pos, cosq as alpha from nn1")
@@ -279,11 +289,12 @@ def _(s, d):
     return scores.detect(contam(s, d), top_n=10).select("test_id", "flagged")
 
 
-@query("audit_end_to_end", "select c.test_id, c.n_tok, round(c.contam, 9) as contam, a.n_attr, a.mass from contam c join (select test_id, count(*) as n_attr, cast(sum(cosq) as bigint) as mass from nn1 group by all) a using (test_id)")
+@query("audit_end_to_end", "select c.test_id, c.n_tok, round(c.contam, 9) as contam, coalesce(a.n_attr, 0) as n_attr, coalesce(a.mass, 0) as mass from contam c left join (select test_id, count(*) as n_attr, cast(sum(cosq) as bigint) as mass from nn1 group by all) a using (test_id)")
 def audit_end_to_end(s, d):
-    x = stored(topk_exact(tests(s, d), Bank(train(s, d), layers=(1,)), K, MIN_COS), "audit")
-    c = scores.contamination(scores.token_scores(x))
-    return _nine(c.join(x.groupBy("test_id").agg(F.count(F.lit(1)).alias("n_attr"), F.sum("cosq").alias("mass")), "test_id"))
+    x = stored(topk_exact(tests(s, d), Bank(train(s, d), layers=(1,)), K), "audit")
+    c = scores.contamination(scores.token_scores(x), scores.lengths(tests(s, d)))
+    a = near(x).groupBy("test_id").agg(F.count(F.lit(1)).alias("n_attr"), F.sum("cosq").alias("mass"))
+    return _nine(c.join(a, "test_id", "left").select("test_id", "n_tok", "contam", F.coalesce("n_attr", F.lit(0)).alias("n_attr"), F.coalesce("mass", F.lit(0)).alias("mass")))
 
 
 @query("calibrate", "select round(quantile_cont(contam, 0.9), 9) as theta from contam join truth using (test_id) where not leaked")
@@ -349,16 +360,17 @@ def _(s, d):
 
 
 _AFTER = f"select test_id, layer, t, seq_id, pos, cosq, row_number() over (partition by test_id, layer, t order by cosq desc, seq_id, pos) as rank from pairs1 where seq_id not in (select seq_id from mass where mass > 20000000000) qualify rank <= {K}"
-_REPORT = f"select b.test_id, round(b.contam, 9) as before, round(coalesce(a.contam, 0), 9) as after, round(b.contam - coalesce(a.contam, 0), 9) as delta from contam b left join (select test_id, sum(g)::bigint / count(*) / 1e9 as contam from (select test_id, t, max(cosq) as g from ({_AFTER}) group by all) group by all) a using (test_id)"
+_BEST_AFTER = "select a.seq as test_id, a.pos as t, cast(floor(max(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2)) * 1e9 + 0.5) as bigint) as g from qh1 a, (select distinct h, n2 from dh1 where n2 > 0 and seq not in (select seq_id from mass where mass > 20000000000)) b where a.n2 > 0 group by all"
+_REPORT = f"select b.test_id, round(b.contam, 9) as before, round(coalesce(a.contam, 0), 9) as after, round(b.contam - coalesce(a.contam, 0), 9) as delta from contam b left join (select test_id, sum(g)::bigint / any_value(n_tok) / 1e9 as contam from ({_BEST_AFTER}) join contam using (test_id) group by all) a using (test_id)"
 
 
 def cleaned(s, d):
     removed = detox.culprits(mass(s, d), 2e10)
-    return once(s, d, "cleaned", lambda: detox.rescore_sequences(tests(s, d), Bank(train(s, d), layers=(1,)), nn(s, d), stored(removed, "removed"), K, MIN_COS))
+    return once(s, d, "cleaned", lambda: detox.rescore_sequences(tests(s, d), Bank(train(s, d), layers=(1,)), every_nn(s, d), stored(removed, "removed"), K))
 
 
 def report(s, d):
-    return detox.report(contam(s, d), scores.contamination(scores.token_scores(cleaned(s, d))))
+    return detox.report(contam(s, d), scores.contamination(scores.token_scores(cleaned(s, d)), scores.lengths(tests(s, d))))
 
 
 @query("detox_report", _REPORT)
@@ -379,9 +391,9 @@ def _(s, d):
     return _nine(baselines.shingle_overlap(tests(s, d), train(s, d)))
 
 
-@query("base_latent_knn_tok", "select test_id, round(sum(g)::bigint / count(*) / 1e9, 9) as contam from (select test_id, t, cast(floor(sum(cosq)::bigint / count(*) + 0.5) as bigint) as g from nn3 where rank <= 5 group by all) group by all")
+@query("base_latent_knn_tok", "select test_id, round(sum(g)::bigint / count(*) / 1e9, 9) as contam from (select test_id, t, cast(floor(list_sum(cs)::bigint / len(cs) + 0.5) as bigint) as g from five3) group by all")
 def _(s, d):
-    return _nine(baselines.latent_knn(tests(s, d), Bank(train(s, d)), 3, 5, MIN_COS))
+    return _nine(baselines.latent_knn(tests(s, d), Bank(train(s, d)), 3, 5))
 
 
 @query("base_latent_knn_seq")
@@ -389,14 +401,14 @@ def _(s, d):
     return _nine(baselines.latent_knn(tests(s, d), Bank(train(s, d)), 3, 5, mode="sequence"))
 
 
-@query("base_layer_fp_raw", "select test_id, round(sum(g)::bigint / count(*) / 1e9, 9) as contam from (select test_id, t, cast(floor(sum(cosq)::bigint / count(*) + 0.5) as bigint) as g from nn2 where rank <= 5 group by all) group by all")
+@query("base_layer_fp_raw", "select test_id, round(sum(g)::bigint / count(*) / 1e9, 9) as contam from (select test_id, t, cast(floor(list_sum(cs)::bigint / len(cs) + 0.5) as bigint) as g from five2) group by all")
 def _(s, d):
-    return _nine(baselines.layer_fingerprint(tests(s, d), Bank(train(s, d)), 2, 5, MIN_COS, False))
+    return _nine(baselines.layer_fingerprint(tests(s, d), Bank(train(s, d)), 2, 5, residual=False))
 
 
 @query("base_layer_fp")
 def _(s, d):
-    return _nine(baselines.layer_fingerprint(tests(s, d), Bank(train(s, d)), 2, 5, MIN_COS))
+    return _nine(baselines.layer_fingerprint(tests(s, d), Bank(train(s, d)), 2, 5))
 
 
 @query("base_prompt_extract", """select q_l.seq as test_id, round(coalesce(max(r), 0), 9) as contam from q_l left join (
@@ -482,7 +494,7 @@ def _(s, d):
 
 def flipped(s, d):
     """Documents tested against a bank of the benchmark."""
-    return once(s, d, "flipped", lambda: topk_exact(train(s, d), Bank(tests(s, d), layers=(1,)), 1, 0.9))
+    return once(s, d, "flipped", lambda: topk_streamed(train(s, d), Bank(tests(s, d), layers=(1,)), 1, 0.9))
 
 
 def flipped_truth(s, d):
@@ -520,5 +532,5 @@ def _(s, d):
 
 @query("m_delta_attr", f"select round(b.share, 9) as share_before, b.total as mass_before, 0.0::double as share_after, a.total as mass_after, round(b.share, 9) as delta_attr from (select sum(mass) filter (mass > 20000000000) / sum(mass) as share, cast(sum(mass) as bigint) as total from mass) b, (select cast(sum(cosq) as bigint) as total from ({_AFTER})) a")
 def _(s, d):
-    after = scores.attribution_mass(scores.attribution(cleaned(s, d)))
+    after = scores.attribution_mass(scores.attribution(near(cleaned(s, d))))
     return _nine(metrics.delta_attr(mass(s, d), after, detox.culprits(mass(s, d), 2e10)))

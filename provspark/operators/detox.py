@@ -18,9 +18,13 @@ def culprits(mass: DataFrame, threshold: float | None = None, quantile: float |
     if top_n is not None:
         return x.orderBy(F.desc("mass"), "seq_id").limit(top_n)
     if budget is not None:
-        before = Window.orderBy(F.desc("mass"), "seq_id").rowsBetween(Window.unboundedPreceding, -1)  # over sequences that a test retrieved
-        total = x.agg(F.sum("mass").alias("total"))
-        return x.withColumn("upto", F.coalesce(F.sum("mass").over(before), F.lit(0))).crossJoin(total).filter(F.col("upto") < budget * F.col("total")).select("seq_id", "mass")
+        # prefix sums in two levels, so that no task orders all sequences: sums of ranges of mass, then within each range
+        cuts = x.agg(F.percentile_approx("mass", [i / 64 for i in range(1, 64)], 10_000).alias("cuts"), F.sum("mass").alias("total"))
+        y = x.crossJoin(F.broadcast(cuts)).withColumn("r", F.coalesce(F.size(F.filter("cuts", lambda c: c >= F.col("mass"))), F.lit(0)))
+        of_range = y.groupBy("r").agg(F.sum("mass").alias("m")).withColumn("above", F.coalesce(F.sum("m").over(Window.orderBy("r").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))  # 64 rows
+        before = Window.partitionBy("r").orderBy(F.desc("mass"), "seq_id").rowsBetween(Window.unboundedPreceding, -1)
+        y = y.withColumn("upto", F.coalesce(F.sum("mass").over(before), F.lit(0))).join(F.broadcast(of_range.select("r", "above")), "r")
+        return y.filter(F.col("above") + F.col("upto") < budget * F.col("total")).select("seq_id", "mass")
     if quantile is not None:
         cut = x.agg(F.percentile("mass", F.lit(quantile)).alias("cut"))
         return x.crossJoin(cut).filter("mass > cut").select("seq_id", "mass")
@@ -63,7 +67,27 @@ def remove_fingerprints(bank: Bank, gone: DataFrame) -> Bank:
     return replace(bank, removed=gone.select("seq_id", "layer", "pos").distinct())
 
 
-def rescore_sequences(tests: DataFrame, bank: Bank, nn: DataFrame, removed: DataFrame, k: int, min_cos: float) -> DataFrame:
+def rescore_fingerprints(tests: DataFrame, bank: Bank, nn: DataFrame, gone: DataFrame, k: int, min_cos: float = -1.0) -> DataFrame:
+    """Lists (of k entries, as fetched) after fingerprints are deleted: a list that is used up is searched for again in the bank that is left. gone: (seq_id, layer, pos), and test_id if only that
+    test loses them; then each test that needs it searches for as many more entries as it lost."""
+    left = without(nn, gone)
+    again = exhausted(nn, gone, k).select(F.col("test_id").alias("seq_id"), "layer", "t")
+    if again.isEmpty():
+        return left
+    some = tests.join(again.select("seq_id").distinct(), "seq_id", "left_semi")
+    keys = [F.col("seq_id").alias("test_id"), "layer", "t"]
+    if "test_id" in gone.columns:
+        most = gone.groupBy("test_id").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0]
+        found = without(topk_exact(some, bank, k + most, min_cos), gone).drop("rank")
+        from provspark.operators.neighbors import ranked
+
+        found = ranked(found, k)
+    else:
+        found = topk_exact(some, remove_fingerprints(bank, gone), k, min_cos)
+    return left.unionByName(found.join(again.select(*keys), ["test_id", "layer", "t"], "left_semi").select(left.columns))
+
+
+def rescore_sequences(tests: DataFrame, bank: Bank, nn: DataFrame, removed: DataFrame, k: int, min_cos: float = -1.0) -> DataFrame:
     """Lists after sequences are removed. Only tests with a list that held a removed entry are searched again; deleting what a list doesn't hold can't change it."""
     touched = nn.join(removed.select("seq_id").distinct(), "seq_id", "left_semi").select(F.col("test_id").alias("seq_id")).distinct()
     again = topk_exact(tests.join(touched, "seq_id", "left_semi"), remove_sequences(bank, removed), k, min_cos)

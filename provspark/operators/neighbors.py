@@ -62,31 +62,39 @@ class Best:
         self.q, self.k = q, k
         self.floor = np.full(len(q.d2), int(np.floor(min_cos * UNIT + 0.5)), np.int64)
         self.found = np.zeros((0, 4), np.int64)  # query, -cosq, seq, pos
+        self.unit = (q.distinct / np.sqrt(q.d2)[:, None]).astype(np.float32).T
+        self.scored = 0
 
-    def add(self, seq: np.ndarray, pos: np.ndarray, f: np.ndarray, block: int = 4096) -> None:
-        n2 = (f * f).sum(1)
+    def add(self, seq: np.ndarray, pos: np.ndarray, f: np.ndarray, block: int = 4096, only: np.ndarray | None = None) -> None:
+        """Bank entries (seq, pos, f), for all queries or `only` some (their numbers)."""
+        n2 = np.einsum("ij,ij->i", f, f)
         ok = n2 > 0
-        seq, pos, f, n2 = seq[ok], pos[ok], f[ok], n2[ok]
-        unit = (self.q.distinct / np.sqrt(self.q.d2)[:, None]).astype(np.float32).T
+        if not ok.all():
+            seq, pos, f, n2 = seq[ok], pos[ok], f[ok], n2[ok]
+        unit = self.unit if only is None else self.unit[:, only]
+        self.scored += len(f) * unit.shape[1]
+        scaled = (f / np.sqrt(n2)[:, None]).astype(np.float32)
         for at in range(0, len(f), block):
-            part = slice(at, at + block)
-            near = (f[part] / np.sqrt(n2[part])[:, None]).astype(np.float32) @ unit
-            least = (self.floor / UNIT - 1e-5).astype(np.float32)
+            near = scaled[at : at + block] @ unit
+            least = ((self.floor if only is None else self.floor[only]) / UNIT - 1e-5).astype(np.float32)
             ok = near >= least[None, :]
-            if len(near) > self.k and ok.sum() > 2 * self.k * len(self.q.d2):  # no floor yet: no more than the block's own best (and their ties)
+            if len(near) > self.k and np.count_nonzero(ok) > 2 * self.k * unit.shape[1]:  # no floor yet: no more than the block's own best (and their ties)
                 kth = np.partition(near, len(near) - self.k, axis=0)[len(near) - self.k]
                 ok = near >= np.maximum(least, kth - np.float32(2e-5))[None, :]
             i, j = np.nonzero(ok)
-            if not len(i):
-                continue
-            i += at
-            dots = np.concatenate([np.einsum("ij,ij->i", f[i[o : o + 65536]], self.q.distinct[j[o : o + 65536]]) for o in range(0, len(i), 65536)])
-            cosq = np.floor(dots / np.sqrt(n2[i] * self.q.d2[j]) * UNIT + 0.5).astype(np.int64)
-            good = cosq >= self.floor[j]
-            new = np.stack([j[good], -cosq[good], seq[i[good]], pos[i[good]]], 1)
-            self.found = np.concatenate([self.found, new])
-            if len(self.found) > 4 * self.k * max(64, len(self.q.d2)) or len(new) > 200_000:
-                self.trim()
+            if len(i):
+                i += at
+                self.add_pairs(seq, pos, f, n2, i, j if only is None else only[j])
+
+    def add_pairs(self, seq: np.ndarray, pos: np.ndarray, f: np.ndarray, n2: np.ndarray, i: np.ndarray, j: np.ndarray) -> None:
+        """Entries i for queries j, by exact cosines."""
+        dots = np.concatenate([np.einsum("ij,ij->i", f[i[o : o + 65536]], self.q.distinct[j[o : o + 65536]], dtype=np.float64) for o in range(0, len(i), 65536)] or [np.zeros(0)])
+        cosq = np.floor(dots / np.sqrt(n2[i].astype(np.float64) * self.q.d2[j]) * UNIT + 0.5).astype(np.int64)
+        good = cosq >= self.floor[j]
+        new = np.stack([j[good], -cosq[good], seq[i[good]], pos[i[good]]], 1)
+        self.found = np.concatenate([self.found, new])
+        if len(self.found) > 4 * self.k * max(64, len(self.q.d2)) or len(new) > 200_000:
+            self.trim()
 
     def trim(self) -> None:
         x = self.found
@@ -165,6 +173,54 @@ def topk_rows(rows: DataFrame, sent, k: int, min_cos: float = -1.0) -> DataFrame
     return rows.select("seq_id", "layer", "pos", "f").mapInArrow(work, NN)
 
 
+def topk_streamed(tests: DataFrame, bank: Bank, k: int = 1, min_cos: float = -1.0, most: int = MAX_QUERIES) -> DataFrame:
+    """The same as topk_exact for many tests and a small bank: the bank's fingerprints go to the executors, in blocks of at most `most`, and the tests stream past them. Nothing of the tests
+    is collected; with one block a token's list is whole in its task, so nothing is shuffled either."""
+    spark, lists, blocks = bank.seqs.sparkSession, None, pack(bank, bank.seqs, most)
+    for block in blocks:
+        sent, make = spark.sparkContext.broadcast(block), bank.maker
+
+        def work(batches, sent=sent):
+            units = {layer: (q.distinct / np.sqrt(q.d2)[:, None]).astype(np.float32).T for layer, q in sent.value.items()}
+            entries = {layer: (order := np.lexsort((q.t, q.test, q.of)), np.searchsorted(q.of[order], np.arange(len(q.d2) + 1))) for layer, q in sent.value.items()}
+            for batch in batches:
+                ids = batch.column(0).to_numpy()
+                for layer, bounds, m in make(batch.column(1)):
+                    n = np.diff(bounds)
+                    test, t, q = np.repeat(ids, n), np.arange(len(m)) - np.repeat(bounds[:-1], n), sent.value[layer]
+                    if not len(q.d2):
+                        continue
+                    for at in range(0, len(m), 4096):
+                        yield _best_entries(np.asarray(m[at : at + 4096], np.float64), test[at : at + 4096], t[at : at + 4096], q, units[layer], *entries[layer], layer, k, min_cos)
+
+        x = tests.select("seq_id", "toks").mapInArrow(work, NN + ", rank int")
+        lists = x if lists is None else lists.unionByName(x)
+    if lists is None:
+        lists = spark.createDataFrame([], NN + ", rank int")
+    return lists if len(blocks) < 2 else ranked(lists.drop("rank"), k)
+
+
+def _best_entries(f, test, t, q: Queries, unit, order, starts, layer: int, k: int, min_cos: float) -> pa.RecordBatch:
+    n2 = (f * f).sum(1)
+    near = (f / np.sqrt(np.maximum(n2, 1e-12))[:, None]).astype(np.float32) @ unit
+    least = np.full(len(near), min_cos - 1e-5, np.float32)
+    if near.shape[1] > k:  # an entry among the k best has a vector among the k best
+        least = np.maximum(least, (near.max(1) if k == 1 else np.partition(near, near.shape[1] - k, axis=1)[:, near.shape[1] - k]) - np.float32(2e-5))
+    i, j = np.nonzero((near >= least[:, None]) & (n2 > 0)[:, None])
+    cosq = np.floor(np.einsum("ij,ij->i", f[i], q.distinct[j]) / np.sqrt(n2[i] * q.d2[j]) * UNIT + 0.5).astype(np.int64)
+    ok = cosq >= int(np.floor(min_cos * UNIT + 0.5))
+    i, j, cosq = i[ok], j[ok], cosq[ok]
+    n = np.minimum(starts[j + 1] - starts[j], k)
+    entry = order[np.repeat(starts[j] - np.cumsum(n) + n, n) + np.arange(n.sum())]
+    i, cosq = np.repeat(i, n), np.repeat(cosq, n)
+    by = np.lexsort((q.t[entry], q.test[entry], -cosq, i))
+    i, cosq, entry = i[by], cosq[by], entry[by]
+    rank = np.arange(len(i)) - np.searchsorted(i, i) + 1
+    i, cosq, entry, rank = (x[rank <= k] for x in (i, cosq, entry, rank))
+    columns = [test[i].astype(np.int64), np.full(len(i), layer, np.int32), t[i].astype(np.int32), q.test[entry].astype(np.int64), q.t[entry].astype(np.int32), cosq, rank.astype(np.int32)]
+    return pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["test_id", "layer", "t", "seq_id", "pos", "cosq", "rank"])
+
+
 def topk_join(queries: DataFrame, rows: DataFrame, k: int, min_cos: float = -1.0) -> DataFrame:
     """The same from rows of both sides (seq_id, layer, pos, f) as a join: every pair of a layer, so for small sides only."""
     from provspark.functions.columns import cosine, fixed

@@ -19,9 +19,19 @@ def token_scores(nn: DataFrame, agg: str = "max", fuse: str = "union") -> DataFr
     return x.groupBy("test_id", "t").agg(over.cast("long").alias("gamma"))
 
 
-def contamination(gamma: DataFrame) -> DataFrame:
-    """(test_id, n_tok, contam): the mean over a test's tokens that have a score."""
-    return gamma.groupBy("test_id").agg(F.count(F.lit(1)).alias("n_tok"), (F.sum("gamma") / F.count(F.lit(1)) / UNIT).alias("contam"))
+def lengths(tests: DataFrame) -> DataFrame:
+    """(test_id, n_tok): how many tokens each test has. tests: seq_id, toks."""
+    return tests.select(F.col("seq_id").alias("test_id"), F.size("toks").cast("long").alias("n_tok"))
+
+
+def contamination(gamma: DataFrame, sizes: DataFrame | None = None) -> DataFrame:
+    """(test_id, n_tok, contam): the mean of the scores over all of a test's tokens. sizes (test_id, n_tok; see lengths) says how many those are: a token without a score, as in
+    a search with a floor or in an empty bank, counts 0, and a test without tokens has 0. Without sizes every token must have a score."""
+    total = gamma.groupBy("test_id").agg(F.sum("gamma").alias("g"), F.count(F.lit(1)).alias("n"))
+    if sizes is None:
+        return total.select("test_id", F.col("n").alias("n_tok"), (F.col("g") / F.col("n") / UNIT).alias("contam"))
+    x = sizes.join(total, "test_id", "left")
+    return x.select("test_id", "n_tok", F.when(F.col("n_tok") > 0, F.coalesce("g", F.lit(0)) / F.col("n_tok") / UNIT).otherwise(0.0).alias("contam"))
 
 
 def detect(scores: DataFrame, theta: float | None = None, top_n: int | None = None) -> DataFrame:

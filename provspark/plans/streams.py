@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from provspark.core import MIN_COS, K, query, train
+from provspark.core import query, train
 from provspark.operators.bank import Bank
 from provspark.sources.tables import load, new_path
 from provspark.streaming import audit
@@ -38,6 +38,6 @@ def _(s, d):
     source, out = new_path(s, "requests"), new_path(s, "audited")
     load(s, d, "benchmark").select(F.col("item_id").alias("seq_id"), "text").repartition(3).write.parquet(source)
     requests = s.readStream.schema("seq_id long, text string").option("maxFilesPerTrigger", 1).parquet(source)
-    audit.stream_audit(requests, Bank(train(s, d), layers=(1,)), out, new_path(s, "checkpoint"), K, MIN_COS).awaitTermination()
+    audit.stream_audit(requests, Bank(train(s, d), layers=(1,)), out, new_path(s, "checkpoint"), 1).awaitTermination()
     return s.read.parquet(out).select("test_id", "n_tok", F.round("contam", 9).alias("contam"))
 

@@ -9,14 +9,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from provspark import baselines, metrics
-from provspark.core import MIN_COS, K, mass, nn, pairs, query, tests, toks, train, truth
+from provspark.core import MIN_COS, K, mass, near, nn, pairs, query, tests, toks, train, truth
 from provspark.functions import columns as C
 from provspark.models import ngram
 from provspark.models.encoder import LexicalWindowEncoder, VectorColumnEncoder, encode_hidden
 from provspark.models.head import Head, separation, train_head, training_pairs
 from provspark.operators import compress, detox, indexes, scores
 from provspark.operators.bank import Bank
-from provspark.operators.neighbors import pack, ranked, topk_exact, topk_rows
+from provspark.operators.neighbors import pack, ranked, topk_exact, topk_rows, topk_streamed
 from provspark.plans import fixtures
 from provspark.plans.chooser import plan_search
 from provspark.sources.tables import load, stored
@@ -27,7 +27,12 @@ LAYERS = (1, 2, 3)
 
 def full(tests_: DataFrame, bank: Bank, k: int = 1, min_cos: float = -1.0) -> DataFrame:
     """(test_id, n_tok, contam) by all layers. The score is the best cosine, so one neighbour is enough; as it is the mean over all tokens and layers, no cosine is too low to count."""
-    return scores.contamination(scores.token_scores(topk_exact(tests_, bank, k, min_cos), fuse="mean"))
+    return scored(tests_, topk_exact(tests_, bank, k, min_cos), fuse="mean")
+
+
+def scored(tests_: DataFrame, lists: DataFrame, **how) -> DataFrame:
+    """(test_id, n_tok, contam) of neighbour lists, over all tokens of the tests."""
+    return scores.contamination(scores.token_scores(lists, **how), scores.lengths(tests_))
 
 
 def summary(name: str, scored: DataFrame, truth_: DataFrame) -> DataFrame:
@@ -109,7 +114,7 @@ def _(s, d):
     other = near.select((-F.col("seq_id") - 1).alias("seq_id"), F.reverse("toks").alias("toks"))
     both = near.unionByName(other)
     bank = Bank(vectors, VectorColumnEncoder(64), layers=(0,))
-    return text.unionByName(summary("vectors", scores.contamination(scores.token_scores(topk_exact(both, bank, K))), both.select(F.col("seq_id").alias("test_id"), (F.col("seq_id") >= 0).alias("leaked"))))
+    return text.unionByName(summary("vectors", scores.contamination(scores.token_scores(topk_exact(both, bank, 1))), both.select(F.col("seq_id").alias("test_id"), (F.col("seq_id") >= 0).alias("leaked"))))
 
 
 @query("w06_detection")
@@ -126,8 +131,10 @@ def _(s, d):
 
     true, out = stored(flipped_truth(s, d), "true"), []
     for name, layers, theta in (("fingerprints, all layers", LAYERS, 0.9), ("final layer", (3,), 0.9), ("single layer", (2,), 0.9)):
-        found = topk_exact(train(s, d), Bank(tests(s, d), layers=layers), 1, 0.5)
-        flags = stored(scores.token_scores(found, fuse="mean").filter(F.col("gamma") >= int(theta * C.UNIT)).select("test_id", "t"), "flags")
+        # a mean of theta over n layers needs 1 - n (1 - theta) of each, so a search with that floor finds all tokens that are flagged
+        found = topk_streamed(train(s, d), Bank(tests(s, d), layers=layers), 1, round(1 - len(layers) * (1 - theta), 9))
+        total = found.groupBy("test_id", "t").agg(F.sum("cosq").alias("g"))
+        flags = stored(total.filter(F.col("g") >= int(round(theta * C.UNIT * len(layers)))).select("test_id", "t"), "flags")
         out.append(metrics.token_f1(flags, true).crossJoin(metrics.span_iou(flags, true)).select(F.lit(name).alias("name"), F.round("f1", 6).alias("f1"), F.round("iou", 6).alias("iou")))
     return union(out)
 
@@ -145,12 +152,12 @@ def _(s, d):
 def detoxed(tests_, corpus, encoder, top_n, control=None, layers=(2,)):
     """One row of a cleaning report: the top_n culprits go."""
     bank = Bank(corpus, encoder, layers=layers)
-    before = stored(topk_exact(tests_, bank, K, MIN_COS), "before")
-    m = scores.attribution_mass(scores.attribution(before))
+    before = stored(topk_exact(tests_, bank, K), "before")
+    m = scores.attribution_mass(scores.attribution(near(before)))
     removed = stored(detox.culprits(m, top_n=top_n), "removed")
-    after = stored(detox.rescore_sequences(tests_, bank, before, removed, K, MIN_COS), "after")
-    change = metrics.delta_contam(detox.report(scores.contamination(scores.token_scores(before)), scores.contamination(scores.token_scores(after))))
-    x = change.crossJoin(metrics.delta_attr(m, scores.attribution_mass(scores.attribution(after)), removed).select("delta_attr"))
+    after = stored(detox.rescore_sequences(tests_, bank, before, removed, K), "after")
+    change = metrics.delta_contam(detox.report(scored(tests_, before), scored(tests_, after)))
+    x = change.crossJoin(metrics.delta_attr(m, scores.attribution_mass(scores.attribution(near(after))), removed).select("delta_attr"))
     if control is not None:
         mean = lambda c, n: ngram.perplexity(ngram.score(toks(control), stored(ngram.fit(toks(c), 3), "lm"), 3)).agg(F.exp(F.sum(F.col("n_tok") * F.log("ppl")) / F.sum("n_tok")).alias(n))
         clean = detox.clean_corpus(corpus, removed, "seq_id")
@@ -184,9 +191,10 @@ def _(s, d):
     }
     out = []
     for name, (t, corpus) in scenes.items():
-        before = stored(topk_exact(t, Bank(corpus, layers=(2,)), K), "before")
-        after = detox.without(before, detox.each_tokens_nearest(before, 4, "query"))
-        change = metrics.delta_contam(detox.report(scores.contamination(scores.token_scores(before)), scores.contamination(scores.token_scores(after))))
+        bank = Bank(corpus, layers=(2,))
+        before = stored(topk_exact(t, bank, K), "before")
+        after = detox.rescore_fingerprints(t, bank, before, stored(detox.each_tokens_nearest(before, 4, "query"), "gone"), K)
+        change = metrics.delta_contam(detox.report(scored(t, before), scored(t, after)))
         out.append(change.select(F.lit(name).alias("name"), *(F.round(c, 6).alias(c) for c in change.columns)))
     return union(out)
 
@@ -205,30 +213,58 @@ def _(s, d):
     return union(out)
 
 
+def _timed(make):
+    began = time.time()
+    out = make()
+    return out, round(time.time() - began, 2)
+
+
 @query("w12_compression")
 def _(s, d):
-    """Recall of neighbours and bytes for each, against the exact search, over the whole bank of layer 2 through the seeded head (128 numbers)."""
+    """Each compression and index over the whole bank of layer 2 through the seeded head (128 numbers): bytes of a fingerprint as stored, recall of the 10 nearest, detection and localisation (and so
+    what compression loses of them), seconds to build and to search, and the share of all cosines that a search computes."""
     head = Head.seeded()
     bank = Bank(train(s, d), head=head, layers=(2,))
+    q = tests(s, d)
     rows = stored(bank.rows(), "rows")
-    exact = stored(topk_exact(tests(s, d), bank, 10), "exact")
-    queries = stored(Bank(tests(s, d), head=head, layers=(2,)).rows(), "queries")
     data = compress.sample(rows, 8000)
-    out = [("exact", 512, exact)]
+    true = stored(baselines.shared_shingles(q, train(s, d), 13).select("test_id", F.explode(F.sequence(F.col("t"), F.col("t") + 12)).alias("t")).distinct(), "true")
+    leaked = stored(truth(s, d), "truth")
+    pq, centres = compress.fit_pq(data, iters=5), indexes.fit_ivf(rows, 256, 5)
+    exact, took = _timed(lambda: stored(topk_exact(q, bank, 10), "exact"))
+    out = []
+
+    def measure(name, lists, build, search, size=None, share=1.0):
+        g = scores.token_scores(lists.filter("rank <= 10"))
+        flags = g.filter(F.col("gamma") >= int(0.9 * C.UNIT)).select("test_id", "t")
+        x = metrics.neighbour_recall(exact, lists, 10).crossJoin(metrics.precision_at_k(c := scores.contamination(g, scores.lengths(q)), leaked)).crossJoin(metrics.roc_auc(c, leaked)).crossJoin(metrics.token_f1(flags, true))
+        cells = [F.lit(v).cast(t).alias(n) for v, t, n in ((size, "double", "bytes_each"), (build, "double", "build_s"), (search, "double", "search_s"), (share, "double", "share_scored"))]
+        out.append(stored(x.select(F.lit(name).alias("name"), *(F.round(v, 6).alias(n) for v, n in (("recall", "recall"), ("p_at_k", "p_at_10"), ("auc", "auc"), ("f1", "f1"))), *cells), "row"))
+
+    def indexed(name, made, asked, centres, codes=None, probes=(1,), refine=0):
+        index, build = _timed(lambda: indexes.build_index(made, centres, codes))
+        n, size = index.sizes().agg(F.sum("n"), F.sum("bytes")).first()
+        for p in probes:
+            lists, search = _timed(lambda p=p: stored(indexes.search_index(index, q, asked, p, 10 * max(1, refine)), "lists"))
+            pairs_ = indexes.scored_pairs(index, q, asked, p).first()
+            if refine:
+                lists, more = _timed(lambda lists=lists: stored(indexes.refined(lists, Bank(q, head=head, layers=(2,)).rows(), rows, 10), "lists"))
+                search += more
+            measure(name.format(p), lists, build, round(search, 2), size / n, pairs_["n_pairs"] / pairs_["all_pairs"])
+
+    one = np.ones((1, 128)) / 128**0.5
+    measure("exact", exact, None, took)
     for dims in (64, 32):
-        out.append((f"PCA {dims}", 4 * dims, topk_exact(tests(s, d), Bank(train(s, d), head=head, layers=(2,), after=compress.fit_pca(rows, dims)), 10)))
-    pq = compress.fit_pq(data, iters=5)
-    blocks = pack(bank, tests(s, d))
-    sent = s.sparkContext.broadcast(blocks[0])
-    out.append(("PQ 16 x 8", 16, ranked(compress.topk_pq(sent, compress.encode_pq(rows, pq), pq, 10), 10)))
-    centres = indexes.fit_ivf(rows, 256, 5)
-    cells = stored(indexes.assign_cells(rows, centres), "cells")
-    for probes in (4, 16):
-        out.append((f"IVF {probes} of 256", 512, indexes.topk_ivf(queries, cells, centres, probes, 10, 0.5)))
-    out.append(("IVF-PQ 16 of 256, refined", 16, indexes.topk_ivfpq(queries, cells, centres, pq, 16, 10, 0.5, 4)))
-    out.append(("LSH 12 x 12", 512, indexes.topk_lsh(queries, rows, 10, 12, 12, min_cos=0.5)))
-    near = exact.filter(F.col("cosq") >= int(0.5 * C.UNIT))
-    return union([metrics.neighbour_recall(near, found, 10).select(F.lit(n).alias("name"), F.lit(b).alias("bytes_each"), F.round("recall", 6).alias("recall")) for n, b, found in out])
+        small = Bank(train(s, d), head=head, layers=(2,), after=compress.fit_pca(rows, dims))
+        indexed(f"PCA {dims}", small, small, np.ones((1, dims)) / dims**0.5)
+    indexed("PQ 16 x 8, asymmetric", bank, bank, one, pq)
+    indexed("PQ 16 x 8, symmetric", bank, Bank(bank.seqs, head=head, layers=(2,), after=pq), one, pq)
+    indexed("IVF {} of 256", bank, bank, centres, probes=(4, 16))
+    indexed("IVF-PQ {} of 256", bank, bank, centres, pq, (16,))
+    indexed("IVF-PQ {} of 256, refined", bank, bank, centres, pq, (16,), 4)
+    lsh, took = _timed(lambda: stored(indexes.topk_lsh(q, bank, lambda w: indexes.random_planes(w, 12, 12), 12, 10), "lists"))
+    measure("LSH 12 x 12", lsh, None, took, share=None)
+    return union(out)
 
 
 @query("w13_scale")
@@ -240,7 +276,7 @@ def _(s, d):
         big = train(s, d).crossJoin(s.range(times)).select((F.col("seq_id") * times + F.col("id")).alias("seq_id"), "toks")
         entries = toks(big).count()
         began = time.time()
-        topk_exact(tests(s, d), Bank(big, layers=(1,)), K, MIN_COS).write.format("noop").mode("overwrite").save()
+        topk_exact(tests(s, d), Bank(big, layers=(1,)), K).write.format("noop").mode("overwrite").save()
         took = time.time() - began
         out.append((f"x{times}", entries, n_q, took, 1000 * took / n_q * 512, plan_search(n_q, entries, 32).explain()))
     out += [(f"{e:.0e} entries", int(e), 10**6, None, None, plan_search(10**6, int(e), 128).explain()) for e in (1e6, 6e8, 25e12)]
@@ -353,8 +389,71 @@ def _(s, d):
 @query("ivf_full_probe", "select test_id, layer, t, seq_id, pos, cosq, rank from nn1 where rank <= 5")
 def _(s, d):
     """All cells probed: the exact answer."""
-    rows = stored(Bank(train(s, d), layers=(1,)).rows(), "rows")
-    centres = indexes.fit_ivf(rows, 4, 2, most=2000)
-    return indexes.topk_ivf(Bank(tests(s, d), layers=(1,)).rows(), indexes.assign_cells(rows, centres), centres, 4, 5, MIN_COS).select("test_id", "layer", "t", "seq_id", "pos", "cosq", "rank")
+    bank = Bank(train(s, d), layers=(1,))
+    centres = indexes.fit_ivf(Bank(tests(s, d), layers=(1,)).rows(), 16, 3, most=2000)
+    return indexes.search_index(indexes.build_index(bank, centres), tests(s, d), bank, len(centres), 5, MIN_COS).select("test_id", "layer", "t", "seq_id", "pos", "cosq", "rank")
+
+
+def rule_centres(s, d) -> np.ndarray:
+    """Cells by rule: the unit fingerprints of the first test's first 8 tokens."""
+    first = tests(s, d).filter(F.size("toks") > 0).orderBy("seq_id").limit(1)
+    f = np.array([r["f"] for r in Bank(first, layers=(1,)).rows().filter("pos < 8").orderBy("pos").collect()])
+    return f / np.linalg.norm(f, axis=1, keepdims=True)
+
+
+_NEAR_CELL = "floor(array_inner_product(x.h, c.h)::double / sqrt(x.n2 * c.n2) * 1e9 + 0.5)"
+_CELLS = f"(select x.seq, x.pos, min_by(c.pos, (-{_NEAR_CELL}, c.pos)) as cell from dh1 x, (select pos, h, n2 from qh1 where seq = (select min(seq) from q) and pos < 8) c where x.n2 > 0 group by x.seq, x.pos)"
+
+
+@query("ivf_assign", f"select cell, count(*) as n, count(*) * 128 as bytes from {_CELLS} group by cell")
+def _(s, d):
+    index = indexes.build_index(Bank(train(s, d), layers=(1,)), rule_centres(s, d))
+    return index.sizes().select("cell", "n", "bytes")
+
+
+@query("ivf_search", f"select test_id, layer, t, seq_id, pos, cosq, row_number() over (partition by test_id, t order by cosq desc, seq_id, pos) as rank from (select p.* from pairs1 p join {_CELLS} c on c.seq = p.seq_id and c.pos = p.pos join (select x.seq as test_id, x.pos as t, c.pos as cell from qh1 x, (select pos, h, n2 from qh1 where seq = (select min(seq) from q) and pos < 8) c where x.n2 > 0 qualify row_number() over (partition by x.seq, x.pos order by {_NEAR_CELL} desc, c.pos) <= 2) a on a.test_id = p.test_id and a.t = p.t and a.cell = c.cell) qualify rank <= 5")
+def _(s, d):
+    bank = Bank(train(s, d), layers=(1,))
+    return indexes.search_index(indexes.build_index(bank, rule_centres(s, d)), tests(s, d), bank, 2, 5, MIN_COS).select("test_id", "layer", "t", "seq_id", "pos", "cosq", "rank")
 
 
+#: Codebooks by rule for the states of layer 1: 16 x 16 points from -60 by 8.
+_LEVEL = "list_transform(h::int[], lambda x: least(15, greatest(0, ceil((x + 60) / 8 - 0.5)::int)))"
+
+
+def rule_pq():
+    return compress.grid_pq(32, 16, -60, 8)
+
+
+@query("pq_codes", f"select seq as seq_id, pos, array_to_string(list_transform(range(0, 16), lambda i: v[2 * i + 1] * 16 + v[2 * i + 2]), ',') as codes from (select seq, pos, {_LEVEL} as v from qh1 where n2 > 0)")
+def _(s, d):
+    codes = compress.encode_pq(Bank(tests(s, d), layers=(1,)).rows(), rule_pq())
+    digits = F.array_join(F.transform(F.sequence(F.lit(1), F.lit(16)), lambda i: F.conv(F.hex(F.substring("code", i, F.lit(1))), 16, 10)), ",")
+    return codes.select("seq_id", "pos", digits.alias("codes"))
+
+
+@query("pq_adc", f"select test_id, t, seq_id, pos, cosq, row_number() over (partition by test_id, t order by cosq desc, seq_id, pos) as rank from (select a.seq as test_id, a.pos as t, b.seq as seq_id, b.pos as pos, floor(array_inner_product(a.h, b.g)::double / sqrt(a.n2 * array_inner_product(b.g, b.g)::double) * 1e9 + 0.5)::bigint as cosq from qh1 a, (select seq, pos, list_transform({_LEVEL}, lambda x: x * 8 - 60)::float[32] as g from qh1 where n2 > 0) b where a.n2 > 0) qualify rank <= 3")
+def _(s, d):
+    rows, blocks = Bank(tests(s, d), layers=(1,)).rows(), pack(Bank(None, layers=(1,)), tests(s, d))
+    codes = stored(compress.encode_pq(rows, rule_pq()), "codes")
+    lists = union([compress.topk_pq(s.sparkContext.broadcast(b), codes, rule_pq(), 3) for b in blocks])
+    return ranked(lists, 3).drop("layer")
+
+
+def rule_planes(width: int) -> np.ndarray:
+    """4 x 6 projections by rule: weights 1 and -1 by md5."""
+    return Head.seeded(width, 24, 1).w1
+
+
+@query("lsh_candidates", """select band, key, count(*) as n from (select seq, pos, j // 6 as band, cast(sum(case when p > 0 then 1 << (j % 6)::int else 0 end) as bigint) as key from (select seq, pos, j, sum(x * w) as p from
+(select seq, pos, unnest(range(0, 32)) as i, unnest(h::int[]) as x from qh1) a join (select i, j, (1 - 2 * ((instr('0123456789abcdef', substr(md5('1|1|' || i || '|' || j), 1, 1)) - 1) % 2)) as w from range(32) t(i), range(24) u(j)) w using (i) group by all) group by seq, pos, j // 6) group by all""")
+def _(s, d):
+    """How many test tokens have each key of each band."""
+    return indexes.bands(Bank(tests(s, d), layers=(1,)).rows(), rule_planes, 6).groupBy("band", "key").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("pca_gram", "select i, j, cast(sum(h[i + 1] * h[j + 1]) as bigint) as total from (select h::int[] as h from qh1) , range(32) a(i), range(32) b(j) group by all")
+def _(s, d):
+    """The sums of outer products that PCA starts from."""
+    g, _, _ = compress.gram(Bank(tests(s, d), layers=(1,)).rows())
+    return s.createDataFrame([(i, j, int(g[i, j])) for i in range(len(g)) for j in range(len(g))], "i long, j long, total long")

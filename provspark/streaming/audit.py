@@ -66,8 +66,9 @@ def stream_audit(requests: DataFrame, bank: Bank, path: str, checkpoint: str, k:
     """Scores each micro-batch of requests (seq_id, text) against the bank and writes (batch_id, test_id, n_tok, contam) to path: batch by batch, under its own number, so a batch that is run again replaces itself."""
 
     def audit(batch: DataFrame, batch_id: int) -> None:
-        nn = topk_exact(C.sequences(batch, "seq_id"), bank, k, min_cos)
-        scores.contamination(scores.token_scores(nn)).withColumn("batch_id", F.lit(batch_id)).write.mode("overwrite").parquet(f"{path}/batch_id={batch_id}")
+        requests = C.sequences(batch, "seq_id")
+        nn = topk_exact(requests, bank, k, min_cos)
+        scores.contamination(scores.token_scores(nn), scores.lengths(requests)).withColumn("batch_id", F.lit(batch_id)).write.mode("overwrite").parquet(f"{path}/batch_id={batch_id}")
 
     return requests.writeStream.foreachBatch(audit).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

@@ -36,12 +36,17 @@ for _l in KERNELS:
     _hidden(f"qh{_l}", "q", _l)
     _hidden(f"dh{_l}", "d", _l)
     PARTS[f"pairs{_l}"] = f"select * from (select a.seq as test_id, {_l} as layer, a.pos as t, b.seq as seq_id, b.pos as pos, cast(floor(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2) * 1e9 + 0.5) as bigint) as cosq from qh{_l} a, dh{_l} b where a.n2 > 0 and b.n2 > 0) where cosq >= {int(MIN_COS * 10**9)}"
+    # the best cosine of every token, whatever it is; equal vectors are looked at once
+    PARTS[f"best{_l}"] = f"select a.seq as test_id, {_l} as layer, a.pos as t, cast(floor(max(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2)) * 1e9 + 0.5) as bigint) as gamma from qh{_l} a, (select distinct h, n2 from dh{_l} where n2 > 0) b where a.n2 > 0 group by all"
+    PARTS[f"five{_l}"] = f"select a.seq as test_id, a.pos as t, max(cast(floor(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2) * 1e9 + 0.5) as bigint), 5) as cs from qh{_l} a, dh{_l} b where a.n2 > 0 and b.n2 > 0 group by all"
     PARTS[f"nn{_l}"] = f"select *, row_number() over (partition by test_id, layer, t order by cosq desc, seq_id, pos) as rank from pairs{_l} qualify rank <= {K}"
 
 PARTS["rates"] = "select n, context, tok, c / sum(c) over (partition by n, context) as r, c from (select n, context, tok, count(*) as c from (select 1 as n, '' as context, tok from d union all select 2, lag(tok) over w, tok from d window w as (partition by seq order by pos) union all select 3, lag(tok, 2) over w || ' ' || lag(tok) over w, tok from d window w as (partition by seq order by pos)) where context is not null group by all)"
 PARTS["nn12"] = "select * from nn1 union all select * from nn2"
-PARTS["gamma"] = "select test_id, t, max(cosq) as gamma from nn1 group by all"
-PARTS["contam"] = "select test_id, count(*) as n_tok, sum(gamma)::bigint / count(*) / 1e9 as contam from gamma group by all"
+PARTS["best12"] = "select * from best1 union all select * from best2"
+PARTS["gamma"] = "select test_id, t, gamma from best1"
+# the mean over all tokens of a test
+PARTS["contam"] = "select l.seq as test_id, len(ts)::bigint as n_tok, case when len(ts) > 0 then coalesce(sum(gamma)::bigint, 0) / len(ts) / 1e9 else 0 end as contam from q_l l left join gamma on test_id = l.seq group by l.seq, ts"
 PARTS["mass"] = "select seq_id, sum(cosq)::bigint as mass, count(*) as n_hits, count(distinct test_id) as n_tests from nn1 group by all"
 
 

@@ -7,7 +7,7 @@ from provspark import metrics
 from provspark.functions import columns as C
 from provspark.operators import compress, indexes
 from provspark.operators.bank import Bank
-from provspark.operators.neighbors import topk_exact
+from provspark.operators.neighbors import topk_exact, topk_streamed
 from provspark.plans.chooser import plan_search
 
 COLS = ["test_id", "layer", "t", "seq_id", "pos", "cosq", "rank"]
@@ -26,18 +26,38 @@ def test_full_probe_and_full_rank_are_exact(spark):
     tests = s.filter("seq_id < 2")
     exact = sorted(map(tuple, topk_exact(tests, bank, 4, 0.3).select(COLS).collect()))
     centres = indexes.fit_ivf(rows, 6, 3)
-    cells = indexes.assign_cells(rows, centres)
-    q = Bank(tests, layers=(1,)).rows()
-    assert sorted(map(tuple, indexes.topk_ivf(q, cells, centres, 6, 4, 0.3).select(COLS).collect())) == exact
+    index = indexes.build_index(bank, centres)
+    assert sorted(map(tuple, indexes.search_index(index, tests, bank, 6, 4, 0.3).select(COLS).collect())) == exact
+    assert sorted(map(tuple, indexes.search_index(index, tests, bank, 6, 4, 0.3, most=20).select(COLS).collect())) == exact
+    assert sorted(map(tuple, topk_streamed(tests, bank, 4, 0.3).select(COLS).collect())) == exact
+    assert sorted(map(tuple, topk_streamed(tests, bank, 4, 0.3, most=50).select(COLS).collect())) == exact
+    few = set(map(tuple, indexes.search_index(index, tests, bank, 2, 4, 0.3).select("test_id", "t", "seq_id", "pos").collect()))
+    assert few & {(e[0], e[2], e[3], e[4]) for e in exact}
+    scored = indexes.scored_pairs(index, tests, bank, 6).first()
+    assert scored["n_pairs"] == scored["all_pairs"] > indexes.scored_pairs(index, tests, bank, 2).first()["n_pairs"]
     pca = compress.fit_pca(rows, 32)
     assert np.allclose(pca.basis.T @ pca.basis, np.eye(32))
     turned = topk_exact(tests, Bank(s, layers=(1,), after=pca), 4, 0.3).select("test_id", "t", "seq_id", "pos").collect()
     assert len(set(map(tuple, turned)) & {(e[0], e[2], e[3], e[4]) for e in exact}) >= 0.95 * len(exact)
-    lsh = {tuple(x) for x in indexes.topk_lsh(q, rows, 4, 4, 6, min_cos=0.3).select("test_id", "t", "seq_id", "pos", "cosq").collect()}
+    lsh = {tuple(x) for x in indexes.topk_lsh(tests, bank, lambda w: indexes.random_planes(w, 4, 6), 6, 10**6, 0.3).select("test_id", "t", "seq_id", "pos", "cosq").collect()}
     every = {tuple(x) for x in topk_exact(tests, bank, 10**6, 0.3).select("test_id", "t", "seq_id", "pos", "cosq").collect()}
     assert lsh <= every and lsh
 
 
+def test_codes_in_cells(spark):
+    s = corpus(spark)
+    bank = Bank(s, layers=(1,))
+    tests = s.filter("seq_id < 2")
+    m = np.array([r["f"] for r in bank.rows().select("f").collect()])
+    lossless = compress.PQ(np.stack([np.unique(m[:, i * 2 : i * 2 + 2], axis=0)[:256] if len(np.unique(m[:, i * 2 : i * 2 + 2], axis=0)) >= 256 else np.resize(np.unique(m[:, i * 2 : i * 2 + 2], axis=0), (256, 2)) for i in range(16)]))
+    index = indexes.build_index(bank, indexes.fit_ivf(bank.rows(), 6, 3), lossless)
+    assert index.sizes().agg(F.sum("bytes") / F.sum("n")).first()[0] == 16
+    exact = {(r["test_id"], r["t"], r["seq_id"], r["pos"]) for r in topk_exact(tests, bank, 4, 0.3).collect()}
+    first = indexes.search_index(index, tests, bank, 6, 16, 0.2)
+    got = {(r["test_id"], r["t"], r["seq_id"], r["pos"]) for r in indexes.refined(first, Bank(tests, layers=(1,)).rows(), bank.rows(), 4).collect()}
+    assert len(got & exact) >= 0.9 * len(exact)
+
+
 def test_pq_with_a_centroid_for_each_row_is_lossless():
     m = np.random.default_rng(1).normal(size=(50, 32))
     pq = compress.fit_pq(m, 16, 8, 2)

@@ -5,7 +5,7 @@ import pytest
 
 import __spark_entry__ as entry
 
-NAMES = ["tok_positions", "hidden_multi", "topk_exact", "contam_seq", "mass_by_seq", "detox_report", "m_auc", "m_token_f1", "base_shingles", "ngram_counts", "fn_string", "join_theta_cosine", "stream_tumbling", "stream_sessions"]
+NAMES = ["tok_positions", "hidden_multi", "topk_exact", "contam_seq", "mass_by_seq", "detox_report", "m_auc", "m_token_f1", "base_shingles", "ngram_counts", "fn_string", "join_theta_cosine", "ivf_full_probe", "ivf_assign", "ivf_search", "pq_codes", "pq_adc", "lsh_candidates", "pca_gram", "detox_budget", "audit_end_to_end", "base_latent_knn_tok", "stream_tumbling", "stream_sessions"]
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
