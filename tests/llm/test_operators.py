@@ -307,7 +307,7 @@ def test_languages_held_out(spark):
 def test_toxicity_held_out(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
     got = toxicity.query(docs, labels).join(labels, "doc_id").filter("held_out")
-    tp, fp, fn = got.agg(F.count_if("predicted = 1 and toxic = 1"), F.count_if("predicted = 1 and toxic = 0"), F.count_if("predicted = 0 and toxic = 1")).first()
+    tp, fp, fn = got.agg(*(F.expr(f"count_if(predicted = {p} and toxic = {y})") for p, y in ((1, 1), (1, 0), (0, 1)))).first()
     assert tp >= 0.85 * (tp + fn) and fp <= 0.1 * tp
     assert len(rows_of(toxicity.query(frame(spark), labels.limit(0)))) == len(EDGE)
 
