@@ -1,14 +1,15 @@
 """Language identification by n-gram filters that hold all languages at once.
 
 A Bloom filter has a mask of languages, a bit for each, in every slot (a filter for each language, stored bit-sliced): the masks at an n-gram's
-slots, and-ed, are the languages that have the n-gram. A text's n-grams are counted for each language; the share of its n-grams that a
-language has is corrected for the filter's chance of a false hit; the largest corrected share decides, and its part of all languages' shares
+slots, and-ed, are all languages that have the n-gram (every n-gram of every fitted text is put in). A text's n-grams are counted for each language; the share of its n-grams that a
+language has is corrected for false positives: for the rate at which n-grams of the other languages' fitted texts are found in that language's filter, be it by the filter's chance or because both
+languages have them. The largest corrected share decides (of equal ones the language with more n-grams fitted), and its part of all languages' shares
 is the score. N-grams are 4 bytes of lower-cased words with a space before and after.
 
-The filter is fitted on at most FIT_ROWS labelled texts (by a hash of their id) of those whose labels may be learned; a language's filter takes n-grams that make up
-at least LEAST_RATE of its n-grams (so at most 1 / LEAST_RATE, whatever the input), and at least OWN of their rate in any
-other language (so foreign passages in a text add little). Null texts and those without a letter are `und` with score 0; texts whose n-grams no filter has
-get the commonest language with score 0. Without any labelled text all others are `und` too. Rows are judged one by one, repeated or not.
+The filter is fitted on at most about FIT_ROWS labelled texts (by a hash of their id) of those whose labels may be learned; it has SLOTS_EACH slots for each distinct n-gram of them, 2 ** MOST_LOG2 at
+most (then false positives grow, and are corrected for). Texts are read whole, whatever their length. Null texts and those without a letter are `und` with score 0; texts whose n-grams no filter has
+get the commonest language with score 0. Without any labelled text, as in an empty table, all others are `und` too. Rows are judged one by one, repeated or not; a null doc_id is kept and never learned
+from. Only doc_id, text and lang are read, whatever other columns are called.
 """
 
 from __future__ import annotations
@@ -27,48 +28,63 @@ from provspark.llm.common import held_out, may_learn
 
 N = 4
 FIT_ROWS = 20_000
-LEAST_RATE, OWN = 4e-6, 0.1
-SLOTS_LOG2, HASHES = 20, 3
+HASHES, SLOTS_EACH, LEAST_LOG2, MOST_LOG2 = 3, 8, 16, 23
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93], np.uint64)
 
 
 def ngrams(column: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """(first row, n-grams as numbers, bounds of each row's) for blocks of rows."""
     for words in textkit.split_words(pc.utf8_lower(column.cast(pa.large_string())), textkit.NOT_LETTER):
-        d = np.full(len(words.data) + 2, 0x20, np.uint8)
-        d[1:-1] = np.where(textkit.NOT_LETTER[words.data], 0x20, words.data)
-        space = d == 0x20
+        rows = words.row_starts + np.arange(len(words.row_starts))  # with a space before each row, and one at the end
+        d = np.full(len(words.data) + len(rows), 0x20, np.uint8)
+        d[np.arange(len(words.data)) + np.repeat(np.arange(1, len(rows)), np.diff(words.row_starts))] = np.where(textkit.NOT_LETTER[words.data], 0x20, words.data)
         n = len(d) - N + 1
-        if n <= 0:
-            yield words.first, np.zeros(0, np.uint32), np.zeros(words.rows() + 1, np.int64)
-            continue
-        ok = ~(space[1 : n + 1] | space[2 : n + 2])
-        # a window may start on the space before a row's first byte, and end on the one after its last
-        for e in words.row_starts[1:-1].tolist():
-            ok[max(0, e - 1) : e + 1] = False
-        at = np.flatnonzero(ok)
+        space = d == 0x20
+        at = np.flatnonzero(~(space[1 : n + 1] | space[2 : n + 2])) if n > 0 else np.zeros(0, np.int64)
         g = np.zeros(len(at), np.uint32)
         for k in range(N):
             g = (g << np.uint32(8)) | d[at + k]
-        yield words.first, g, np.searchsorted(at, words.row_starts)
+        yield words.first, g, np.searchsorted(at, rows)
 
 
 @dataclass
 class Filters:
-    languages: list[str]
+    languages: list[str]  # those with more n-grams first
     slots: np.ndarray  # (words of 64 languages, slots)
     false_rate: np.ndarray
-    commonest: int
 
     def masks(self, grams: np.ndarray, word: int) -> np.ndarray:
         out = np.full(len(grams), np.uint64(0xFFFFFFFFFFFFFFFF))
         for k in range(HASHES):
-            out &= self.slots[word][_slot(grams, k)]
+            out &= self.slots[word][_slot(grams, k, self.slots.shape[1])]
         return out
 
 
-def _slot(grams: np.ndarray, k: int) -> np.ndarray:
-    return ((grams.astype(np.uint64) + np.uint64(1)) * _ODD[k]) >> np.uint64(64 - SLOTS_LOG2)
+def _slot(grams: np.ndarray, k: int, slots: int) -> np.ndarray:
+    return ((grams.astype(np.uint64) + np.uint64(1)) * _ODD[k]) >> np.uint64(65 - int(slots).bit_length())
+
+
+def build(languages: list[str], lang: np.ndarray, gram: np.ndarray) -> Filters:
+    """Filters of the n-grams (gram) of languages (lang: their numbers), with false rates still 0."""
+    log2 = int(np.clip(np.ceil(np.log2(max(1, SLOTS_EACH * len(np.unique(gram))))), LEAST_LOG2, MOST_LOG2))
+    slots = np.zeros((max(1, -(-len(languages) // 64)), 1 << log2), np.uint64)
+    for k in range(HASHES):
+        np.bitwise_or.at(slots, (lang // 64, _slot(gram, k, 1 << log2)), np.uint64(1) << (lang % 64).astype(np.uint64))
+    return Filters(languages, slots, np.zeros(len(languages)))
+
+
+def hits(filters: Filters, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Each row's n-grams that each language's filter has, and each row's n-grams."""
+    out, total = np.zeros((len(column), len(filters.languages)), np.int64), np.zeros(len(column), np.int64)
+    for first, g, bounds in ngrams(column):
+        n = np.diff(bounds)
+        total[first : first + len(n)] = n
+        for w in range(len(filters.slots)):
+            masks = filters.masks(g, w)
+            for i in range(64 * w, min(64 * w + 64, len(filters.languages))):
+                found = np.append(0, np.cumsum((masks >> np.uint64(i % 64)) & np.uint64(1)).astype(np.int64))
+                out[first : first + len(n), i] = found[bounds[1:]] - found[bounds[:-1]]
+    return out, total
 
 
 def fit(docs: DataFrame, fit_rows: int = FIT_ROWS) -> Filters:
@@ -88,56 +104,49 @@ def fit(docs: DataFrame, fit_rows: int = FIT_ROWS) -> Filters:
             lang = pa.DictionaryArray.from_arrays(pa.array((found >> np.uint64(32)).astype(np.int32)), pa.array(names, pa.string())).cast(pa.string())
             yield pa.RecordBatch.from_arrays([lang, pa.array((found & np.uint64(0xFFFFFFFF)).astype(np.int64)), pa.array(n.astype(np.int64))], names=["lang", "gram", "n"])
 
-    counts = some.mapInArrow(work, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    totals = {r["lang"]: r["n"] for r in some.mapInArrow(work, "lang string, gram long, n long").groupBy("lang").agg(F.sum("n").alias("n")).collect()}
-    languages = sorted(totals)
-    if not languages:
-        return Filters([], np.zeros((1, 1 << SLOTS_LOG2), np.uint64), np.zeros(0), 0)
-    total = F.create_map(*(x for k in languages for x in (F.lit(k), F.lit(float(totals[k])))))
-    kept = counts.withColumn("rate", F.col("n") / total[F.col("lang")]).filter((F.col("rate") >= LEAST_RATE) & (F.col("n") >= 3)).select("lang", "gram", "rate").toArrow()  # 1 / LEAST_RATE rows for each language at most
-    lang = np.searchsorted(languages, np.array(kept.column("lang").to_pylist(), dtype=object)) if kept.num_rows else np.zeros(0, np.int64)
-    gram, rate = kept.column("gram").to_numpy().astype(np.uint32), kept.column("rate").to_numpy()
-    order = np.argsort(gram, kind="stable")
-    lang, gram, rate = lang[order], gram[order], rate[order]
-    if len(gram):
-        starts = np.flatnonzero(np.append(True, gram[1:] != gram[:-1]))
-        top = np.repeat(np.maximum.reduceat(rate, starts), np.diff(np.append(starts, len(gram))))
-        own = rate >= OWN * top
-        lang, gram = lang[own], gram[own]
-    slots = np.zeros((-(-len(languages) // 64), 1 << SLOTS_LOG2), np.uint64)
-    for k in range(HASHES):
-        np.bitwise_or.at(slots, (lang // 64, _slot(gram, k)), np.uint64(1) << (lang % 64).astype(np.uint64))
-    fill = np.array([((slots[i // 64] >> np.uint64(i % 64)) & np.uint64(1)).mean() for i in range(len(languages))])
-    return Filters(languages, slots, fill**HASHES, int(np.argmax([totals[k] for k in languages])))
+    found = some.mapInArrow(work, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")).toArrow()  # distinct n-grams of the bounded sample
+    coded = found.column("lang").combine_chunks().dictionary_encode() if found.num_rows else None
+    if coded is None:
+        return Filters([], np.zeros((1, 1), np.uint64), np.zeros(0))
+    names = np.array(coded.dictionary.to_pylist(), dtype=object)
+    totals = np.bincount(coded.indices.to_numpy(), found.column("n").to_numpy(), len(names))
+    order = sorted(range(len(names)), key=lambda i: (-totals[i], names[i]))
+    filters = build([names[i] for i in order], np.argsort(order)[coded.indices.to_numpy()], found.column("gram").to_numpy().astype(np.uint32))
+    sent = some.sparkSession.sparkContext.broadcast(filters)
+
+    def judge(batches):
+        for batch in batches:
+            langs, (found, n) = batch.column(0).to_pylist(), hits(sent.value, batch.column(1))
+            for name in sorted(set(langs)):
+                own = np.array([x == name for x in langs])
+                yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([int(n[own].sum())]), pa.array([found[own].sum(0)], pa.list_(pa.int64()))], names=["lang", "n", "found"])
+
+    each = some.mapInArrow(judge, "lang string, n long, found array<long>").select("lang", "n", F.posexplode("found").alias("i", "hits")).groupBy("lang", "i").agg(F.sum("n").alias("n"), F.sum("hits").alias("hits"))
+    others = each.collect()  # languages x languages
+    for i, name in enumerate(filters.languages):
+        some_ = [r for r in others if r["i"] == i and r["lang"] != name and r["n"]]
+        filters.false_rate[i] = sum(r["hits"] for r in some_) / max(1, sum(r["n"] for r in some_))
+    return filters
 
 
 def shares(filters: Filters, column: pa.Array) -> np.ndarray:
-    """Each row's corrected share of each language; nan for rows without n-grams."""
-    out = np.zeros((len(column), len(filters.languages)))
-    for first, g, bounds in ngrams(column):
-        n = np.diff(bounds)
-        for w in range(len(filters.slots)):
-            masks = filters.masks(g, w)
-            for i in range(64 * w, min(64 * w + 64, len(filters.languages))):
-                hits = np.append(0, np.cumsum((masks >> np.uint64(i % 64)) & np.uint64(1)))
-                with np.errstate(invalid="ignore", divide="ignore"):
-                    rate = (hits[bounds[1:]] - hits[bounds[:-1]]) / n
-                out[first : first + len(n), i] = np.maximum(0, (rate - filters.false_rate[i]) / max(1e-9, 1 - filters.false_rate[i]))
-    return out
+    """Each row's corrected share of each language; 0 for rows without n-grams."""
+    found, n = hits(filters, column)
+    rate = found / np.maximum(n, 1)[:, None]
+    return np.maximum(0, (rate - filters.false_rate) / np.maximum(1e-9, 1 - filters.false_rate))
 
 
 def predict(docs: DataFrame, filters: Filters) -> DataFrame:
     """doc_id, lang_pred, score: a row for each row."""
-    sent = docs.sparkSession.sparkContext.broadcast(filters)  # a fixed number of slots
+    sent = docs.sparkSession.sparkContext.broadcast(filters)  # 2 ** MOST_LOG2 slots at most
 
     def work(batches):
         for batch in batches:
             f, text = sent.value, batch.column(1)
             langs, score = ["und"] * batch.num_rows, np.zeros(batch.num_rows)
             if f.languages:
-                c = np.nan_to_num(shares(f, text))
-                best, total = c.argmax(1), c.sum(1)
-                best[total <= 0] = f.commonest
+                c = np.round(shares(f, text), 12)
+                best, total = c.argmax(1), c.sum(1)  # the commonest language is the first
                 letter = pc.match_substring_regex(text.fill_null(""), r"\p{L}").to_numpy(zero_copy_only=False)
                 langs = [f.languages[b] if ok else "und" for b, ok in zip(best.tolist(), letter, strict=True)]
                 score = np.where(letter & (total > 0), c.max(1) / np.maximum(total, 1e-12), 0.0)

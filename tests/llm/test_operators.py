@@ -304,6 +304,30 @@ def test_languages_held_out(spark):
     assert edge[1] == edge[2] == edge[10] == "und"
 
 
+def test_filters_hold_all_languages(spark):
+    r = np.random.default_rng(11)
+    texts = {lang: [" ".join("".join(r.choice(list(letters), 4)) for _ in range(40)) for _ in range(30)] for lang, letters in {"aa": "abcdefgh", "bb": "efghijkl", "cc": "abijklmn"}.items()}
+    rows = [(i, t, lang) for i, (t, lang) in enumerate((t, lang) for lang, ts in texts.items() for t in ts)]
+    learn = [(i, t, lang) for i, t, lang in rows if zlib.crc32(str(i).encode()) % 4 != 2]
+    grams = lambda t: {g for w in t.split() for p in [f" {w} "] for g in (p[k : k + 4] for k in range(len(p) - 3))}
+    own = {lang: set().union(*(grams(t) for _, t, x in learn if x == lang)) for lang in texts}
+    f = langid.fit(frame(spark, rows, "doc_id long, text string, lang string"))
+    assert set(f.languages) == set(texts)
+    every = sorted(set().union(*own.values()))
+    masks = f.masks(np.array([int.from_bytes(g.encode(), "big") for g in every], np.uint32), 0)
+    extra = 0
+    for g, m in zip(every, masks.tolist(), strict=True):
+        have = {lang for i, lang in enumerate(f.languages) if m >> i & 1}
+        want = {lang for lang in own if g in own[lang]}
+        assert want <= have
+        extra += len(have - want)
+    assert extra <= 0.15 * 2 * len(every)
+    assert len([g for g in every if sum(g in x for x in own.values()) > 1]) > 0
+    for i, lang in enumerate(f.languages):  # the false rate by brute force, but for the filter's chance
+        n = [g in own[lang] for _, t, x in learn if x != lang for w in t.split() for g in (f" {w} "[k : k + 4] for k in range(len(w) - 1))]
+        assert 0 <= f.false_rate[i] - sum(n) / len(n) < 0.15
+
+
 def test_toxicity_held_out(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
     got = toxicity.query(docs, labels).join(labels, "doc_id").filter("held_out")
