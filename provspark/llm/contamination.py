@@ -1,19 +1,24 @@
-"""Benchmark decontamination: a BM25 inverted index of the test items with block-max bounds, every training passage as a query.
+"""Benchmark decontamination: a BM25 inverted index of the test items, searched by block-max WAND with every training passage as a query.
 
-Items are indexed in parts of at most ITEMS, by length, in blocks of BLOCK; the index keeps for each term its postings (item, impact) and
-its largest impact in each block. An impact is a term's BM25 weight in an item over the sum of the item's own, so an item found
-whole scores about 1. Passages are windows of WINDOW words or the part's longest item, whichever is more, a quarter of that apart.
-A block whose bound (the sum of the passage's terms' largest impacts) is below the threshold is left out, and the others' items are scored: so all items at or above the threshold are
-retrieved, and none is looked at for most passages. A retrieved item counts as leaked if in the passage and a window around it the word
+Items are indexed in parts of about ITEMS, dealt by a hash of their id, in blocks of BLOCK. The index keeps for each term its postings (item, impact) by block, and its largest impact in each block.
+An impact is a term's BM25 weight in an item, by document frequencies and the mean length of all items, over the sum of the item's own, so an item found whole scores about 1 and no other item changes
+that by more than its terms' frequencies. Passages are windows of WINDOW words (for a longer item the next power of 2 that holds it), a quarter of that apart; items of different windows have different parts.
+
+The search handles many passages at once. The largest impacts of a passage's terms in a block add up to the block's bound: blocks below the threshold are skipped. In the others the terms, by largest
+impact, are parted at the pivot where the bounds of the lesser ones reach the threshold: only items with a term from the pivot on can score so much, and only their scores are added up. So
+all items at or above the threshold are retrieved, and none else is scored without need. A retrieved item counts as leaked if in the passage and a window around it the word
 pairs of its question and those of its answer are found to the share OVERLAP each (the word, if it is only one; digits are words where it has any); items without such
 columns are halved. Items of fewer than LEAST_ITEM words are leaked where they are found whole.
 
-The index is built on the driver and sent to the executors up to INDEX_BYTES of test items; with more, the items are dealt out by hash and the texts are read once for each
-part, so that no task ever holds more. Null texts and those without words match nothing; neither do items without words and digits, nor rows without an id. Repeated rows give the same pair once. Empty tables give no rows.
+The index is built by the executors, a part in a task, and stored. It goes to the executors in rounds of INDEX_BYTES at most (or one part), each of which reads all texts once; with more than one, each
+round's leaks are stored before the next, so driver and tasks hold one round only. What is found doesn't depend on rounds or parts. Texts are read whole, whatever their length, in blocks.
+Null texts and those without words match nothing; neither do items without words and digits, nor rows without an id. Repeated rows give the same pair once. Empty tables give no rows. Only doc_id and text,
+and item_id, question and answer or text, are read, whatever other columns are called.
 """
 
 from __future__ import annotations
 
+import pickle
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -24,23 +29,27 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from provspark.llm import textkit
+from provspark.llm.common import durable
 
 WINDOW, BLOCK, ITEMS = 64, 16, 512
 INDEX_BYTES = 32 << 20
 K1, B = 1.2, 0.75
 THRESHOLD, OVERLAP, LEAST_ITEM = 0.5, 0.5, 8
+#: Words of passages that are looked at together.
+AT_ONCE = 1 << 18
 #: As NOT_LETTER, but digits are no separators.
 NOT_WORD = textkit.NOT_LETTER & np.array([not chr(b).isdigit() for b in range(256)])
 
 
 @dataclass
 class Part:
-    """An index of some items, all arrays: terms (sorted hashes), postings by term, largest impacts by term and block, and what each half of the items is verified by (see half)."""
+    """An index of some items, all arrays: terms (sorted hashes), postings by term and block, largest impacts by term and block (with a last row of zeros), and what each half of the items is verified by
+    (see half). edges: where each term's postings in each block begin, and end in the last."""
 
     window: int
     items: np.ndarray
     terms: np.ndarray
-    starts: np.ndarray
+    edges: np.ndarray
     item: np.ndarray
     impact: np.ndarray
     bounds: np.ndarray
@@ -50,15 +59,21 @@ class Part:
         """Numbers of terms, len(terms) for words that no item has."""
         at = np.searchsorted(self.terms, hashes)
         at[at == len(self.terms)] = 0
-        return np.where(self.terms[at] == hashes, at, len(self.terms))
+        return np.where(self.terms[at] == hashes, at, len(self.terms)).astype(np.int32)
 
     def score(self, terms: np.ndarray) -> np.ndarray:
         """Of every item, for a passage of distinct terms."""
-        n = self.starts[terms + 1] - self.starts[terms]
-        at = np.repeat(self.starts[terms] - np.cumsum(n) + n, n) + np.arange(n.sum())
+        first, last = self.edges[terms, 0], self.edges[terms, -1]
+        n = last - first
+        at = np.repeat(first - np.cumsum(n) + n, n) + np.arange(n.sum())
         return np.bincount(self.item[at], self.impact[at], len(self.items))
 
 
+def window_of(words: int) -> int:
+    """The passage's words for an item of so many."""
+    return max(WINDOW, 1 << (int(words) - 1).bit_length())
+
+
 def _pairs(words: np.ndarray) -> np.ndarray:
     return np.unique(words[:-1] * np.uint64(0x9E3779B97F4A7C15) + words[1:]) if len(words) > 1 else words
 
@@ -110,58 +125,78 @@ class Short:
                         yield r, i, p
 
 
-def build(items: list[tuple]) -> list[Part]:
-    """Parts of an index of items (id, [question's words, answer's words], and the same with digits as words if these are to count). Shorter ones are left to Short."""
-    items = sorted((x for x in items if sum(map(len, x[1])) >= LEAST_ITEM), key=lambda x: (sum(map(len, x[1])), x[0]))
+def build(items: list[tuple], df: dict[int, int], n_items: int, mean: float) -> Part:
+    """The index of items (id, [question's words, answer's words], and the same with digits as words), all of one window. df: of how many of all n_items a term is; mean: their mean length."""
+    items = sorted(items, key=lambda x: (x[0], [h.tolist() for h in x[1]]))
     whole = [np.concatenate(x[1]) for x in items]
-    if not items:
-        return []
-    seen, n_docs = np.unique(np.concatenate([np.unique(w) for w in whole]), return_counts=True)
-    idf = np.log1p((len(items) - n_docs + 0.5) / (n_docs + 0.5))
-    mean = sum(map(len, whole)) / len(whole)
-    parts = []
-    for at in range(0, len(items), ITEMS):
-        some = whole[at : at + ITEMS]
-        rows = []
-        for i, w in enumerate(some):
-            t, tf = np.unique(w, return_counts=True)
-            weight = idf[np.searchsorted(seen, t)] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * len(w) / mean))
-            rows.append((t, np.full(len(t), i), weight / weight.sum()))
-        t, item, impact = (np.concatenate([r[k] for r in rows]) for k in range(3))
-        order = np.lexsort((item, t))
-        t, item, impact = t[order], item[order], impact[order]
-        terms, starts = np.unique(t, return_index=True)
-        bounds = np.zeros((len(terms) + 1, -(-len(some) // BLOCK)), np.float32)
-        np.maximum.at(bounds, (np.searchsorted(terms, t), item // BLOCK), impact.astype(np.float32) * np.float32(1 + 1e-6))
-        halves = [tuple(half(*h) for h in zip(*x[1:], strict=True)) for x in items[at : at + ITEMS]]
-        parts.append(Part(max(WINDOW, len(some[-1])), np.array([x[0] for x in items[at : at + ITEMS]], np.int64), terms, np.append(starts, len(t)), item, impact, bounds, halves))
-    return parts
+    rows = []
+    for i, w in enumerate(whole):
+        t, tf = np.unique(w, return_counts=True)
+        n = np.array([df[x] for x in t.tolist()], np.float64)
+        weight = np.log1p((n_items - n + 0.5) / (n + 0.5)) * tf * (K1 + 1) / (tf + K1 * (1 - B + B * len(w) / mean))
+        rows.append((t, np.full(len(t), i), weight / weight.sum()))
+    t, item, impact = (np.concatenate([r[k] for r in rows]) for k in range(3))
+    order = np.lexsort((item, t))
+    t, item, impact = t[order], item[order], impact[order]
+    terms, starts = np.unique(t, return_index=True)
+    blocks = -(-len(items) // BLOCK)
+    number = np.searchsorted(terms, t)
+    bounds = np.zeros((len(terms) + 1, blocks), np.float32)
+    np.maximum.at(bounds, (number, item // BLOCK), impact.astype(np.float32) * np.float32(1 + 1e-6))
+    edges = np.zeros((len(terms) + 1, blocks + 1), np.int32)
+    edges[:-1, :-1] = np.searchsorted(number * blocks + item // BLOCK, np.arange(len(terms) * blocks)).reshape(-1, blocks)
+    edges[:-1, -1] = np.append(starts[1:], len(t))
+    return Part(window_of(max(map(len, whole))), np.array([x[0] for x in items], np.int64), terms, edges, item, impact, bounds, [tuple(half(*h) for h in zip(*x[1:], strict=True)) for x in items])
+
+
+def wand(part: Part, terms: np.ndarray, threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(passage, item's number, score) of all items at or above the threshold. terms: a row of distinct term numbers for each passage, filled up with len(part.terms)."""
+    bound = np.zeros((len(terms), part.bounds.shape[1]), np.float32)
+    for c in range(terms.shape[1]):
+        bound += part.bounds[terms[:, c]]
+    passage, block = np.nonzero(bound >= threshold - 1e-4)  # all other blocks are skipped
+    if not len(passage):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)
+    some = terms[passage]
+    most = part.bounds[some, block[:, None]]
+    order = np.argsort(most, 1)
+    below = np.take_along_axis(most, order, 1).cumsum(1) < threshold - 1e-4
+    opens = np.empty_like(below)
+    np.put_along_axis(opens, order, ~below, 1)  # from the pivot on
+    lo, hi = part.edges[some, block[:, None]], part.edges[some, block[:, None] + 1]
+    n = (hi - lo).ravel()
+    at = np.repeat(lo.ravel() - np.cumsum(n) + n, n) + np.arange(n.sum())
+    cell = np.repeat(np.repeat(np.arange(len(some)), terms.shape[1]), n) * BLOCK + part.item[at] % BLOCK
+    opened = np.zeros(len(some) * BLOCK, bool)
+    opened[cell[np.repeat(opens.ravel(), n)]] = True
+    scored = opened[cell]
+    score = np.bincount(cell[scored], part.impact[at][scored], len(opened))
+    found = np.flatnonzero(score >= threshold)
+    return passage[found // BLOCK], block[found // BLOCK] * BLOCK + found % BLOCK, score[found]
 
 
 def retrieve(part: Part, words: textkit.Words, threshold: float) -> Iterator[tuple[int, int, int, float]]:
     """(row, first word of the passage, item's number, score) of all items at or above the threshold."""
+    none, w = len(part.terms), part.window
     ids = part.lookup(words.hashes)
-    known = np.append(0, np.cumsum(ids < len(part.terms)))
+    known = np.append(0, np.cumsum(ids < none))
     first, last = words.bounds[:-1], words.bounds[1:]
-    step = max(1, part.window // 4)
-    count = np.maximum(1, -(-(last - first - part.window) // step) + 1) * (last > first)
+    step = max(1, w // 4)
+    count = np.maximum(1, -(-(last - first - w) // step) + 1) * (last > first)
     row = np.repeat(np.arange(len(first)), count)
     s = first[row] + step * (np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count))
-    e = np.minimum(s + part.window, last[row])
+    e = np.minimum(s + w, last[row])
     some = known[e] > known[s]
     row, s, e = row[some], s[some], e[some]
-    hot = np.zeros(len(row), bool)
-    for b in range(part.bounds.shape[1]):
-        total = np.append(0, np.cumsum(part.bounds[ids, b], dtype=np.float64))
-        hot |= total[e] - total[s] >= threshold - 1e-6
-    for k in np.flatnonzero(hot).tolist():
-        terms = np.unique(ids[s[k] : e[k]])
-        terms = terms[terms < len(part.terms)]
-        if part.bounds[terms].sum(0).max(initial=0) < threshold - 1e-6:  # the bound without repeated words
-            continue
-        score = part.score(terms)
-        for i in np.flatnonzero(score >= threshold).tolist():
-            yield int(row[k]), int(s[k]), i, float(score[i])
+    ids = np.append(ids, np.full(w, none, np.int32))
+    for at in range(0, len(s), max(1, AT_ONCE // w)):
+        part_of = slice(at, at + max(1, AT_ONCE // w))
+        terms = ids[s[part_of, None] + np.arange(w)]
+        terms[np.arange(w) >= (e[part_of] - s[part_of])[:, None]] = none
+        terms.sort(1)
+        terms[:, 1:][terms[:, 1:] == terms[:, :-1]] = none
+        for k, i, score in zip(*(x.tolist() for x in wand(part, terms, threshold)), strict=True):
+            yield int(row[at + k]), int(s[at + k]), i, score
 
 
 def leaks_in(parts: list[Part], column: pa.Array, threshold: float, overlap: float, short: Short | None = None) -> Iterator[tuple[int, int, float, float, float, int]]:
@@ -198,32 +233,93 @@ def leaks_in(parts: list[Part], column: pa.Array, threshold: float, overlap: flo
                 yield words.first + r, int(part.items[i]), *found
 
 
+def _item_words(benchmark: DataFrame) -> DataFrame:
+    """(id, n, w, e): an item's words in letters and their number, and with digits as words, as lists for its question and its answer, or for the halves of its text."""
+    halves = {"question", "answer"} <= set(benchmark.columns)
+    texts = [F.col(c).cast("string") for c in (("question", "answer") if halves else ("text",))]
+    parts = len(texts)
+
+    def work(batches):
+        for batch in batches:
+            lists = [[words_of(batch.column(1 + i).to_pylist(), apart) for i in range(parts)] for apart in (textkit.NOT_LETTER, NOT_WORD)]
+            rows = [], [], [], []
+            for r in range(batch.num_rows):
+                w, e = ([c[r] for c in one] for one in lists)
+                n = sum(map(len, w))
+                if not halves and n >= LEAST_ITEM:
+                    w = e = [w[0][: n // 2], w[0][n // 2 :]]
+                for column, x in zip(rows, (batch.column(0)[r].as_py(), n, [x.view(np.int64).tolist() for x in w], [x.view(np.int64).tolist() for x in e]), strict=True):
+                    column.append(x)
+            kind = pa.list_(pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(rows, (pa.int64(), pa.int32(), kind, kind), strict=True)], names=["id", "n", "w", "e"])
+
+    return benchmark.filter("item_id is not null").select(F.col("item_id").cast("long"), *texts).mapInArrow(work, "id long, n int, w array<array<long>>, e array<array<long>>")
+
+
+def _plain(lists: list[list[int]]) -> list[np.ndarray]:
+    return [np.array(x, np.int64).view(np.uint64) for x in lists]
+
+
+def index_parts(benchmark: DataFrame) -> DataFrame:
+    """(part, blob): the stored index, a Part or a list of short items in each row."""
+    items = durable(_item_words(benchmark), "items")
+    long = items.filter(F.col("n") >= LEAST_ITEM)
+    n_items, mean = long.agg(F.count(F.lit(1)), F.avg("n")).first()
+    width = F.greatest(F.lit(WINDOW), F.pow(F.lit(2.0), F.ceil(F.log2(F.col("n")))).cast("int"))
+    sizes = {r["window"]: r["count"] for r in long.groupBy(width.alias("window")).count().collect()}  # a row for each power of 2
+    short = items.filter(F.col("n") < LEAST_ITEM)
+    sizes[0] = short.count()
+    deal = lambda window: F.concat_ws(":", window.cast("string"), F.pmod(F.xxhash64("id"), F.element_at(F.create_map(*(F.lit(x) for w, c in sizes.items() for x in (w, -(-max(c, 1) // ITEMS)))), window))).alias("part")
+    dealt = long.select("*", deal(width))
+    terms = dealt.select("part", F.explode(F.array_distinct(F.flatten("w"))).alias("t"))
+    df = terms.groupBy("t").agg(F.count(F.lit(1)).alias("n"))
+    of_part = terms.distinct().join(df, "t").select(F.col("part").alias("of"), "t", "n")
+
+    def work(key, left, right):
+        t = right.column("t").to_numpy().view(np.uint64).tolist()
+        part = build([(r["id"], _plain(r["w"]), _plain(r["e"])) for r in left.select(["id", "w", "e"]).to_pylist()], dict(zip(t, right.column("n").to_pylist(), strict=True)), n_items, mean)
+        return pa.Table.from_pydict({"part": [key[0].as_py()], "blob": [pickle.dumps(part)]}, schema)
+
+    def few(table):
+        rows = sorted((r["id"], r["e"]) for r in table.select(["id", "e"]).to_pylist())
+        return pa.Table.from_pydict({"part": [table.column("part")[0].as_py()], "blob": [pickle.dumps([(i, _plain(e)) for i, e in rows])]}, schema)
+
+    schema = pa.schema([("part", pa.string()), ("blob", pa.binary())])
+    out = dealt.groupBy("part").cogroup(of_part.groupBy("of")).applyInArrow(work, "part string, blob binary")
+    return durable(out.unionByName(short.select("id", "e", deal(F.lit(0))).groupBy("part").applyInArrow(few, "part string, blob binary")), "index")
+
+
 def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, overlap: float = OVERLAP, index_bytes: int = INDEX_BYTES) -> DataFrame:
     """doc_id, item_id, score, question_overlap, answer_overlap, start_word: a row for each text and item that it leaks."""
     spark = docs.sparkSession
-    halves = {"question", "answer"} <= set(benchmark.columns)
-    texts = [F.col(c).cast("string") for c in (("question", "answer") if halves else ("text",))]
-    items = benchmark.filter("item_id is not null").select(F.col("item_id").cast("long").alias("id"), F.array(*texts).alias("t"))
-    size = items.agg(F.coalesce(F.sum(F.length(F.concat_ws(" ", "t")) * 4 + 64), F.lit(0))).first()[0]
-    rounds = max(1, -(-size // index_bytes))
+    index = index_parts(benchmark)
+    rounds: list[list[str]] = []
+    held = 0
+    for r in index.select("part", F.octet_length("blob").alias("n")).orderBy("part").collect():  # a row for each part
+        if not rounds or held + r["n"] > index_bytes:
+            rounds.append([])
+            held = 0
+        rounds[-1].append(r["part"])
+        held += r["n"]
     schema = "doc_id long, item_id long, score double, question_overlap double, answer_overlap double, start_word int"
+    texts = docs.filter("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
     out = spark.createDataFrame([], schema)
-    for k in range(rounds):
-        rows = items.filter(F.pmod(F.xxhash64("id"), F.lit(rounds)) == k).collect()  # within index_bytes, but for chance
-        words, every = ([words_of(list(r["t"]), apart) for r in rows] for apart in (textkit.NOT_LETTER, NOT_WORD))
-        short = Short([(r["id"], e) for r, w, e in zip(rows, words, every, strict=True) if sum(map(len, w)) < LEAST_ITEM])
-        if not halves:
-            words = every = [[w[: len(w) // 2], w[len(w) // 2 :]] for (w,) in words]
-        parts = spark.sparkContext.broadcast((build([(r["id"], w, e) for r, w, e in zip(rows, words, every, strict=True)]), short))
-
-        def work(batches, parts=parts):
+    for names in rounds:
+        sent = spark.sparkContext.broadcast([bytes(r["blob"]) for r in index.filter(F.col("part").isin(names)).orderBy("part").collect()])  # index_bytes at most, or one part
+
+        def work(batches, sent=sent):
+            loaded = [pickle.loads(x) for x in sent.value]
+            parts, short = [x for x in loaded if isinstance(x, Part)], Short([i for x in loaded if not isinstance(x, Part) for i in x])
             for batch in batches:
                 ids = batch.column(0).to_pylist()
-                found = [(ids[r], *x) for r, *x in leaks_in(parts.value[0], batch.column(1), threshold, overlap, parts.value[1])]
+                found = [(ids[r], *x) for r, *x in leaks_in(parts, batch.column(1), threshold, overlap, short)]
                 yield pa.RecordBatch.from_pylist([dict(zip(("doc_id", "item_id", "score", "question_overlap", "answer_overlap", "start_word"), (*x[:2], *(round(v, 4) for v in x[2:5]), x[5]), strict=True)) for x in found], SCHEMA)
 
-        some = docs.filter("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, schema)
-        out = some if rounds == 1 else out.unionByName(some)
+        some = texts.mapInArrow(work, schema)
+        if len(rounds) > 1:
+            some = durable(some, "leaks")
+            sent.destroy()
+        out = some if len(rounds) == 1 else out.unionByName(some)
     return out.groupBy("doc_id", "item_id").agg(F.max(F.struct("score", "question_overlap", "answer_overlap", "start_word")).alias("x")).select("doc_id", "item_id", "x.*")
 
 

@@ -204,20 +204,39 @@ def test_leaks_of_short_items_and_answers(spark):
     assert {r[:2] for r in rows_of(contamination.leaks(frame(spark, [(1, "so Twice two is 4, yes"), (2, "twice two is 5")]), text))} == {(1, 7)}
 
 
-def test_bound_never_loses_an_item():
+def test_wand_finds_what_all_scores_find():
     r = np.random.default_rng(4)
     text = lambda n: " ".join(f"{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in r.integers(0, 200, n))
     items = [text(20) for _ in range(60)]
-    parts = contamination.build([(i, [w[:10], w[10:]]) for i, w in enumerate(contamination.words_of(items))])
+    hashes = contamination.words_of(items)
+    df = collections.Counter(t for w in hashes for t in set(w.tolist()))
+    part = contamination.build([(i, [w[:10], w[10:]], [w[:10], w[10:]]) for i, w in enumerate(hashes)], df, 60, 20.0)
     column = pa.array([text(40) + " " + items[i] + " " + text(40) for i in range(20)])
+    some = 0
     for w in textkit.split_words(column, textkit.NOT_LETTER):
-        found = {(row, s, i) for row, s, i, _ in contamination.retrieve(parts[0], w, 0.4)}
+        found = {(row, s, i): score for row, s, i, score in contamination.retrieve(part, w, 0.4)}
         for row in range(w.rows()):
             n = w.bounds[row + 1] - w.bounds[row]
             for s in range(0, max(1, n - 64 + 16), 16):
-                ids = np.unique(parts[0].lookup(w.hashes[w.bounds[row] + s : min(w.bounds[row + 1], w.bounds[row] + s + 64)]))
-                score = parts[0].score(ids[ids < len(parts[0].terms)])
-                assert {i for i in np.flatnonzero(score >= 0.4)} == {i for rr, ss, i in found if rr == row and ss == w.bounds[row] + s}
+                words_ = set(w.hashes[w.bounds[row] + s : min(w.bounds[row + 1], w.bounds[row] + s + 64)].tolist())
+                for i, item in enumerate(hashes):  # BM25 by its definition
+                    tf = collections.Counter(item.tolist())
+                    each = {t: np.log1p((60 - df[t] + 0.5) / (df[t] + 0.5)) * c * 2.2 / (c + 1.2 * (0.25 + 0.75 * len(item) / 20)) for t, c in tf.items()}
+                    score = sum(v for t, v in each.items() if t in words_) / sum(each.values())
+                    assert (score >= 0.4) == ((row, w.bounds[row] + s, i) in found)
+                    if score >= 0.4:
+                        some += 1
+                        assert abs(found[row, w.bounds[row] + s, i] - score) < 1e-9
+    assert some > 60
+
+
+def test_leaks_do_not_depend_on_rounds(spark, sf):
+    docs, items = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/benchmark.parquet")
+    more = items.unionByName(items.selectExpr("item_id + 1000 as item_id", "concat(text, ' ', text, ' ', text) as text")).unionByName(items.selectExpr("item_id + 2000 as item_id", "substring(text, 1, 12) as text"))
+    one = sorted(rows_of(contamination.leaks(docs, more)))
+    assert one and sorted(rows_of(contamination.leaks(docs, more, index_bytes=2000))) == one
+    known = {r[:2]: r for r in rows_of(contamination.leaks(docs, items))}
+    assert {(r[0], r[1]) for r in one if r[1] < 1000} == set(known)
 
 
 def test_bpe_round_trip(spark):
