@@ -4,17 +4,22 @@ Only DataFrame and SQL operations. A URL's host runs from the first `://` to `/`
 to `?`, `#` or the end; a null or one without `://` has neither. A given rule (host, path, verdict) fits its host and
 all subdomains where the path starts with its own; the longest that fits wins.
 
-Tokens of a URL are its host's labels (`h:`), the last two of them (`s:`) and path segments without digits (`p:`). Rules are mined among
-labelled URLs; a rule is a set of at most MOST_TOKENS tokens whose URLs are blocked with a confidence of CONFIDENCE or more,
-in a share SUPPORT of all labelled URLs or more; rules that contain another are pruned, as they add nothing. Rules meet URLs through an inverted index from
+Tokens of a URL are its host's labels (`h:`), the last two of them (`s:`) and path segments without digits (`p:`). The given rules label URLs: those that a blocking rule decides are blocked, and all others
+count as not blocked, so that a token isn't held to be bad because the only labelled URLs with it are. A mined rule is a set of at most MOST_TOKENS tokens of whose URLs, labelled or not, the share
+CONFIDENCE or more is blocked, these being a share SUPPORT of all URLs or more; rules that contain another are pruned, as they add nothing. Rules meet URLs through an inverted index from
 token to rules: a rule matches if as many tokens as it has are found. URLs that no rule matches are allowed.
 
-Mining counts sets exactly and level by level, one token more each time: a set goes on only if its URLs are blocked often enough and it is no rule yet, as neither sets of lesser
-support nor those that contain a rule can give one. Tokens are as many as SUPPORT allows. Where no URL has a label, nothing is mined. Rows are kept as they are, repeated ones and nulls too; an empty table gives an empty one.
+Mining is FP-growth, once among blocked URLs and once among all, over the tokens that SUPPORT allows: a set that is frequent in the first is so in the second, which gives its confidence. As FP-growth lists
+all subsets of a URL's tokens, sets are counted level by level instead where a URL has more than WIDEST of these tokens: one token more each time, a set going on only if it is frequent and no rule
+yet. Both give the same rules. Where no URL is blocked, nothing is mined. Rows are kept as they are, repeated ones and nulls too, and URLs of any length are read whole; an empty table gives an empty one. Of
+pages only page_id and url are read by the query; judge() keeps all columns and takes host, path, rule and verdict for its own names.
 """
 
 from __future__ import annotations
 
+from math import ceil
+
+from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -23,6 +28,8 @@ from provspark.llm.common import durable
 #: The given rules, fixed by the query's contract: host, start of path, verdict.
 RULES = [("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow")]
 SUPPORT, CONFIDENCE, MOST_TOKENS = 0.002, 0.9, 3
+#: Frequent tokens of a URL up to which FP-growth mines: 2 ** 16 sets of one URL.
+WIDEST = 16
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -50,17 +57,39 @@ def tokens(host: Column, path: Column) -> Column:
     return F.array_distinct(F.concat(F.transform(labels, lambda x: F.concat(F.lit("h:"), x)), last, F.transform(parts, lambda x: F.concat(F.lit("p:"), x))))
 
 
-def mine(labelled: DataFrame, support: float = SUPPORT, confidence: float = CONFIDENCE, most_tokens: int = MOST_TOKENS) -> DataFrame:
+def mine(labelled: DataFrame, support: float = SUPPORT, confidence: float = CONFIDENCE, most_tokens: int = MOST_TOKENS, widest: int = WIDEST) -> DataFrame:
     """(tokens, n, n_blocked) of the rules. labelled: tokens (array of distinct strings), blocked (boolean)."""
-    rows = durable(labelled.select("tokens", "blocked"), "labelled")
+    rows = durable(labelled.select("tokens", F.coalesce("blocked", F.lit(False)).alias("blocked")), "labelled")
     total = rows.count()
     empty = rows.sparkSession.createDataFrame([], "tokens array<string>, n long, n_blocked long")
     if not total:
         return empty
-    often, rules = support * total, empty
-    seen = rows.select("blocked", F.explode("tokens").alias("t")).groupBy("t").agg(F.count_if("blocked").alias("k")).filter(F.col("k") >= often)
+    often = max(1, ceil(support * total - 1e-9))
+    seen = rows.filter("blocked").select(F.explode("tokens").alias("t")).groupBy("t").agg(F.count(F.lit(1)).alias("k")).filter(F.col("k") >= often)
     known = F.broadcast(seen.agg(F.collect_list("t").alias("known")))  # tokens of a URL / support, at most
-    sets = rows.crossJoin(known).select("blocked", F.array_sort(F.array_intersect("tokens", "known")).alias("all"))
+    sets = durable(rows.crossJoin(known).select("blocked", F.array_sort(F.array_intersect("tokens", "known")).alias("all")).filter("size(all) > 0"), "tokens")
+    width = sets.agg(F.max(F.size("all"))).first()[0]
+    if width is None:
+        return empty
+    rules = _grown(sets, often, confidence, most_tokens) if width <= widest else _levels(sets, often, confidence, most_tokens)
+    rules = durable(rules, "rules")
+    less = rules.select(F.col("tokens").alias("other"))
+    return rules.join(less, (F.size("other") < F.size("tokens")) & (F.size(F.array_except("other", "tokens")) == 0), "left_anti")
+
+
+def _grown(sets: DataFrame, often: int, confidence: float, most_tokens: int) -> DataFrame:
+    def frequent(some: DataFrame, name: str) -> DataFrame:
+        n = some.count()
+        found = FPGrowth(itemsCol="all", minSupport=min(1.0, (often - 0.5) / max(n, 1))).fit(some.select("all")).freqItemsets
+        return found.filter(F.size("items") <= most_tokens).select(F.array_sort("items").alias("tokens"), F.col("freq").alias(name))
+
+    blocked = sets.filter("blocked")
+    both = frequent(blocked, "n_blocked").join(frequent(sets, "n"), "tokens")
+    return both.filter(F.col("n_blocked") >= confidence * F.col("n")).select("tokens", "n", "n_blocked")
+
+
+def _levels(sets: DataFrame, often: int, confidence: float, most_tokens: int) -> DataFrame:
+    rules = sets.sparkSession.createDataFrame([], "tokens array<string>, n long, n_blocked long")
     now = sets.groupBy("all").agg(F.count(F.lit(1)).alias("n"), F.count_if("blocked").alias("k")).withColumn("tokens", F.array().cast("array<string>"))
     for level in range(most_tokens):
         more = F.explode(F.filter("all", lambda t: F.lit(True) if not level else t > F.element_at("tokens", -1)))
@@ -69,9 +98,7 @@ def mine(labelled: DataFrame, support: float = SUPPORT, confidence: float = CONF
         found = durable(found.withColumn("sure", F.col("n_blocked") >= confidence * F.col("n")), f"sets{level}")
         rules = rules.unionByName(found.filter("sure").drop("sure"))
         now = now.join(found.filter("not sure").select("tokens"), "tokens", "left_semi")
-    rules = durable(rules, "rules")
-    less = rules.select(F.col("tokens").alias("other"))
-    return rules.join(less, (F.size("other") < F.size("tokens")) & (F.size(F.array_except("other", "tokens")) == 0), "left_anti")
+    return rules
 
 
 def matched(urls: DataFrame, rules: DataFrame) -> DataFrame:
@@ -82,14 +109,14 @@ def matched(urls: DataFrame, rules: DataFrame) -> DataFrame:
 
 
 def judge(pages: DataFrame, rules: list[tuple[str, str, str]] = RULES, learned: DataFrame | None = None) -> DataFrame:
-    """pages with host, path, rule and verdict. learned: mined rules; by default they are mined here, URLs that a given rule fits being the labelled ones."""
+    """pages with host, path, rule and verdict. learned: mined rules; by default they are mined here."""
     host, path = host_and_path(F.col("url"))
     x = pages.withColumns({"host": host, "path": path})
     name, verdict = given(F.col("host"), F.col("path"), rules)
     x = x.withColumns({"rule": name, "_given": verdict})
     toks = tokens(F.col("host"), F.col("path"))
     if learned is None:
-        learned = mine(x.filter("rule is not null").select(toks.alias("tokens"), (F.col("_given") == "block").alias("blocked")))
+        learned = mine(x.filter("host <> ''").select(toks.alias("tokens"), (F.col("_given") == "block").alias("blocked")))
     free = x.filter("rule is null and host <> ''").select("url", toks.alias("tokens"))
     hit = matched(free, learned).select(F.col("url").alias("_hit"))
     x = x.join(hit, (x["url"] == hit["_hit"]) & x["rule"].isNull(), "left")
@@ -106,16 +133,16 @@ def oracle_sql() -> str:
     longest = sorted(RULES, key=lambda r: -len(r[0]) - len(r[1]))
     case = lambda pick: "case " + " ".join(f"when {fits(h, p)} then '{pick(h, p, v)}'" for h, p, v in longest) + " end"
     from_ = lambda k: " join ".join(f"tok t{i}" + (f" on t{i}.r = t0.r and t{i}.t > t{i - 1}.t" if i else "") for i in range(k))
-    sets = " union all ".join(f"select [{', '.join(f't{i}.t' for i in range(k))}] as ts, count(*) as n, count(*) filter (t0.verdict = 'block') as k from {from_(k)} where t0.verdict is not null group by all" for k in range(1, MOST_TOKENS + 1))
+    sets = " union all ".join(f"select [{', '.join(f't{i}.t' for i in range(k))}] as ts, count(*) as n, count(*) filter (t0.verdict = 'block') as k from {from_(k)} group by all" for k in range(1, MOST_TOKENS + 1))
     return f"""with cut as (select row_number() over () as r, page_id, case when strpos(url, '://') > 0 then substr(url, strpos(url, '://') + 3) else '' end as rest from pages),
 h as (select r, page_id, rest, regexp_extract(rest, '^[^/?#]*') as raw from cut),
 p as (select r, page_id, translate(raw, '{_UPPER}', '{_LOWER}') as host, regexp_extract(substr(rest, length(raw) + 1), '^[^?#]*') as path from h),
 g as (select *, {case(lambda h, p, v: h + p)} as rule, {case(lambda h, p, v: v)} as verdict from p),
 l as (select *, list_filter(string_split(host, '.'), lambda x: x <> '') as labels, list_filter(string_split(path, '/'), lambda x: x <> '' and not regexp_matches(x, '[0-9]')) as parts from g),
 lists as materialized (select r, page_id, host, path, rule, verdict, list_distinct(list_concat(list_concat(list_transform(labels, lambda x: 'h:' || x), case when len(labels) >= 2 then ['s:' || labels[-2] || '.' || labels[-1]] else [] end), list_transform(parts, lambda x: 'p:' || x))) as ts from l),
-n as (select count(*) as total from lists where verdict is not null),
-alltok as (select r, verdict, unnest(ts) as t from lists),
-often as (select t from alltok, n where verdict is not null group by t, total having count(*) >= {SUPPORT} * total),
+n as (select count(*) as total from lists where host <> ''),
+alltok as (select r, verdict, unnest(ts) as t from lists where host <> ''),
+often as (select t from alltok, n where verdict = 'block' group by t, total having count(*) >= {SUPPORT} * total),
 tok as materialized (select * from alltok where t in (select t from often)),
 rules as materialized (select ts from ({sets}) s, n where k >= {SUPPORT} * total and k >= {CONFIDENCE} * s.n),
 hit as (select distinct r from lists, rules where rule is null and host <> '' and list_has_all(lists.ts, rules.ts))

@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import itertools
 import zlib
 
 import duckdb
@@ -261,10 +262,10 @@ def test_records(spark, tmp_path):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(records.default_tokenizer())
-    t.encode_special_tokens = True
     m = common.durable(records.write_records(frame(spark), str(tmp_path), shards=3), "m")
     got = sorted(rows_of(records.read_records(spark, m, str(tmp_path))), key=lambda r: r[1])
     start = 0
+    assert t.token_to_id("<|endoftext|>") in t.encode(EDGE[-1][1], add_special_tokens=False).ids  # the library finds its added token in a text
     for (doc, text), r in zip(sorted(EDGE, key=lambda x: (-1 if x[0] is None else x[0], x[1] or "")), got, strict=True):
         ids = np.array([*t.encode(text or "", add_special_tokens=False).ids, 0], "<u4")
         assert r[:4] == (doc, start, len(ids), zlib.crc32(ids.tobytes()))
@@ -272,12 +273,27 @@ def test_records(spark, tmp_path):
     shard = got[0][4]
     every = list(records.read_shard(str(tmp_path), shard))
     assert [x[1].tolist() for x in records.read_at(str(tmp_path), shard, [len(every) - 1, 0])] == [every[-1][1].tolist(), every[0][1].tolist()]
+    assert records.crc32c_short(b"123456789") == 0xE3069283  # the check value of CRC-32C
+    r = np.random.default_rng(5)
+    messages = [r.bytes(int(n)) for n in [*range(0, 300, 7), 127, 128, 129, 1000, 5000]]
+    assert records.crc32c(messages).tolist() == [records.crc32c_short(m) for m in messages] and records.crc32c([]).tolist() == []
     raw = bytearray(records.frame(b"payload"))
     raw[14] ^= 1
     with pytest.raises(ValueError):
         records.unframe(raw)
 
 
+def test_records_of_one_id_are_dealt_over_shards(spark, tmp_path):
+    rows = [(None, f"text {i}") for i in range(200)] + [(7, f"more {i}") for i in range(200)] + [(i, "x") for i in range(100)]
+    m = common.durable(records.write_records(frame(spark, rows), str(tmp_path), shards=10), "m")
+    assert m.agg(F.max("n_docs")).first()[0] <= 120
+    got = sorted(rows_of(records.read_records(spark, m, str(tmp_path))), key=lambda r: r[1])
+    assert [r[0] for r in got] == sorted((r[0] for r in rows), key=lambda x: -1 if x is None else x)
+    assert [r[1] for r in got] == [0, *np.cumsum([r[2] for r in got])[:-1].tolist()]
+    empty = common.durable(records.write_records(frame(spark, []), str(tmp_path / "none")), "m")
+    assert rows_of(records.read_records(spark, empty, str(tmp_path / "none"))) == []
+
+
 @pytest.mark.parametrize("name", ["op2_quality", "op9_urls"])
 def test_twin(spark, sf, name):
     con = duckdb.connect()
@@ -314,6 +330,28 @@ def test_rules_of_wide_urls(spark):
     assert got == {("y", "z"): (10, 10)} | {(f"u{i}", f"v{i}"): (2, 2) for i in range(150)}
 
 
+def test_mining_by_growth_and_by_levels_agree(spark):
+    r = np.random.default_rng(12)
+    rows = [([f"t{i}" for i in sorted(r.choice(9, r.integers(1, 6), replace=False).tolist())],) for _ in range(400)]
+    rows = [(t, ("t1" in t and "t2" in t) or ("t3" in t and r.random() < 0.95)) for (t,) in rows]
+    x = spark.createDataFrame(rows, "tokens array<string>, blocked boolean")
+    want = []
+    for k in (1, 2, 3):
+        for c in itertools.combinations([f"t{i}" for i in range(9)], k):
+            hit = [b for t, b in rows if set(c) <= set(t)]
+            if sum(hit) >= 0.02 * len(rows) and sum(hit) >= 0.9 * len(hit) and not any(set(w[0]) < set(c) for w in want):
+                want.append((c, len(hit), sum(hit)))
+    for widest in (16, 2):
+        got = [(tuple(sorted(r_["tokens"])), r_["n"], r_["n_blocked"]) for r_ in urlrules.mine(x, support=0.02, widest=widest).collect()]
+        assert sorted(got) == sorted(want) and want
+
+
+def test_urls_that_only_share_a_suffix_with_blocked_ones_are_allowed(spark):
+    urls = [f"http://a{i}.example.com/de/x" for i in range(50)] + [f"http://b{i}.com/en/" for i in range(50)] + [f"http://c{i}.net/" for i in range(50)]
+    got = {r[0]: r[4] for r in rows_of(urlrules.query(frame(spark, list(enumerate(urls)), "page_id long, url string")))}
+    assert all(v == ("allow" if 50 <= i < 100 else "block") for i, v in got.items())
+
+
 def test_languages_held_out(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     got = langid.query(docs).join(docs.select("doc_id", "lang"), "doc_id").filter("held_out and lang_pred <> 'und'")
