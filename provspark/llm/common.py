@@ -74,6 +74,13 @@ def durable(df: DataFrame, name: str) -> DataFrame:
     return out
 
 
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that df doesn't have."""
+    while name.lower() in {c.lower() for c in df.columns}:
+        name += "_"
+    return name
+
+
 def discard(*tables: DataFrame) -> None:
     """Removes tables that durable() wrote, once nothing that is still to be computed reads them."""
     for df in tables:
@@ -111,6 +118,18 @@ def whole_groups(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator
         yield pa.Table.from_batches(held)
 
 
+def many_groups(batches: Iterator[pa.RecordBatch], keys: list[str], rows: int) -> Iterator[pa.Table]:
+    """As whole_groups, but tables of about so many rows, or one group more."""
+    held: list[pa.Table] = []
+    for table in whole_groups(batches, keys):
+        held.append(table)
+        if sum(t.num_rows for t in held) >= rows:
+            yield pa.concat_tables(held)
+            held = []
+    if held:
+        yield pa.concat_tables(held)
+
+
 def group_bounds(*columns: np.ndarray) -> np.ndarray:
     """Where runs of equal values begin in columns sorted alike, and their length at the end."""
     n = len(columns[0])

@@ -23,7 +23,7 @@ from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from provspark.llm.common import durable
+from provspark.llm.common import durable, fresh
 
 #: The given rules, fixed by the query's contract: host, start of path, verdict.
 RULES = [("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow")]
@@ -111,16 +111,16 @@ def matched(urls: DataFrame, rules: DataFrame) -> DataFrame:
 def judge(pages: DataFrame, rules: list[tuple[str, str, str]] = RULES, learned: DataFrame | None = None) -> DataFrame:
     """pages with host, path, rule and verdict. learned: mined rules; by default they are mined here."""
     host, path = host_and_path(F.col("url"))
-    x = pages.withColumns({"host": host, "path": path})
+    x, given_, hit_ = pages.withColumns({"host": host, "path": path}), fresh(pages, "given"), fresh(pages, "hit")
     name, verdict = given(F.col("host"), F.col("path"), rules)
-    x = x.withColumns({"rule": name, "_given": verdict})
+    x = x.withColumns({"rule": name, given_: verdict})
     toks = tokens(F.col("host"), F.col("path"))
     if learned is None:
-        learned = mine(x.filter("host <> ''").select(toks.alias("tokens"), (F.col("_given") == "block").alias("blocked")))
+        learned = mine(x.filter("host <> ''").select(toks.alias("tokens"), (F.col(given_) == "block").alias("blocked")))
     free = x.filter("rule is null and host <> ''").select("url", toks.alias("tokens"))
-    hit = matched(free, learned).select(F.col("url").alias("_hit"))
-    x = x.join(hit, (x["url"] == hit["_hit"]) & x["rule"].isNull(), "left")
-    return x.withColumn("verdict", F.coalesce("_given", F.when(F.col("_hit").isNotNull(), "block").otherwise("allow"))).drop("_given", "_hit")
+    hit = matched(free, learned).select(F.col("url").alias(hit_))
+    x = x.join(hit, (x["url"] == hit[hit_]) & x["rule"].isNull(), "left")
+    return x.withColumn("verdict", F.coalesce(given_, F.when(F.col(hit_).isNotNull(), "block").otherwise("allow"))).drop(given_, hit_)
 
 
 def query(pages: DataFrame) -> DataFrame:
