@@ -10,13 +10,13 @@ from pyspark.sql import functions as F
 from provspark import baselines, metrics
 from provspark.functions import columns as C
 from provspark.models import ngram
-from provspark.models.encoder import encode_hidden, encode_hidden_sql
+from provspark.models.encoder import encode_hidden, encode_hidden_sql, hidden_while_generating
 from provspark.models.head import Head, contrastive_loss
 from provspark.operators import detox, scores
 from provspark.operators.bank import Bank, append_bank, compact, remove_sequences
 from provspark.operators.neighbors import topk_exact, topk_join, topk_streamed
 from provspark.sources.tables import load, spread, stored
-from provspark.twins import K, MIN_COS, twin
+from provspark.twins import K, MIN_COS, likelihood, twin
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -118,6 +118,17 @@ def _(s, d):
     return encode_hidden(tests(s, d), Bank(None).encoder, [0, 1, 2, 3]).select("seq_id", "layer", "pos", F.array_join("h", ",").alias("h"))
 
 
+_NEXT = "(select context as last, arg_min(tok, (-c, tok)) as tok from rates where n = 2 group by context)"
+_GEN = "select l.seq, h0 as h, " + ", ".join(f"coalesce(g{i}.tok, null) as t{i}" for i in range(1, 5)) + " from (select seq, ts[1:len(ts) // 2] as h0, ts[len(ts) // 2] as last from q_l where len(ts) > 1) l" + "".join(f" left join {_NEXT} g{i} on g{i}.last = {'l.last' if i == 1 else f'g{i - 1}.tok'}" for i in range(1, 5))
+
+
+@query("hidden_generated", f"select seq as seq_id, 2 as layer, i as pos, array_to_string(list_transform(range(1, 33), lambda k: 4 * v0[k] + 2 * coalesce(v1[k], 0) + coalesce(v2[k], 0)), ',') as h from (select seq, i, (select v from allvec where allvec.tok = ts[i + 1]) as v0, (select v from allvec where allvec.tok = ts[i]) as v1, (select v from allvec where allvec.tok = ts[i - 1]) as v2 from (select seq, ts, unnest(range(len(h), len(ts))) as i from (select seq, h, list_concat(h, list_filter([t1, t2, t3, t4], lambda x: x is not null)) as ts from ({_GEN}))))".replace("allvec", "vec"))
+def _(s, d):
+    half = tests(s, d).filter(F.size("toks") > 1).select("seq_id", F.slice("toks", F.lit(1), F.expr("size(toks) div 2")).alias("toks"))
+    lm = stored(ngram.fit(toks(train(s, d)), 2), "lm")
+    return hidden_while_generating(half, lm, Bank(None).encoder, [2], 4).select("seq_id", "layer", "pos", F.array_join("h", ",").alias("h"))
+
+
 _SIGN = "(1 - 2 * ((instr('0123456789abcdef', substr(md5('1|{l}|' || {i} || '|' || {j}), 1, 1)) - 1) % 2))"
 
 
@@ -396,7 +407,7 @@ def _(s, d):
     return _nine(baselines.latent_knn(tests(s, d), Bank(train(s, d)), 3, 5))
 
 
-@query("base_latent_knn_seq")
+@query("base_latent_knn_seq", "select test_id, round(floor(list_sum(cs)::bigint / len(cs) + 0.5) / 1e9, 9) as contam from (select a.seq as test_id, max(cast(floor(array_inner_product(a.h, b.h) / sqrt(a.n2 * b.n2) * 1e9 + 0.5) as bigint), 5) as cs from qpool a, dpool b where a.n2 > 0 and b.n2 > 0 group by all)")
 def _(s, d):
     return _nine(baselines.latent_knn(tests(s, d), Bank(train(s, d)), 3, 5, mode="sequence"))
 
@@ -406,7 +417,7 @@ def _(s, d):
     return _nine(baselines.layer_fingerprint(tests(s, d), Bank(train(s, d)), 2, 5, residual=False))
 
 
-@query("base_layer_fp")
+@query("base_layer_fp", "select test_id, round(sum(g)::bigint / count(*) / 1e9, 9) as contam from (select test_id, t, cast(floor(list_sum(cs)::bigint / len(cs) + 0.5) as bigint) as g from (select a.seq as test_id, a.pos as t, max(cast(floor(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2) * 1e9 + 0.5) as bigint), 5) as cs from qr2 a, dr2 b where a.n2 > 0 and b.n2 > 0 group by all)) group by all")
 def _(s, d):
     return _nine(baselines.layer_fingerprint(tests(s, d), Bank(train(s, d)), 2, 5))
 
@@ -419,7 +430,7 @@ def _(s, d):
     return _nine(baselines.prompt_extraction(tests(s, d), train(s, d)))
 
 
-@query("base_likelihood_shift")
+@query("base_likelihood_shift", f"select a.seq as test_id, round(a.l, 9) as loglik, round(b.l, 9) as loglik_perturbed, round(a.l - b.l, 9) as contam from (select seq, avg(ln(p)) as l from ({likelihood('q')}) group by seq) a join (select seq, avg(ln(p)) as l from ({likelihood('qsw')}) group by seq) b on a.seq = b.seq")
 def _(s, d):
     return _nine(baselines.likelihood_shift(tests(s, d), train(s, d)))
 
@@ -437,7 +448,7 @@ def _(s, d):
     return ngram.fit(toks(train(s, d)), 3)
 
 
-_PPL = "select a.seq, a.pos, coalesce(max_by(power(0.4::double, 3 - a.n) * r.r, case when r.r is null then null else a.n end), power(0.4::double, 3) / ((select sum(c) from rates where n = 1) + 1)) as p from (select seq, pos, tok, 1 as n, '' as context from cv union all select seq, pos, tok, 2, lag(tok) over w from cv window w as (partition by seq order by pos) union all select seq, pos, tok, 3, lag(tok, 2) over w || ' ' || lag(tok) over w from cv window w as (partition by seq order by pos)) a left join rates r on r.n = a.n and r.context = a.context and r.tok = a.tok where a.context is not null group by a.seq, a.pos"
+_PPL = likelihood("cv")
 
 
 def control(s, d):
@@ -455,7 +466,7 @@ def _(s, d):
     return x.select("seq_id", "n_tok", F.round("ppl", 5).alias("ppl"))
 
 
-@query("delta_perplexity")
+@query("delta_perplexity", f"select round(b, 5) as before, round(a, 5) as after, round(a - b, 5) as delta from (select exp(-avg(ln(p))) as b from ({likelihood('cv')})) x, (select exp(-avg(ln(p))) as a from ({likelihood('cv', 'rates_clean')})) y")
 def _(s, d):
     clean = detox.clean_corpus(train(s, d), detox.culprits(mass(s, d), 2e10), "seq_id")
     mean = lambda x, n: x.agg((F.sum(F.col("n_tok") * F.log("ppl")) / F.sum("n_tok")).alias(n))
@@ -477,6 +488,12 @@ def _(s, d):
     return metrics.retrieval_precision(per, pairs(s, d), 5)
 
 
+@query("m_ret_p_at_5_fp", "select avg(h / 5) as p_at_k from (select test_id, t, count(*) filter ((test_id, seq_id) in (select test_id, seq_id from truth_pairs)) as h from nn1 where rank <= 5 and test_id in (select test_id from truth_pairs) group by all)")
+def _(s, d):
+    """Of the 5 fingerprints retrieved for each token of a leaked test, those of a true source."""
+    return metrics.fingerprint_precision(nn(s, d), pairs(s, d), 5)
+
+
 @query("m_auc", "select avg(case when a.contam > b.contam then 1.0 when a.contam = b.contam then 0.5 else 0 end) as auc from (select contam from contam join truth using (test_id) where leaked) a, (select contam from contam join truth using (test_id) where not leaked) b".replace("select avg(", "select round(avg(").replace(") as auc", "), 9) as auc"))
 def _(s, d):
     return _nine(metrics.roc_auc(contam(s, d), truth(s, d)))

@@ -24,6 +24,13 @@ def retrieval_precision(retrieved: DataFrame, pairs: DataFrame, k: int, denomina
     return each.agg(F.avg(F.coalesce("hits", F.lit(0)) / of).alias("p_at_k"))
 
 
+def fingerprint_precision(nn: DataFrame, pairs: DataFrame, k: int) -> DataFrame:
+    """Mean over tokens of tests with a true source of the share of their k nearest fingerprints that lie in one. nn: neighbour lists; pairs: (test_id, seq_id)."""
+    true = pairs.select("test_id", "seq_id").distinct().withColumn("true", F.lit(1))
+    x = nn.filter(F.col("rank") <= k).join(pairs.select("test_id").distinct(), "test_id", "left_semi").join(true, ["test_id", "seq_id"], "left")
+    return x.groupBy("test_id", "t").agg(F.sum(F.coalesce("true", F.lit(0))).alias("h")).agg(F.avg(F.col("h") / k).alias("p_at_k"))
+
+
 def roc_auc(scores: DataFrame, truth: DataFrame) -> DataFrame:
     """Mann-Whitney, ties counting half: from counts for each score, so what meets in one window is distinct scores, not tests."""
     each = scores.join(truth, "test_id").groupBy("contam").agg(F.count_if("leaked").alias("p"), F.count_if(~F.col("leaked")).alias("n"))

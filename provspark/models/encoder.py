@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
@@ -28,6 +28,8 @@ class LexicalWindowEncoder:
     salt: str = ""
     kernels: dict[int, tuple[int, ...]] = field(default_factory=lambda: dict(KERNELS))
     width: int = 32
+    #: A token sees what is before it only, as while a model generates.
+    causal: bool = False
 
     def table(self, distinct: list[str]) -> np.ndarray:
         raw = np.frombuffer(b"".join(hashlib.md5((self.salt + t).encode()).digest() for t in distinct), np.uint8).reshape(-1, 16)
@@ -51,7 +53,8 @@ class LexicalWindowEncoder:
                 if n > r:
                     same = (row[r:] == row[:-r])[:, None]
                     out[r:] += w * v[:-r] * same
-                    out[:-r] += w * v[r:] * same
+                    if not self.causal:
+                        out[:-r] += w * v[r:] * same
             yield layer, bounds, out
 
 
@@ -81,6 +84,16 @@ def encode_hidden(seqs: DataFrame, encoder, layers: list[int]) -> DataFrame:
     return seqs.select("seq_id", "toks").mapInArrow(work, "seq_id long, layer int, pos int, h array<int>")
 
 
+def hidden_while_generating(prefixes: DataFrame, lm: DataFrame, encoder: LexicalWindowEncoder, layers: list[int], length: int) -> DataFrame:
+    """(seq_id, layer, pos, h): states of the tokens that greedy generation adds to prefixes (seq_id, toks), each as it is when the token is the last one. lm: counts of ngram.fit, of order 2 at least."""
+    from provspark.models import ngram
+
+    made = ngram.generate(prefixes, lm, length).select("seq_id", F.col("toks").alias("made"))
+    both = prefixes.join(made, "seq_id").select("seq_id", F.concat("toks", "made").alias("toks"), F.size("toks").alias("_from"))
+    states = encode_hidden(both, replace(encoder, causal=True), layers)
+    return states.join(both.select("seq_id", "_from"), "seq_id").filter(F.col("pos") >= F.col("_from")).select("seq_id", "layer", "pos", "h")
+
+
 def encode_hidden_sql(toks: DataFrame, salt: str, layer: int) -> DataFrame:
     """The same for one layer as joins and expressions: (seq_id, pos, tok) to (seq_id, layer, pos, h). For small inputs and as a check of the other form."""
     from pyspark.sql import Window

@@ -20,6 +20,7 @@ from provspark.operators.neighbors import pack, ranked, topk_exact, topk_rows, t
 from provspark.plans import fixtures
 from provspark.plans.chooser import plan_search
 from provspark.sources.tables import load, stored
+from provspark.twins import summary_of
 
 #: The full method's layers; its score joins the layers' scores by their mean.
 LAYERS = (1, 2, 3)
@@ -74,7 +75,7 @@ def all_methods(tests_: DataFrame, corpus: DataFrame, truth_: DataFrame, layers=
     ])
 
 
-@query("w01_synthetic")
+@query("w01_synthetic", summary_of("verbatim", "w1_contam_all", "clean_truth"))
 def _(s, d):
     """Half of the clean items planted verbatim."""
     plant, control, t = split(s, d)
@@ -91,7 +92,7 @@ def _(s, d):
     return union(out)
 
 
-@query("w03_code")
+@query("w03_code", summary_of("markup", "w3_contam_all", "clean_truth"))
 def _(s, d):
     plant, control, t = split(s, d)
     return summary("markup", full(plant.unionByName(control), Bank(fixtures.planted(fixtures.markup(s, d), plant), layers=LAYERS)), t)
@@ -124,13 +125,27 @@ def _(s, d):
     return all_methods(plant.unionByName(control), stored(fixtures.planted(train(s, d), fixtures.paraphrased(plant, "drop50")), "corpus"), t)
 
 
-@query("w07_localisation")
+def _flagged(layers: tuple[int, ...]) -> str:
+    """Tokens of documents whose best cosines with the benchmark's, over layers, have a mean of 0.9."""
+    each = " union all ".join(f"select b.seq, b.pos, floor(max(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2)) * 1e9 + 0.5) as g from dh{i} b, (select distinct h, n2 from qh{i} where n2 > 0) a where b.n2 > 0 group by all" for i in layers)
+    return f"select seq as test_id, pos as t from ({each}) g group by all having sum(g) >= {900_000_000 * len(layers)}"
+
+
+def _located(name: str, layers: tuple[int, ...]) -> str:
+    return f"select '{name}' as name, round(2 * sum(hit) / (sum(f) + sum(l)), 6) as f1, round(avg(hit / n), 6) as iou from (select x, count(*) as n, count(f) as f, count(l) as l, count(*) filter (f is not null and l is not null) as hit from (select coalesce(f.test_id, l.test_id) as x, f.t as f, l.t as l from ({_flagged(layers)}) f full join true_tokens l on f.test_id = l.test_id and f.t = l.t) group by x)"
+
+
+_LOCATED = {"fingerprints, all layers": (1, 2, 3), "final layer": (3,), "single layer": (2,)}
+
+
+@query("w07_localisation", " union all ".join(_located(n, i) for n, i in _LOCATED.items()))
 def _(s, d):
     """Which tokens of documents come from the benchmark: F1 and overlap by method, documents being the tests."""
     from provspark.core import flipped_truth
 
     true, out = stored(flipped_truth(s, d), "true"), []
-    for name, layers, theta in (("fingerprints, all layers", LAYERS, 0.9), ("final layer", (3,), 0.9), ("single layer", (2,), 0.9)):
+    for name, layers in _LOCATED.items():
+        theta = 0.9
         # a mean of theta over n layers needs 1 - n (1 - theta) of each, so a search with that floor finds all tokens that are flagged
         found = topk_streamed(train(s, d), Bank(tests(s, d), layers=layers), 1, round(1 - len(layers) * (1 - theta), 9))
         total = found.groupBy("test_id", "t").agg(F.sum("cosq").alias("g"))
@@ -207,12 +222,22 @@ def _(s, d):
     corpus = stored(fixtures.planted(train(s, d), fixtures.paraphrased(plant, "every2")), "corpus")
     h1, h2, seq = training_pairs(train(s, d), LexicalWindowEncoder(), 2, 0.3, 5, 512)
     first = Head.random(seed=1)
-    heads = {"trained head": train_head(h1, h2, seq, first, lr=1e-3, batch=128, steps=200, include_positive=True)[0], "untrained head": first, "no head": Head.identity(), "seeded head": Head.seeded()}
+    printed = train_head(h1, h2, seq, first, lr=1e-4, batch=256, steps=200)[0]
+    heads = {"trained head": train_head(h1, h2, seq, first, lr=1e-3, batch=128, steps=200, include_positive=True)[0], "trained head, negatives only and a tenth of the rate": printed, "untrained head": first, "no head": Head.identity(), "seeded head": Head.seeded()}
     out = [summary(f"all layers, {name}", full(both, Bank(corpus, head=h, layers=LAYERS)), t) for name, h in heads.items()]
     out += [summary(f"layer {i} only, no head", full(both, Bank(corpus, layers=(i,))), t) for i in (1, 2, 3)]
     return union(out)
 
 
+@query("w11_layers", " union all ".join(summary_of(n, f"w11_contam_{p}", "clean_truth") for n, p in (("all layers, no head", "all"), ("layer 1 only, no head", "best1"), ("layer 2 only, no head", "best2"), ("layer 3 only, no head", "best3"))))
+def _(s, d):
+    """The part of the ablation without any head: all layers, and each alone."""
+    plant, control, t = split(s, d)
+    both = stored(plant.unionByName(control), "both")
+    corpus = stored(fixtures.planted(train(s, d), fixtures.paraphrased(plant, "every2")), "corpus")
+    return union([summary("all layers, no head", full(both, Bank(corpus, layers=LAYERS)), t)] + [summary(f"layer {i} only, no head", full(both, Bank(corpus, layers=(i,))), t) for i in LAYERS])
+
+
 def _timed(make):
     began = time.time()
     out = make()
@@ -351,7 +376,13 @@ def _(s, d):
     return m.join(F.broadcast(ts), F.col("mass") > F.col("threshold").cast("long") * C.UNIT).crossJoin(total).groupBy("threshold").agg(F.count(F.lit(1)).alias("removed"), F.round(F.sum("mass") / F.max("total"), 6).alias("share"))
 
 
-@query("w17_sensitivity_tau")
+def _mean_loss(tau: float) -> str:
+    from provspark.core import _LOSS
+
+    return f"select {tau}::double as tau, round(avg(loss), 5) as loss from ({_LOSS.format(plus='').replace('/ 0.07', f'/ {tau}').replace('5) as loss', '12) as loss')})"
+
+
+@query("w17_sensitivity_tau", " union all ".join(map(_mean_loss, (0.05, 0.07, 0.1, 0.5))))
 def _(s, d):
     from provspark.core import _pairs_for_loss
     from provspark.models.head import contrastive_loss
