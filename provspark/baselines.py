@@ -55,6 +55,20 @@ def likelihood_shift(tests: DataFrame, train: DataFrame, n: int = 3) -> DataFram
     return a.join(b, "seq_id").select(F.col("seq_id").alias("test_id"), "loglik", "loglik_perturbed", (F.col("loglik") - F.col("loglik_perturbed")).alias("contam"))
 
 
+def likelihood_ratios(tests: DataFrame, train: DataFrame, id_col: str, text_col: str = "text", n: int = 3) -> DataFrame:
+    """(test_id, loglik, ratio_lower, ratio_zlib) of texts: the summed log-probability under an n-gram model of the training text, tokens as written; its ratio to that of the lower-cased text; and to the
+    bits of the compressed text. tests and train: id_col and text_col."""
+    from provspark.functions.udfs import compressed_size  # not where this module is imported by workers
+
+    cased = lambda x: C.tokenize(x, id_col, text_col, lower=False)
+    lm = ngram.fit(cased(train), n)
+    total = lambda x, name: ngram.score(x, lm, n).groupBy("seq_id").agg(F.sum(F.log("p")).alias(name))
+    a, b = total(cased(tests), "loglik"), total(C.tokenize(tests, id_col, text_col), "lower").withColumnRenamed("seq_id", "_b")
+    size = tests.select(F.col(id_col).cast("long").alias("_s"), compressed_size(F.coalesce(F.col(text_col), F.lit(""))).alias("size"))
+    x = a.join(b, a["seq_id"] == b["_b"]).join(size, F.col("seq_id") == F.col("_s"))
+    return x.select(F.col("seq_id").alias("test_id"), "loglik", (F.col("loglik") / F.col("lower")).alias("ratio_lower"), (-F.col("loglik") / F.log(F.lit(2.0)) / (8 * F.col("size"))).alias("ratio_zlib"))
+
+
 def output_peakedness(tests: DataFrame, train: DataFrame, samples: int = 8, length: int = 8, alpha: float = 0.5, seed: int = 0) -> DataFrame:
     """Share of sampled continuations of a test's first half that lie within alpha * length edits of the greedy one."""
     lm = ngram.fit(train.select("seq_id", F.posexplode("toks").alias("pos", "tok")), 2)

@@ -435,6 +435,11 @@ def _(s, d):
     return _nine(baselines.likelihood_shift(tests(s, d), train(s, d)))
 
 
+@query("base_likelihood_ratios")
+def _(s, d):
+    return _nine(baselines.likelihood_ratios(load(s, d, "benchmark").withColumnRenamed("item_id", "id"), load(s, d, "documents").withColumnRenamed("doc_id", "id"), "id"))
+
+
 @query("base_output_peakedness")
 def _(s, d):
     return baselines.output_peakedness(tests(s, d), train(s, d))

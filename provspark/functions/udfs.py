@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import re
+import zlib
 
 import numpy as np
 import pandas as pd
@@ -20,6 +21,12 @@ def fp_cosine(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series(out, dtype="float64")
 
 
+@pandas_udf("long")
+def compressed_size(text: pd.Series) -> pd.Series:
+    """Bytes of each text compressed by zlib."""
+    return text.map(lambda t: len(zlib.compress((t or "").encode())))
+
+
 @pandas_udf("array<double>")
 def vec_mean(v: pd.Series) -> list:
     """Mean of a group's vectors; the group is in memory, so groups must be of bounded size (a cell, a batch)."""

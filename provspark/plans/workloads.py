@@ -182,15 +182,17 @@ def detoxed(tests_, corpus, encoder, top_n, control=None, layers=(2,)):
 
 @query("w09_detox")
 def _(s, d):
-    """Two encoders by two settings; perplexity on conversations."""
+    """Two encoders by two settings, with two test sets: items, and their first 16 tokens; perplexity on conversations."""
     from provspark.core import control
 
     plant, _, _ = split(s, d)
     n, out = plant.count(), []
+    sets = {"long": plant, "short": plant.select("seq_id", F.slice("toks", 1, 16).alias("toks"))}
     for enc_name, enc in (("A", LexicalWindowEncoder()), ("B", LexicalWindowEncoder("b", {2: (3, 2, 1)}))):
         for setting, grade in (("synthetic", "verbatim"), ("natural", "drop50")):
-            corpus = stored(fixtures.planted(train(s, d), fixtures.paraphrased(plant, grade)), "corpus")
-            out.append(detoxed(plant, corpus, enc, n, control(s, d)).select(F.lit(f"encoder {enc_name}, {setting}").alias("name"), "*"))
+            for form, items in sets.items():
+                corpus = stored(fixtures.planted(train(s, d), fixtures.paraphrased(items, grade)), "corpus")
+                out.append(detoxed(items, corpus, enc, n, control(s, d)).select(F.lit(f"encoder {enc_name}, {setting}, {form}").alias("name"), "*"))
     return union(out)
 
 
@@ -310,13 +312,18 @@ def _(s, d):
 
 @query("w14_cross_domain")
 def _(s, d):
-    """A head fitted on English documents, used on the others."""
+    """A head fitted on English documents, used on the others and on conversations."""
+    from provspark.core import control as turns
+
     docs = load(s, d, "documents").select(F.col("doc_id").alias("seq_id"), "lang")
     english = train(s, d).join(docs.filter("lang = 'en'"), "seq_id", "left_semi")
     others = train(s, d).join(docs.filter("lang <> 'en'"), "seq_id", "left_semi")
     plant, control, t = split(s, d)
     head = train_head(*training_pairs(english, LexicalWindowEncoder(), 2, 0.3, 5, 512), Head.random(seed=1), lr=1e-3, batch=128, steps=200, include_positive=True)[0]
-    return summary("fitted on en, tested on others", full(plant.unionByName(control), Bank(fixtures.planted(others, fixtures.paraphrased(plant, "drop50")), head=head, layers=LAYERS)), t)
+    both, out = plant.unionByName(control), []
+    for name, corpus in (("fitted on en, tested on others", others), ("fitted on en, tested on conversations", turns(s, d))):
+        out.append(summary(name, full(both, Bank(fixtures.planted(corpus, fixtures.paraphrased(plant, "drop50")), head=head, layers=LAYERS)), t))
+    return union(out)
 
 
 class Aligned:
@@ -332,21 +339,23 @@ class Aligned:
 
 @query("w15_cross_model")
 def _(s, d):
-    """Bank by encoder A, queries by encoder B, with and without alignment. B is a turned and disturbed A."""
+    """Bank by encoder A, queries by encoder B, with and without a linear alignment, which is fitted on documents that take no part otherwise. B is a turned and disturbed A; or one of other token
+    vectors (another salt), whose space no linear map turns into A's."""
     plant, control, t = split(s, d)
     both = stored(plant.unionByName(control), "both")
+    corpus = stored(fixtures.planted(train(s, d).filter("seq_id % 7 <> 1"), plant), "corpus")
+    anchors = stored(train(s, d).filter("seq_id % 49 = 1"), "anchors")
     a = LexicalWindowEncoder()
     turn = np.linalg.qr(np.random.default_rng(9).normal(size=(32, 32)))[0]
-    b = Aligned(LexicalWindowEncoder(kernels={2: (4, 2, 0)}), turn)
-    ha = encode_hidden(tests(s, d), a, [2]).select("seq_id", "pos", F.col("h").cast("array<double>").alias("b"))
-    hb = Bank(tests(s, d), b, layers=(2,)).rows().select("seq_id", "pos", F.col("f").alias("a"))
-    back = indexes.align_spaces(hb.join(ha, ["seq_id", "pos"]))
-    corpus = stored(fixtures.planted(train(s, d), plant), "corpus")
+    ha = stored(encode_hidden(anchors, a, [2]).select("seq_id", "pos", F.col("h").cast("array<double>").alias("b")), "a")
     out = []
-    for name, enc in (("not aligned", b), ("aligned", Aligned(b, back))):
-        blocks = pack(Bank(both, enc, layers=(2,)), both)
-        lists = topk_rows(Bank(corpus, a, layers=(2,)).rows(), s.sparkContext.broadcast(blocks[0]), K)
-        out.append(summary(name, scores.contamination(scores.token_scores(ranked(lists, K))), t))
+    for name, b in (("turned", Aligned(LexicalWindowEncoder(kernels={2: (4, 2, 0)}), turn)), ("other tokens", LexicalWindowEncoder("b"))):
+        hb = Bank(anchors, b, layers=(2,)).rows().select("seq_id", "pos", F.col("f").alias("a"))
+        for how, enc in (("not aligned", b), ("aligned", Aligned(b, indexes.align_spaces(hb.join(ha, ["seq_id", "pos"]))))):
+            blocks = pack(Bank(both, enc, layers=(2,)), both)
+            rows = stored(Bank(corpus, a, layers=(2,)).rows(), "rows")
+            lists = union([topk_rows(rows, s.sparkContext.broadcast(block), 1) for block in blocks])
+            out.append(summary(f"{name}, {how}", scored(both, ranked(lists, 1)), t))
     return union(out)
 
 

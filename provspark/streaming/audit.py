@@ -48,18 +48,33 @@ def with_feedback(requests: DataFrame, verdicts: DataFrame, within: str = "1 hou
 
 
 def running_alerts(events: DataFrame, on: float, off: float) -> DataFrame:
-    """(user_id, greatest, alert): each user's greatest score so far, and an alert that starts at `on` and ends below `off`. State for a user is two numbers."""
+    """(user_id, n, greatest, alert): how many scores a user has had, the greatest, and an alert that starts at `on` and ends below `off`. State for a user is three values."""
 
     def update(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        greatest, alert = state.get if state.exists else (float("-inf"), False)
+        n, greatest, alert = state.get if state.exists else (0, float("-inf"), False)
         rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
         for v in rows["value"]:
+            n += 1
             greatest = max(greatest, float(v))
             alert = float(v) >= on or (alert and float(v) >= off)
-        state.update((greatest, alert))
-        yield pd.DataFrame({"user_id": [key[0]], "greatest": [greatest], "alert": [alert]})
+        state.update((n, greatest, alert))
+        yield pd.DataFrame({"user_id": [key[0]], "n": [n], "greatest": [greatest], "alert": [alert]})
 
-    return events.groupBy("user_id").applyInPandasWithState(update, "user_id long, greatest double, alert boolean", "greatest double, alert boolean", "update", "NoTimeout")
+    return events.groupBy("user_id").applyInPandasWithState(update, "user_id long, n long, greatest double, alert boolean", "n long, greatest double, alert boolean", "update", "NoTimeout")
+
+
+def late_rows(query) -> int:
+    """Rows (after partial aggregation) that a finished query's state operators dropped as too late."""
+    return sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
+
+
+def maintain_bank(sequences: DataFrame, bank: Bank, path: str, checkpoint: str):
+    """Adds the fingerprints of a stream of sequences (seq_id, toks) to a stored bank (partitioned by batch_id): batch by batch, under its own number, so a batch that is run again replaces itself."""
+
+    def add(batch: DataFrame, batch_id: int) -> None:
+        bank.over(batch).rows().write.mode("overwrite").parquet(f"{path}/batch_id={batch_id}")
+
+    return sequences.writeStream.foreachBatch(add).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
 def stream_audit(requests: DataFrame, bank: Bank, path: str, checkpoint: str, k: int = 32, min_cos: float = -1.0):
@@ -81,8 +96,12 @@ def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.table(name)
 
 
-def as_files(df: DataFrame, files: int) -> str:
-    """A folder with df in so many files of increasing event time, for streams in tests and experiments."""
+def as_files(df: DataFrame, files: int, by: str = "ts") -> str:
+    """A folder with df in so many files of increasing event time, written one after the other as streams read files by age: for streams in tests and experiments."""
     path = new_path(df.sparkSession, "events")
-    df.repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(path)
+    at = F.unix_micros(by)
+    cuts = df.agg(F.percentile_approx(at, [i / files for i in range(1, files)], 10_000)).first()[0] if files > 1 else []
+    part = sum((at > F.lit(c)).cast("int") for c in cuts or []) if cuts else F.lit(0)
+    for i in range(files):
+        df.filter(part == i).coalesce(1).sortWithinPartitions(by).write.mode("append").parquet(path)
     return path
