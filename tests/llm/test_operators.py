@@ -170,6 +170,40 @@ def test_passages_with_many_edits(spark):
     assert len(lost) <= 0.02 * len(want), lost
 
 
+def test_exact_passages_against_brute_force(spark, sf):
+    """Every run of 50 words that an earlier document has is covered by what is found."""
+    rows = rows_of(spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").filter("text is not null"))
+    first, runs = {}, collections.defaultdict(list)
+    for i, t in sorted(rows):
+        w = words(t)
+        for p in range(len(w) - 49):
+            key = hash(tuple(w[p : p + 50]))
+            if first.setdefault(key, i) != i:
+                runs[i].append(p)
+    found = collections.defaultdict(set)
+    for i, s, e in rows_of(passages.repeated_passages(spark.read.parquet(f"{sf}/documents.parquet")).select("doc_id", "start_word", "end_word")):
+        found[i] |= set(range(s, e))
+    want = {(i, p + k) for i, ps in runs.items() for p in ps for k in range(50)}
+    lost = {(i, p) for i, p in want if p not in found[i]}
+    assert want and len(lost) <= 0.002 * len(want), len(lost)
+
+
+def test_common_passages_take_one_source_for_each_batch(spark):
+    r = np.random.default_rng(13)
+    fresh = lambda n: [f"v{i}" for i in r.integers(0, 10**7, n)]
+    shared, piece = fresh(60), fresh(30)
+    docs = [(i, " ".join(fresh(20) + shared + fresh(20))) for i in range(100)] + [(200 + i, " ".join(fresh(20) + piece + fresh(30))) for i in range(60)]
+    whole = piece + fresh(30)  # its first half is common, the whole is in two documents only
+    docs += [(300, " ".join(fresh(9) + whole + fresh(9))), (301, " ".join(fresh(30) + whole + fresh(30)))]
+    got = rows_of(passages.repeated_passages(frame(spark, docs).repartition(3)).select("doc_id", "source_doc_id", "start_word", "end_word"))
+    by = collections.defaultdict(list)
+    for d, s, a, b in got:
+        by[d].append((s, a, b))
+    assert set(by) == set(range(1, 100)) | {301} and by[301] == [(300, 30, 90)]
+    assert all(any((a, b) == (20, 80) for _, a, b in by[d]) for d in range(1, 100))
+    assert sum(map(len, by.values())) <= 3 * len(by)  # links to representatives, not all pairs
+
+
 def test_passages_in_pieces(spark):
     r = np.random.default_rng(9)
     fresh = lambda n: [f"v{i}" for i in r.integers(0, 10**7, n)]
