@@ -75,6 +75,12 @@ def all_methods(tests_: DataFrame, corpus: DataFrame, truth_: DataFrame, layers=
     ])
 
 
+def _timed(make):
+    began = time.time()
+    out = make()
+    return out, round(time.time() - began, 2)
+
+
 @query("w01_synthetic", summary_of("verbatim", "w1_contam_all", "clean_truth"))
 def _(s, d):
     """Half of the clean items planted verbatim."""
@@ -240,12 +246,6 @@ def _(s, d):
     return union([summary("all layers, no head", full(both, Bank(corpus, layers=LAYERS)), t)] + [summary(f"layer {i} only, no head", full(both, Bank(corpus, layers=(i,))), t) for i in LAYERS])
 
 
-def _timed(make):
-    began = time.time()
-    out = make()
-    return out, round(time.time() - began, 2)
-
-
 @query("w12_compression")
 def _(s, d):
     """Each compression and index over the whole bank of layer 2 through the seeded head (128 numbers): bytes of a fingerprint as stored, recall of the 10 nearest, detection and localisation (and so
@@ -294,20 +294,32 @@ def _(s, d):
     return union(out)
 
 
+def index_latency(s, d, layer: int = 1, nlist: int = 1024, nprobe: int = 8, k: int = K) -> dict[str, float]:
+    """The benchmark's tokens against all documents' fingerprints: entries, queries, seconds to fit cells and build the index, and seconds of the second search (the first starts the workers)."""
+    bank, q = Bank(train(s, d), layers=(layer,)), tests(s, d)
+    some = Bank(train(s, d).filter(F.pmod(F.xxhash64("seq_id"), F.lit(20)) == 0), layers=(layer,)).rows()
+    index, build = _timed(lambda: indexes.build_index(bank, indexes.fit_ivf(some, nlist, 5)))
+    for _ in range(2):
+        _, took = _timed(lambda: indexes.search_index(index, q, bank, nprobe, k).write.format("noop").mode("overwrite").save())
+    n_q = toks(q).count()
+    return {"entries": index.sizes().agg(F.sum("n")).first()[0], "queries": n_q, "build_s": build, "search_s": took, "ms_512": 1000 * took / n_q * 512}
+
+
 @query("w13_scale")
 def _(s, d):
-    """The corpus once, twice and four times over: entries, seconds to encode and search, milliseconds for 512 query tokens, and what the chooser says of 1M and 25e12 entries."""
+    """The corpus once, twice and four times over: entries, seconds to encode and search, milliseconds for 512 query tokens; the same with an index of cells over the corpus, and its building; and what the
+    chooser says of 1M and 25e12 entries."""
     out = []
     n_q = toks(tests(s, d)).count()
     for times in (1, 2, 4):
         big = train(s, d).crossJoin(s.range(times)).select((F.col("seq_id") * times + F.col("id")).alias("seq_id"), "toks")
         entries = toks(big).count()
-        began = time.time()
-        topk_exact(tests(s, d), Bank(big, layers=(1,)), K).write.format("noop").mode("overwrite").save()
-        took = time.time() - began
-        out.append((f"x{times}", entries, n_q, took, 1000 * took / n_q * 512, plan_search(n_q, entries, 32).explain()))
-    out += [(f"{e:.0e} entries", int(e), 10**6, None, None, plan_search(10**6, int(e), 128).explain()) for e in (1e6, 6e8, 25e12)]
-    return s.createDataFrame(out, "name string, entries long, queries long, seconds double, ms_512 double, plan string")
+        _, took = _timed(lambda big=big: topk_exact(tests(s, d), Bank(big, layers=(1,)), K).write.format("noop").mode("overwrite").save())
+        out.append((f"x{times}, exact", entries, n_q, None, took, 1000 * took / n_q * 512, plan_search(n_q, entries, 32).explain()))
+    x = index_latency(s, d)
+    out.append(("x1, 8 of 1024 cells", x["entries"], x["queries"], x["build_s"], x["search_s"], x["ms_512"], None))
+    out += [(f"{e:.0e} entries", int(e), 10**6, None, None, None, plan_search(10**6, int(e), 128).explain()) for e in (1e6, 6e8, 25e12)]
+    return s.createDataFrame(out, "name string, entries long, queries long, build_s double, seconds double, ms_512 double, plan string")
 
 
 @query("w14_cross_domain")
