@@ -177,6 +177,12 @@ def _(s, d):
     return _rounded(contrastive_loss(_pairs_for_loss(s, d), include_positive=True))
 
 
+@query("loss_all_other", _LOSS.format(plus="").replace("h as g, n2 as ng", "seq * 1000 + pos as p, h as g, n2 as ng").replace("a.seq <> b.seq", "a.p <> b.p"))
+def _(s, d):
+    """Negatives are all other pairs of the batch, those of the same sequence too."""
+    return _rounded(contrastive_loss(_pairs_for_loss(s, d), negatives="all_other"))
+
+
 @query("bank_build", "select seq as seq_id, count(*) as n, cast(sum(n2) as bigint) as norm2 from dh1 where n2 > 0 group by all")
 def _(s, d):
     return Bank(train(s, d), layers=(1,)).rows().groupBy("seq_id").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("norm2").cast("long")).alias("norm2"))
@@ -360,6 +366,14 @@ def _(s, d):
     return scores.token_scores(detox.without(nn(s, d), _gone(s, d, scope="query")))
 
 
+@query("remove_fp_rescored", "select test_id, t, max(cosq) as gamma from pairs1 where (seq_id, pos) not in (select distinct seq_id, pos from nn1 where rank <= 3) group by all")
+def _(s, d):
+    """Lists of 4 that lose the 3 nearest of every token: those that are used up are searched for again."""
+    bank = Bank(train(s, d), layers=(1,))
+    lists = nn(s, d).filter("rank <= 4")
+    return scores.token_scores(detox.rescore_fingerprints(tests(s, d), bank, lists, stored(_gone(s, d), "gone"), 4, MIN_COS))
+
+
 @query("remove_fp_by_mass", "select distinct seq_id, layer, pos from (select *, row_number() over (partition by test_id order by s desc, seq_id, layer, pos) as r from (select test_id, seq_id, layer, pos, sum(cosq) as s from nn1 group by all)) where r <= 32")
 def _(s, d):
     return detox.nearest_fingerprints(nn(s, d), 32, by="mass")

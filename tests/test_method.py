@@ -146,3 +146,24 @@ def test_training_draws_from_whole_texts(spark):
     seqs = spark.createDataFrame([(i, [str(t) for t in range(2000)]) for i in range(40)], "seq_id long, toks array<string>")
     h1, h2, seq = head.training_pairs(seqs, Numbers(), 1, 0.0, 0, 40)
     assert (h1 == h2).all() and len(seq) == 40 and (h1 >= 256).sum() > 20
+
+
+def test_a_saved_head_is_the_same(tmp_path):
+    head = Head.random(8, 16, 4, seed=3)
+    r = np.random.default_rng(0)
+    h1, seq = r.normal(size=(40, 8)), np.arange(40) // 2
+    trained, losses = train_head(h1, h1 + r.normal(0, 0.1, (40, 8)), seq, head, batch=40, steps=30, lr=1e-2, include_positive=True)
+    assert losses[-1] < losses[0]
+    trained.save(str(tmp_path / "head.npz"))
+    again = Head.load(str(tmp_path / "head.npz"))
+    assert np.array_equal(trained(h1), again(h1))
+
+
+def test_score_is_over_all_tokens(spark):
+    """A token without a near entry lowers the score; it doesn't drop out."""
+    bank = Bank(vectors(spark, [(1, [1.0, 0.0])]), VectorColumnEncoder(2), layers=(0,))
+    lists = topk_exact(vectors(spark, [(10, [1.0, 0.0]), (11, [0.0, 1.0])]), bank, 1, 0.5)
+    sizes = spark.createDataFrame([(10, 1), (11, 1), (12, 0)], "test_id long, n_tok long")
+    assert {r["test_id"]: r["contam"] for r in scores.contamination(scores.token_scores(lists), sizes).collect()} == {10: 1.0, 11: 0.0, 12: 0.0}
+    four = spark.createDataFrame([(10, 4)], "test_id long, n_tok long")
+    assert scores.contamination(scores.token_scores(lists), four).first()["contam"] == 0.25
