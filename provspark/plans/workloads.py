@@ -133,7 +133,7 @@ def _(s, d):
 
 def _flagged(layers: tuple[int, ...]) -> str:
     """Tokens of documents whose best cosines with the benchmark's, over layers, have a mean of 0.9."""
-    each = " union all ".join(f"select b.seq, b.pos, floor(max(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2)) * 1e9 + 0.5) as g from dh{i} b, (select distinct h, n2 from qh{i} where n2 > 0) a where b.n2 > 0 group by all" for i in layers)
+    each = " union all ".join(f"select * from flip{i}" for i in layers)
     return f"select seq as test_id, pos as t from ({each}) g group by all having sum(g) >= {900_000_000 * len(layers)}"
 
 
@@ -160,10 +160,18 @@ def _(s, d):
     return union(out)
 
 
-@query("w08_retrieval")
+def _retrieved(name: str, layers: tuple[int, ...]) -> str:
+    lists = " union all ".join(f"select * from top5_{i}" for i in layers)
+    top = f"select test_id, seq_id, row_number() over (partition by test_id order by sum(cosq) desc, seq_id) as r from ({lists}) x group by test_id, seq_id qualify r <= 5"
+    hits = f"select test_id, count(*) as hits from ({top}) y where (test_id, seq_id) in (select test_id, seq_id from truth_pairs) group by test_id"
+    p = f"select avg(coalesce(hits, 0) / least(5, n)) from (select test_id, count(*) as n from truth_pairs group by test_id) e left join ({hits}) h using (test_id)"
+    return f"select '{name}' as name, round(({p}), 6) as p_at_5, (select round(sum(cosq)::bigint / count(*) / 1e9, 6) from ({lists}) z) as cosine"
+
+
+@query("w08_retrieval", " union all ".join(_retrieved(n, i) for n, i in _LOCATED.items()))
 def _(s, d):
     out = []
-    for name, layers in (("fingerprints, all layers", LAYERS), ("final layer", (3,)), ("single layer", (2,))):
+    for name, layers in _LOCATED.items():
         found = stored(topk_exact(tests(s, d), Bank(train(s, d), layers=layers), 5), "found")
         per = found.groupBy("test_id", "seq_id").agg(F.sum("cosq").alias("s"))
         out.append(metrics.retrieval_precision(per, pairs(s, d), 5, "min(k,rel)").crossJoin(metrics.retrieval_cosine(found, 5)).select(F.lit(name).alias("name"), F.round("p_at_k", 6).alias("p_at_5"), F.round("cosine", 6).alias("cosine")))

@@ -39,6 +39,9 @@ for _l in KERNELS:
     # the best cosine of every token, whatever it is; equal vectors are looked at once
     PARTS[f"best{_l}"] = f"select a.seq as test_id, {_l} as layer, a.pos as t, cast(floor(max(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2)) * 1e9 + 0.5) as bigint) as gamma from qh{_l} a, (select distinct h, n2 from dh{_l} where n2 > 0) b where a.n2 > 0 group by all"
     PARTS[f"five{_l}"] = f"select a.seq as test_id, a.pos as t, max(cast(floor(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2) * 1e9 + 0.5) as bigint), 5) as cs from qh{_l} a, dh{_l} b where a.n2 > 0 and b.n2 > 0 group by all"
+    PARTS[f"top5_{_l}"] = f"select *, row_number() over (partition by test_id, t order by cosq desc, seq_id, pos) as rank from (select a.seq as test_id, {_l} as layer, a.pos as t, b.seq as seq_id, b.pos as pos, cast(floor(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2) * 1e9 + 0.5) as bigint) as cosq, list_min(f.cs) as least from qh{_l} a join five{_l} f on f.test_id = a.seq and f.t = a.pos, dh{_l} b where a.n2 > 0 and b.n2 > 0) where cosq >= least qualify rank <= 5"
+    # the other way round: every document token's best cosine with the benchmark
+    PARTS[f"flip{_l}"] = f"select b.seq, b.pos, floor(max(array_inner_product(a.h, b.h)::double / sqrt(a.n2 * b.n2)) * 1e9 + 0.5) as g from dh{_l} b, (select distinct h, n2 from qh{_l} where n2 > 0) a where b.n2 > 0 group by all"
     PARTS[f"nn{_l}"] = f"select *, row_number() over (partition by test_id, layer, t order by cosq desc, seq_id, pos) as rank from pairs{_l} qualify rank <= {K}"
 
 RATES = "select n, context, tok, c / sum(c) over (partition by n, context) as r, c from (select n, context, tok, count(*) as c from (select 1 as n, '' as context, tok from d union all select 2, lag(tok) over w, tok from d window w as (partition by seq order by pos) union all select 3, lag(tok, 2) over w || ' ' || lag(tok) over w, tok from d window w as (partition by seq order by pos)) where context is not null group by all)"
