@@ -3,6 +3,9 @@
 Quality rules drop documents, near-duplicate detection keeps one of each group, repeated passages are cut out of all documents but
 their first, documents that leak a test item are dropped, and the rest are encoded. The last stage returns doc_id, n_tokens and digests of the ids
 and of the text decoded from them.
+
+Rows that share an id are one document: they go or stay by its id, except that quality rules judge each row. Rows without an id are judged by the quality rules alone and never link, leak or lose a passage.
+Null, empty and short texts fail the base rules and go. Texts are read whole, whatever their length. Further columns are kept up to the last stage, whatever they are called. An empty table gives an empty one.
 """
 
 from __future__ import annotations
