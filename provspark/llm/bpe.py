@@ -1,7 +1,8 @@
 """Byte-level BPE: encoding with a local rank file, raw-byte decoding, and the exact histogram of encoded lengths.
 
 Texts of any length are parted before the merges at places that no match of the pattern can span, so the ids are the
-same as those of the whole text. Nulls count as empty texts; repeated rows stay; other columns are not looked at.
+same as those of the whole text. Nulls count as empty texts, which have no ids and length 0; repeated rows and rows without an id stay; other columns are not looked at. An empty table gives
+an empty one, and an empty histogram.
 """
 
 from __future__ import annotations
