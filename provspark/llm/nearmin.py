@@ -33,6 +33,8 @@ REGISTERS, ROWS, MANTISSA = 512, 5, 10
 #: Bands of the first registers; the first search for candidates uses FIRST_BANDS of them.
 BANDS, FIRST_BANDS = 25, 8
 CHUNK = 1024
+#: Hashes of full sets in a batch.
+AT_ONCE = 1 << 20
 #: Deviations of the estimate below the threshold at which pairs are still confirmed.
 SLACK = 4.5
 #: Registers by which pairs of large buckets are sorted out before the others are looked at; these are kept whole, the others with SHORT bits of mantissa and 8 - SHORT of the zeros.
@@ -248,38 +250,35 @@ def candidates(buckets: DataFrame, labels: DataFrame | None, threshold: float, s
 
 
 def full_sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """(id, items) of the documents in ids: their whole sets, as 8-byte hashes."""
+    """(id, items) of the documents in ids: their whole sets, in batches of at most AT_ONCE hashes or one document."""
+
+    def rows(ids: list, sets: list) -> pa.RecordBatch:
+        edges = np.append(0, np.cumsum([len(s) for s in sets])).astype(np.int32)
+        values = np.concatenate(sets).view(np.int64) if sets else np.zeros(0, np.int64)
+        return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.ListArray.from_arrays(pa.array(edges), pa.array(values))], names=["id", "items"])
 
     def work(batches):
         for batch in batches:
-            items = [b""] * batch.num_rows
+            own, sets, held = [], [], 0
+            names = batch.column(0).to_pylist()
             for r, s in shingle_sets(batch.column(1)):
-                items[r] = s.tobytes()
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(items, pa.binary())], names=["id", "items"])
+                if held and held + len(s) > AT_ONCE:
+                    yield rows(own, sets)
+                    own, sets, held = [], [], 0
+                own.append(names[r])
+                sets.append(s)
+                held += len(s)
+            yield rows(own, sets)
 
-    return docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string")).join(ids, "id", "left_semi").mapInArrow(work, "id long, items binary")
+    return docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string")).join(ids, "id", "left_semi").mapInArrow(work, "id long, items array<long>")
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The pairs (a, b) with 100 * intersection >= percent * union of their whole sets."""
+    """The pairs (a, b) with 100 * intersection >= percent * union of their whole sets. Row by row in the JVM: a batch of pairs with both sets would be as large as the texts are long."""
     x = pairs.join(sets.select(F.col("id").alias("a"), F.col("items").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("items").alias("y")), "b")
-
-    def work(batches):
-        for batch in batches:
-            ok = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                x, y = (np.frombuffer(v.as_buffer(), np.uint64) for v in (x, y))
-                n, m = len(x), len(y)
-                if 100 * min(n, m) < percent * max(n, m):
-                    ok.append(False)
-                    continue
-                both = np.concatenate((x, y))
-                both.sort(kind="stable")
-                common = int((both[1:] == both[:-1]).sum())
-                ok.append(100 * common >= percent * (n + m - common))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
-
-    return x.select("a", "b", "x", "y").mapInArrow(work, "a long, b long")
+    n, m = F.size("x"), F.size("y")
+    x = x.filter(100 * F.least(n, m) >= percent * F.greatest(n, m)).withColumn("c", F.size(F.array_intersect("x", "y")))
+    return x.filter(100 * F.col("c") >= percent * (n + m - F.col("c"))).select("a", "b").distinct()
 
 
 def near_duplicates(docs: DataFrame, percent: int = 85, chunk: int = CHUNK) -> DataFrame:
