@@ -9,9 +9,9 @@ from provspark.functions.columns import UNIT
 
 
 def precision_at_k(scores: DataFrame, truth: DataFrame, k: int = 10) -> DataFrame:
-    """Share of the k highest-scored tests that are leaked."""
+    """Share of the k highest-scored tests that are leaked; 0 if there are no tests."""
     top = scores.orderBy(F.desc("contam"), "test_id").limit(k)
-    return top.join(truth, "test_id", "left").agg((F.sum(F.coalesce(F.col("leaked").cast("int"), F.lit(0))) / F.lit(k)).alias("p_at_k"))
+    return top.join(truth, "test_id", "left").agg((F.count_if(F.coalesce("leaked", F.lit(False))) / F.lit(k)).alias("p_at_k"))
 
 
 def retrieval_precision(retrieved: DataFrame, pairs: DataFrame, k: int, denominator: str = "k") -> DataFrame:
@@ -32,11 +32,11 @@ def fingerprint_precision(nn: DataFrame, pairs: DataFrame, k: int) -> DataFrame:
 
 
 def roc_auc(scores: DataFrame, truth: DataFrame) -> DataFrame:
-    """Mann-Whitney, ties counting half: from counts for each score, so what meets in one window is distinct scores, not tests."""
+    """Mann-Whitney, ties counting half: from counts for each score, so what meets in one window is distinct scores, not tests. Null without leaked or without clean tests."""
     each = scores.join(truth, "test_id").groupBy("contam").agg(F.count_if("leaked").alias("p"), F.count_if(~F.col("leaked")).alias("n"))
     below = Window.orderBy("contam").rowsBetween(Window.unboundedPreceding, -1)
     x = each.withColumn("b", F.coalesce(F.sum("n").over(below), F.lit(0)))
-    return x.agg((F.sum(2 * F.col("p") * F.col("b") + F.col("p") * F.col("n")) / (2 * F.sum("p") * F.sum("n"))).alias("auc"))
+    return x.agg(F.try_divide(F.sum(2 * F.col("p") * F.col("b") + F.col("p") * F.col("n")), 2 * F.sum("p") * F.sum("n")).alias("auc"))
 
 
 def roc_curve(scores: DataFrame, truth: DataFrame) -> DataFrame:
@@ -44,7 +44,7 @@ def roc_curve(scores: DataFrame, truth: DataFrame) -> DataFrame:
     each = scores.join(truth, "test_id").groupBy("contam").agg(F.count_if("leaked").alias("p"), F.count_if(~F.col("leaked")).alias("n"))
     above = Window.orderBy(F.desc("contam")).rowsBetween(Window.unboundedPreceding, 0)
     all_ = Window.orderBy(F.desc("contam")).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    return each.select("contam", (F.sum("p").over(above) / F.sum("p").over(all_)).alias("tpr"), (F.sum("n").over(above) / F.sum("n").over(all_)).alias("fpr"))
+    return each.select("contam", F.try_divide(F.sum("p").over(above), F.sum("p").over(all_)).alias("tpr"), F.try_divide(F.sum("n").over(above), F.sum("n").over(all_)).alias("fpr"))
 
 
 def tpr_at_fpr(curve: DataFrame, fpr: float) -> DataFrame:
