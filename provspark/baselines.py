@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from provspark.functions import columns as C
 from provspark.models import ngram
+from provspark.models.encoder import pieces
 from provspark.operators import scores
 from provspark.operators.bank import Bank
 from provspark.operators.neighbors import Queries, topk_exact, topk_rows
@@ -101,7 +102,7 @@ def latent_knn(tests: DataFrame, bank: Bank, layer: int = 3, k: int = 5, min_cos
 
     def pooled(size):
         def work(batches):
-            for b in batches:
+            for b in pieces(batches):
                 ids = b.column(0).to_numpy()
                 for _, bounds, m in make(b.column(1)):
                     seq, pos, f = [], [], []

@@ -2,9 +2,13 @@
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from provspark import metrics
+from provspark.models.encoder import LexicalWindowEncoder, encode_hidden
+from provspark.operators.bank import Bank
+from provspark.operators.neighbors import topk_exact
 from provspark.plans.workloads import summary
 from provspark.twins import twin
 from test_twins import TABLES, compare
@@ -30,3 +34,20 @@ def test_workloads_where_every_item_is_leaked(spark, sf, tmp_path, name):
     leaked = twin("select * from benchmark where item_id in (select test_id from truth_pairs)")
     con.execute(f"copy ({leaked}) to '{tmp_path}/benchmark.parquet' (format parquet)")
     compare(spark, str(tmp_path), name, entry.queries()[name], entry.oracle_sql()[name])
+
+
+def test_tasks_encode_a_bounded_number_of_tokens(spark):
+    """One Arrow batch of many long sequences is encoded in pieces, with the same rows and the same neighbours."""
+
+    class Watched(LexicalWindowEncoder):
+        def batches(self, lists, layers):
+            assert len(lists.flatten()) <= 70_000
+            yield from super().batches(lists, layers)
+
+    seqs = spark.range(40).repartition(1).selectExpr("id as seq_id", "if(id = 7, array(), transform(sequence(1, if(id = 8, 70000, 5000)), i -> concat('w', i % 1000 + id))) as toks")
+    bank = Bank(seqs, Watched())
+    rows = bank.rows().groupBy("seq_id").agg(F.count(F.lit(1)).alias("n"), F.max("pos").alias("last"))
+    assert {tuple(r) for r in rows.collect()} == {(i, n, n - 1) for i in range(40) if i != 7 for n in [70_000 if i == 8 else 5000]}
+    one = topk_exact(seqs.filter("seq_id = 3").select("seq_id", F.slice("toks", 1, 4).alias("toks")), bank, 3)
+    assert {(r["t"], r["cosq"], r["seq_id"], r["pos"]) for r in one.filter("rank = 1 and t in (1, 2)").collect()} == {(1, 10**9, 0, 4), (2, 10**9, 0, 5)}
+    assert encode_hidden(seqs, Watched(), [1]).count() == 38 * 5000 + 70_000
