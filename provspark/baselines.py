@@ -13,6 +13,7 @@ from provspark.models.encoder import pieces
 from provspark.operators import scores
 from provspark.operators.bank import Bank
 from provspark.operators.neighbors import Queries, topk_exact, topk_rows
+from provspark.sources.tables import stored
 
 
 def chance(tests: DataFrame, seed: int = 0) -> DataFrame:
@@ -48,11 +49,10 @@ def shingle_overlap(tests: DataFrame, train: DataFrame, n: int = 8) -> DataFrame
 
 def likelihood_shift(tests: DataFrame, train: DataFrame, n: int = 3) -> DataFrame:
     """(test_id, loglik, loglik_perturbed, contam): mean log-probability of a test under an n-gram model of the training text, of the test with neighbouring tokens swapped, and their difference."""
-    lm = ngram.fit(train.select("seq_id", F.posexplode("toks").alias("pos", "tok")), n)
-    swapped = F.transform("toks", lambda t, i: F.coalesce(F.get("toks", F.when(i % 2 == 0, i + 1).otherwise(i - 1)), t))
-    mean = lambda x, name: ngram.score(x, lm, n).groupBy("seq_id").agg(F.avg(F.log("p")).alias(name))
-    a = mean(tests.select("seq_id", F.posexplode("toks").alias("pos", "tok")), "loglik")
-    b = mean(tests.select("seq_id", F.posexplode(swapped).alias("pos", "tok")), "loglik_perturbed")
+    swapped = tests.select("seq_id", F.transform("toks", lambda t, i: F.coalesce(F.get("toks", F.when(i % 2 == 0, i + 1).otherwise(i - 1)), t)).alias("toks"))
+    lm = stored(ngram.fit_asked(train, [tests, swapped], n), "lm")
+    mean = lambda x, name: ngram.score(x.select("seq_id", F.posexplode("toks").alias("pos", "tok")), lm, n).groupBy("seq_id").agg(F.avg(F.log("p")).alias(name))
+    a, b = mean(tests, "loglik"), mean(swapped, "loglik_perturbed")
     return a.join(b, "seq_id").select(F.col("seq_id").alias("test_id"), "loglik", "loglik_perturbed", (F.col("loglik") - F.col("loglik_perturbed")).alias("contam"))
 
 
@@ -61,10 +61,11 @@ def likelihood_ratios(tests: DataFrame, train: DataFrame, id_col: str, text_col:
     bits of the compressed text. tests and train: id_col and text_col."""
     from provspark.functions.udfs import compressed_size  # not where this module is imported by workers
 
-    cased = lambda x: C.tokenize(x, id_col, text_col, lower=False)
-    lm = ngram.fit(cased(train), n)
-    total = lambda x, name: ngram.score(x, lm, n).groupBy("seq_id").agg(F.sum(F.log("p")).alias(name))
-    a, b = total(cased(tests), "loglik"), total(C.tokenize(tests, id_col, text_col), "lower").withColumnRenamed("seq_id", "_b")
+    seqs = lambda x, lower: x.select(F.col(id_col).cast("long").alias("seq_id"), C.tokens(F.col(text_col), lower=lower).alias("toks"))
+    cased, lowered = seqs(tests, False), seqs(tests, True)
+    lm = stored(ngram.fit_asked(seqs(train, False), [cased, lowered], n), "lm")
+    total = lambda x, name: ngram.score(x.select("seq_id", F.posexplode("toks").alias("pos", "tok")), lm, n).groupBy("seq_id").agg(F.sum(F.log("p")).alias(name))
+    a, b = total(cased, "loglik"), total(lowered, "lower").withColumnRenamed("seq_id", "_b")
     size = tests.select(F.col(id_col).cast("long").alias("_s"), compressed_size(F.coalesce(F.col(text_col), F.lit(""))).alias("size"))
     x = a.join(b, a["seq_id"] == b["_b"]).join(size, F.col("seq_id") == F.col("_s"))
     return x.select(F.col("seq_id").alias("test_id"), "loglik", (F.col("loglik") / F.col("lower")).alias("ratio_lower"), (-F.col("loglik") / F.log(F.lit(2.0)) / (8 * F.col("size"))).alias("ratio_zlib"))

@@ -19,6 +19,26 @@ def fit(toks: DataFrame, n: int = 3) -> DataFrame:
     return x.groupBy(F.col("o.n").alias("n"), F.col("o.context").alias("context"), "tok").agg(F.count(F.lit(1)).alias("c"))
 
 
+def runs(seqs: DataFrame, n: int = 3) -> DataFrame:
+    """(n, context, tok) of every token and order to n, from sequences (seq_id, toks): made within each row, so nothing is shuffled."""
+    of = lambda k: F.transform(F.sequence(F.lit(0), F.size("toks") - k), lambda i: F.struct(F.lit(k).alias("n"), F.array_join(F.slice("toks", i + 1, k - 1), " ").alias("context"), F.get("toks", i + k - 1).alias("tok")))
+    none = F.array().cast("array<struct<n:int,context:string,tok:string>>")
+    return seqs.select(F.explode(F.concat(*(F.when(F.size("toks") >= k, of(k)).otherwise(none) for k in range(1, n + 1)))).alias("o")).select("o.n", "o.context", "o.tok")
+
+
+def fit_asked(seqs: DataFrame, asked: list[DataFrame], n: int = 3) -> DataFrame:
+    """The counts of fit that scoring the sequences of `asked` needs: those of their runs, and for each of their contexts one of all other tokens after it, which has no tok. Both (seq_id, toks);
+    those to score are few (their runs are broadcast). A task sends at most as many counts as they have runs and contexts, whatever the training text has."""
+    own = runs(asked[0], n)
+    for more in asked[1:]:
+        own = own.unionByName(runs(more, n))
+    own = own.distinct()
+    contexts = own.select("n", "context").unionByName(seqs.sparkSession.range(1).select(F.lit(1).alias("n"), F.lit("").alias("context"))).distinct()
+    x = runs(seqs, n).join(F.broadcast(contexts), ["n", "context"], "left_semi")
+    x = x.join(F.broadcast(own.withColumn("asked", F.lit(True))), ["n", "context", "tok"], "left")
+    return x.groupBy("n", "context", F.when(F.col("asked"), F.col("tok")).alias("tok")).agg(F.count(F.lit(1)).alias("c"))
+
+
 def score(toks: DataFrame, lm: DataFrame, n: int = 3) -> DataFrame:
     """(seq_id, pos, p): each token's score. The longest context seen with the token decides, at BACKOFF for each order given up; unseen tokens get BACKOFF ** n over all tokens and one."""
     w = Window.partitionBy("seq_id").orderBy("pos")

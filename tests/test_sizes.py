@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from provspark import metrics
+from provspark.models import ngram
 from provspark.models.encoder import LexicalWindowEncoder, encode_hidden
 from provspark.operators.bank import Bank
 from provspark.operators.neighbors import topk_exact
@@ -51,3 +52,21 @@ def test_tasks_encode_a_bounded_number_of_tokens(spark):
     one = topk_exact(seqs.filter("seq_id = 3").select("seq_id", F.slice("toks", 1, 4).alias("toks")), bank, 3)
     assert {(r["t"], r["cosq"], r["seq_id"], r["pos"]) for r in one.filter("rank = 1 and t in (1, 2)").collect()} == {(1, 10**9, 0, 4), (2, 10**9, 0, 5)}
     assert encode_hidden(seqs, Watched(), [1]).count() == 38 * 5000 + 70_000
+
+
+def test_a_language_model_holds_what_is_asked(spark):
+    """Scores by the counts that they need are those by all counts; of the other contexts nothing is kept."""
+    seqs = lambda rows: spark.createDataFrame(list(enumerate(rows)), "seq_id long, toks array<string>")
+    toks = lambda x: x.select("seq_id", F.posexplode("toks").alias("pos", "tok"))
+    train = seqs([["a", "b", "c", "a", "b", "d"], ["x", "y", "z"], [], ["b"]])
+    asked = seqs([["a", "b", "d", "q"], ["b"], []])
+    lm, every = ngram.fit_asked(train, [asked], 3), ngram.fit(toks(train), 3)
+    by = lambda m: sorted(map(tuple, ngram.score(toks(asked), m, 3).collect()))
+    assert by(lm) == by(every) and len(by(lm)) == 5
+    kept = {tuple(r)[:3]: r["c"] for r in lm.collect()}
+    assert kept == {(1, "", "a"): 2, (1, "", "b"): 3, (1, "", "d"): 1, (1, "", None): 4, (2, "a", "b"): 2, (2, "b", "d"): 1, (2, "b", None): 1, (3, "a b", "d"): 1, (3, "a b", None): 1}
+
+
+@pytest.mark.parametrize("name", ["base_likelihood_shift", "topk_exact", "ivf_full_probe", "bank_dedup"])
+def test_twins_of_bounded_tasks(spark, sf, name):
+    compare(spark, sf, name, entry.queries()[name], entry.oracle_sql()[name])
