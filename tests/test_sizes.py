@@ -70,3 +70,10 @@ def test_a_language_model_holds_what_is_asked(spark):
 @pytest.mark.parametrize("name", ["base_likelihood_shift", "topk_exact", "ivf_full_probe", "bank_dedup"])
 def test_twins_of_bounded_tasks(spark, sf, name):
     compare(spark, sf, name, entry.queries()[name], entry.oracle_sql()[name])
+
+
+def test_recursion_reads_a_table(spark, sf):
+    name = "sql_recursive"
+    compare(spark, sf, name, entry.queries()[name], entry.oracle_sql()[name])
+    df = entry.queries()[name](spark, sf)
+    assert df.agg(F.max("total")).first()[0] == spark.read.parquet(f"{sf}/lineitem.parquet").count() and df.count() == 50
