@@ -186,7 +186,8 @@ class PieceEncoder:
                 self.letters[raw] = letter
 
     def piece(self, piece: str) -> bytes:
-        return np.array([t.id for t in self.model.tokenize(piece.encode().decode("latin-1").translate(self.letters))], f"<u{self.width}").tobytes()
+        ids = [t.id for t in self.model.tokenize(piece.encode().decode("latin-1").translate(self.letters))]
+        return struct.pack(f"<{len(ids)}{'H' if self.width == 2 else 'I'}", *ids)
 
     def encode_whole(self, text: str) -> bytes:
         """A text that has the words of an added token, which the library finds before all else."""
@@ -206,15 +207,12 @@ class PieceEncoder:
                 if ids is None:
                     ids = known[p] = self.piece(p)
                 raw.append(ids)
-            sizes = np.fromiter(map(len, raw), np.int64, len(raw)) // self.width
-            starts = np.cumsum(sizes) - sizes
-            which = coded.indices.to_numpy()
-            n = sizes[which]
-            ends = np.append(0, np.cumsum(n))
-            ids = np.frombuffer(b"".join(raw), f"<u{self.width}")[np.repeat(starts[which] - ends[:-1], n) + np.arange(ends[-1])]
-            edges = ends[np.append(0, np.cumsum(np.asarray(pc.list_value_length(some))))]
-            for i in range(len(some)):
-                yield ids[edges[i] : edges[i + 1]].tobytes()
+            # taken one after the other, the pieces' ids lie side by side
+            _, ends, data = pa.array(raw, pa.large_binary()).take(coded.indices).buffers()
+            ids = memoryview(data or b"")
+            edges = np.frombuffer(ends, np.int64)[np.append(0, np.cumsum(np.asarray(pc.list_value_length(some))))].tolist()
+            for lo, hi in zip(edges[:-1], edges[1:], strict=True):
+                yield ids[lo:hi].tobytes()
 
 
 @cache

@@ -158,3 +158,17 @@ def test_mcd_against_brute_force(spark):
             assert abs(got[r["doc_id"]]["d2"] - want) <= 1e-6 * max(1, want)
             assert got[r["doc_id"]]["kept"] == (want <= quality.CUTOFF)
     assert changed <= 0.01 * len(rows)
+
+
+def test_pieces_are_encoded_as_by_the_library():
+    """Lists with equal, odd and no pieces, over block bounds; the ids of one list stand side by side."""
+    import pyarrow as pa
+
+    from provspark.llm import records
+
+    e = records.PieceEncoder(records.default_tokenizer())
+    texts = ["word", " word", "éè", "日本", "\U0001f600", "\x00\x01", "\n\n", " 12345"]
+    lists = [[], texts, texts[::-1], [], ["word"] * 5, []]
+    got = list(e.encode(pa.array(lists, pa.list_(pa.string())), 2))
+    assert got == [b"".join(e.encode_whole(p) for p in x) for x in lists]
+    assert list(e.encode(pa.array([[]], pa.list_(pa.string())))) == [b""]
