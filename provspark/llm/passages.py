@@ -6,11 +6,15 @@ them only, so the matches stay as many as the seeds, and all its documents also
 whose pieces are common elsewhere meet in those of its seeds that are rarer. A batch of texts in which a seed has more than LOCAL documents matches it within the batch and sends only its first
 document on, so no task gets all documents of a common seed. What comes out links every text of a class to an earlier one of it, not all to each other.
 
+What this leaves out comes in a second search (`unlinked`) over all documents of all common seeds: two of a text's seeds, one of them common, that lie less than LEAST_WORDS apart are a pair, and the documents of
+a pair are joined to classes by the passages found so far that hold it there. Documents of the same pair in different classes are all matched with each other, whatever their number, and every chain of theirs is aligned.
+So a group of copies costs as many rows as it has documents, and links between texts that no passages join yet are all looked at.
+
 For each pair of texts, matches in the same order in both are chained: a chain's score is K for a match less GAP for each word skipped on either side, its best predecessor is found with a
 Fenwick tree of prefix maxima, and chains part where more than MAX_GAP words lie between matches. A chain that another of the same text covers, with as many matches there, is left out: its source
 is linked through the other's. Then the two texts' words are aligned along the chain and beyond its ends, which gives the passage's bounds and the share of equal words.
 
-An exact passage of LEAST_WORDS words has three seeds at least. Of passages with edits those are lost that have fewer than LEAST_SHARED seeds left, or all of them within LEAST_SPAN words, or all in common seeds whose first documents, of any length, are others.
+An exact passage of LEAST_WORDS words has three seeds at least. Of passages with edits those are lost that have fewer than LEAST_SHARED seeds left, or all of them within LEAST_SPAN words of either text.
 
 Null texts, empty ones and those of fewer than LEAST_WORDS words have no passages; nor have rows without a doc_id. Rows with the same doc_id are one document:
 what they share with each other isn't reported. Repeats within a text aren't either. A text's length isn't limited: it is handled in blocks, and its seeds are as many as its words at most. Only
@@ -157,7 +161,7 @@ def seeds(docs: DataFrame, buckets: int) -> DataFrame:
 
 
 def _matches(h: np.ndarray, doc: np.ndarray, pos: np.ndarray, many: np.ndarray) -> list[np.ndarray]:
-    """Columns of MATCHES for the seeds of a bucket. The first document of a common seed is matched with itself, which says that the seed is common."""
+    """Columns of MATCHES for the seeds of a bucket. The first document of a seed that others have is matched with itself, so every document of it has a row."""
     order = np.argsort(h, kind="stable")
     bounds = group_bounds(h[order])
     size = np.diff(bounds)
@@ -177,6 +181,9 @@ def _matches(h: np.ndarray, doc: np.ndarray, pos: np.ndarray, many: np.ndarray)
     times = np.diff(own)
     nth = np.arange(len(h)) - np.repeat(own[:-1], times)
     of = np.repeat(np.arange(len(times)), times)
+    first = np.repeat(group_bounds(h)[:-1], np.diff(group_bounds(h)))
+    i = np.flatnonzero(doc == doc[first])
+    out.append([h[i], doc[i], pos[i], doc[i], pos[i]])
     for back in range(1, ALL_PAIRS):
         other = of - back
         i = np.flatnonzero(other >= 0)
@@ -191,7 +198,7 @@ def _matches(h: np.ndarray, doc: np.ndarray, pos: np.ndarray, many: np.ndarray)
 
 
 def shared_seeds(packed: DataFrame, buckets: int) -> DataFrame:
-    """MATCHES of packed seeds: each occurrence (doc, pos) of a seed that several documents have with those of lesser documents, or the first one's if it is common."""
+    """MATCHES of packed seeds: each occurrence (doc, pos) of a seed that several documents have with those of lesser documents, and the first one's with itself."""
     names = [c.split()[0] for c in MATCHES.split(", ")]
 
     def of_bucket(table):
@@ -307,8 +314,8 @@ def _needed(found: list[tuple[int, np.ndarray, np.ndarray]]) -> list[tuple[int,
     return kept
 
 
-def chains(found: DataFrame) -> DataFrame:
-    """(doc, source, xs, ys): chains of matches where a passage has room, by the number of matches with one document."""
+def chains(found: DataFrame, every: bool = False) -> DataFrame:
+    """(doc, source, xs, ys): chains of matches where a passage has room, by the number of matches with one document; every one, or those that no other covers."""
     listed = found.select("doc", "source", "pos", "source_pos").repartition("doc").sortWithinPartitions("doc")
 
     def work(batches):
@@ -333,7 +340,7 @@ def chains(found: DataFrame) -> DataFrame:
                 mine += [(int(source[lo]), x[lo + c], y[lo + c]) for c in chains_of(x[lo:hi], y[lo:hi]) if len(c) >= LEAST_SHARED and x[lo + c[-1]] - x[lo + c[0]] + K >= LEAST_SPAN]
                 if hi < len(doc) and doc[hi] == doc[lo]:
                     continue
-                for s, cx, cy in _needed(mine):
+                for s, cx, cy in mine if every else _needed(mine):
                     docs.append(int(doc[lo]))
                     sources.append(s)
                     xs.append(cx.astype(np.int32))
@@ -344,6 +351,154 @@ def chains(found: DataFrame) -> DataFrame:
     return listed.mapInArrow(work, "doc long, source long, xs array<int>, ys array<int>")
 
 
+def _binaries(values: np.ndarray, counts: np.ndarray) -> pa.Array:
+    """Runs of values as binary rows."""
+    raw = np.ascontiguousarray(values)
+    offsets = np.append(0, np.cumsum(counts * raw.itemsize)).astype(np.int32)
+    return pa.Array.from_buffers(pa.binary(), len(counts), [None, pa.py_buffer(offsets), pa.py_buffer(raw.tobytes())])
+
+
+def _of_binaries(column: pa.ChunkedArray, kind: type) -> tuple[np.ndarray, np.ndarray]:
+    """The values of binary rows, and how many each has."""
+    rows = column.combine_chunks().cast(pa.large_binary())
+    offsets = np.frombuffer(rows.buffers()[1], np.int64)[rows.offset : rows.offset + len(rows) + 1]
+    data = np.frombuffer(rows.buffers()[2] or b"", np.uint8)[offsets[0] : offsets[-1]]
+    return np.frombuffer(data.tobytes(), kind), np.diff(offsets) // np.dtype(kind).itemsize
+
+
+def _runs(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """Indices starts..starts + counts of all runs, one after the other."""
+    return np.repeat(starts - np.cumsum(counts) + counts, counts) + np.arange(counts.sum())
+
+
+def _seed_pairs(doc: np.ndarray, pos: np.ndarray, h: np.ndarray, common: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(seed, name of the other, words to it) for seeds of a document, sorted by (doc, pos), that have room for a passage and of which one at least is common: that one, the left one if both are. A pair that comes back before
+    LEAST_WORDS words have passed (texts that go on repeating themselves) is left to the first of its run, from which alignments reach the others."""
+    names = (textkit.mix(h.view(np.uint64)) >> np.uint64(32)).astype(np.uint32)
+    found = [(np.zeros(0, np.int64), np.zeros(0, np.uint32), np.zeros(0, np.int8))]
+    for j in range(1, len(doc)):
+        gap = pos[j:] - pos[:-j]
+        near = (doc[j:] == doc[:-j]) & (gap < LEAST_WORDS)
+        if not near.any():
+            break
+        i = np.flatnonzero(near & (gap >= LEAST_SPAN - K) & (common[j:] | common[:-j]))
+        left = common[i]
+        found.append((np.where(left, i, i + j), np.where(left, names[i + j], ~names[i]), np.where(left, gap[i], -gap[i]).astype(np.int8)))
+    own, name, gap = (np.concatenate([f[k] for f in found]) for k in range(3))
+    code = textkit.mix(h[own].view(np.uint64) + textkit.mix(doc[own].astype(np.uint64))) ^ (name.astype(np.uint64) << np.uint64(16))
+    order = np.lexsort((pos[own], code))
+    own, name, gap, code = own[order], name[order], gap[order], code[order]
+    again = np.zeros(len(own), bool)
+    again[1:] = (code[1:] == code[:-1]) & (doc[own[1:]] == doc[own[:-1]]) & (pos[own[1:]] - pos[own[:-1]] < LEAST_WORDS)
+    own, name, gap = own[~again], name[~again], gap[~again]
+    order = np.argsort(own, kind="stable")
+    return own[order], name[order], gap[order]
+
+
+def _classes(group: np.ndarray, doc: np.ndarray, at: np.ndarray, label: np.ndarray, docs: int) -> np.ndarray:
+    """The class of each (group, doc), of documents 0..docs, where row at[i] is joined with document label[i] within its group."""
+    nodes, of = np.unique(np.concatenate([group * docs + doc, group[at] * docs + label]), return_inverse=True)
+    of, other = of[: len(group)], of[len(group) :]
+    one, now = of[at], np.arange(len(nodes))
+    while True:
+        least = np.minimum(now[one], now[other])
+        new = now.copy()
+        np.minimum.at(new, now[one], least)
+        np.minimum.at(new, now[other], least)
+        new = new[new]
+        if (new == now).all():
+            return now[of]
+        now = new
+
+
+def unlinked(shared: DataFrame, spans: DataFrame) -> DataFrame:
+    """(doc, pos, source, source_pos): matches of all documents that share two seeds, one of them common, with room for a passage, and that the spans which hold them don't join."""
+    marks = spans.select(F.col("doc_id").alias("doc"), F.col("start_word").alias("pos"), F.col("source_doc_id").alias("h"), F.col("end_word").alias("end"), F.lit(False).alias("common"))
+    listed = shared.select("doc", "pos", "h", F.lit(-1).alias("end"), "common").union(marks).repartition("doc").sortWithinPartitions("doc")
+
+    def pairs(batches):
+        for table in many_groups(batches, ["doc"], ROWS // 4):
+            doc, pos, h, end, common = (table.column(c).to_numpy() for c in ("doc", "pos", "h", "end", "common"))
+            pos, end = pos.astype(np.int64), end.astype(np.int64)
+            mark = end >= 0
+            span_doc, start, span_end, source = doc[mark], pos[mark], end[mark], h[mark]
+            order = np.flatnonzero(~mark)
+            order = order[np.lexsort((h[order], pos[order], doc[order]))]
+            order = order[group_bounds(doc[order], pos[order], h[order])[:-1]]
+            doc, pos, h, common = doc[order], pos[order], h[order], common[order].astype(bool)
+            own, name, gap = _seed_pairs(doc, pos, h, common)
+            if not len(own):
+                continue
+            edges = group_bounds(own)
+            rows = own[edges[:-1]]
+            names = np.unique(doc)
+            place = np.searchsorted(names, doc) * (1 << 32) + pos
+            number = np.searchsorted(names, span_doc)
+            known = number < len(names)
+            known[known] = names[number[known]] == span_doc[known]
+            base, start, span_end, source = number[known] * (1 << 32), start[known], span_end[known], source[known]
+            lo = np.searchsorted(place[rows], base + start)
+            n = np.maximum(np.searchsorted(place[rows], base + span_end - K, "right") - lo, 0)
+            row, label = _runs(lo, n), np.repeat(source, n)
+            order = np.argsort(row, kind="stable")
+            columns = [pa.array(h[rows]), pa.array(doc[rows]), pa.array(pos[rows].astype(np.int32)), _binaries(label[order], np.bincount(row, minlength=len(rows))), _binaries(name, np.diff(edges)), _binaries(gap, np.diff(edges))]
+            yield pa.RecordBatch.from_arrays(columns, names=["h", "doc", "pos", "labels", "others", "gaps"])
+
+    def matched(doc, pos, gap, x, y):
+        x, y = np.where(doc[x] > doc[y], x, y), np.where(doc[x] > doc[y], y, x)
+        columns = [np.concatenate(v) for v in ((doc[x], doc[x]), (pos[x], pos[x] + gap[x]), (doc[y], doc[y]), (pos[y], pos[y] + gap[y]))]
+        order = np.lexsort(columns[::-1])
+        columns = [c[order] for c in columns]
+        once = group_bounds(*columns)[:-1]
+        kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int32()]
+        return pa.RecordBatch.from_arrays([pa.array(c[once]).cast(k) for c, k in zip(columns, kinds, strict=True)], names=["doc", "pos", "source", "source_pos"])
+
+    def apart(batches):
+        for table in many_groups(batches, ["h"], 1 << 14):
+            h, doc, pos = (table.column(c).to_numpy() for c in ("h", "doc", "pos"))
+            (labels, n_labels), (others, n_others), (gaps, _) = _of_binaries(table.column("labels"), np.int64), _of_binaries(table.column("others"), np.uint32), _of_binaries(table.column("gaps"), np.int8)
+            seed = np.repeat(np.arange(len(group_bounds(h)) - 1), np.diff(group_bounds(h))).astype(np.uint64)
+            names, number = np.unique(np.concatenate([doc, labels]), return_inverse=True)
+            label, number, first = number[len(doc) :], number[: len(doc)], np.cumsum(n_labels) - n_labels
+            of = np.repeat(np.arange(len(doc)), n_others)
+            parts = 1 + len(of) // AT_ONCE
+            for part in range(parts):
+                i = np.flatnonzero(others % np.uint32(parts) == part) if parts > 1 else np.arange(len(of))
+                key = (seed[of[i]] << np.uint64(32)) | others[i].astype(np.uint64)
+                order = np.argsort(key, kind="stable")
+                key, row, gap = key[order], of[i[order]], gaps[i[order]].astype(np.int64)
+                for c in (number, None):  # groups of one document, then those of one class
+                    if not len(key):
+                        break
+                    bounds = group_bounds(key)
+                    size = np.diff(bounds)
+                    if c is None:
+                        group = np.repeat(np.arange(len(size)), size)
+                        c = _classes(group, number[row], np.repeat(np.arange(len(row)), n_labels[row]), label[_runs(first[row], n_labels[row])], len(names))
+                    else:
+                        c = c[row]
+                    several = np.repeat(np.minimum.reduceat(c, bounds[:-1]) != np.maximum.reduceat(c, bounds[:-1]), size)
+                    key, row, gap, c = key[several], row[several], gap[several], c[several]
+                bounds = group_bounds(key)
+                d, p = doc[row], pos[row].astype(np.int64)
+                xs, ys, held = [], [], 0
+                for lo, hi in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
+                    for at in range(lo, hi, 256):
+                        to = min(at + 256, hi)
+                        x, y = np.nonzero((c[at:to, None] != c[None, lo:hi]) & (np.arange(at, to)[:, None] < np.arange(lo, hi)[None, :]))
+                        xs.append(x + at)
+                        ys.append(y + lo)
+                        held += len(x)
+                        if held >= ROWS:
+                            yield matched(d, p, gap, np.concatenate(xs), np.concatenate(ys))
+                            xs, ys, held = [], [], 0
+                if held:
+                    yield matched(d, p, gap, np.concatenate(xs), np.concatenate(ys))
+
+    found = listed.mapInArrow(pairs, "h long, doc long, pos int, labels binary, others binary, gaps binary")
+    return found.repartition("h").sortWithinPartitions("h").mapInArrow(apart, "doc long, pos int, source long, source_pos int")
+
+
 def _reach(a: np.ndarray, b: np.ndarray) -> tuple[int, int]:
     """How far to go along two runs of words, and how many are equal so far: where a point for each equal word, less two for each other, is most."""
     n = min(len(a), len(b))
@@ -455,7 +610,18 @@ def repeated_passages(docs: DataFrame, least_words: int = LEAST_WORDS, least_sam
     longer = durable(shared_seeds(longer_seeds(shared, buckets), buckets), "longer")
     release(docs.sparkSession)
     found = durable(chains(shared.union(longer).filter("doc <> source").select("doc", "pos", "source", "source_pos")), "chains")
-    discard(shared, longer)
+    discard(longer)
+    spans = durable(aligned(docs, found, least_words, least_same), "spans")
+    discard(found)
+    release(docs.sparkSession)
+    rest = durable(unlinked(shared, spans), "rest")
+    discard(shared)
+    release(docs.sparkSession)
+    return spans.union(aligned(docs, durable(chains(rest, every=True), "chains"), least_words, least_same)).distinct()
+
+
+def aligned(docs: DataFrame, found: DataFrame, least_words: int, least_same: float) -> DataFrame:
+    """The passages along the chains in found."""
     texts = docs.filter("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string"))
 
     def ends(batch, column):

@@ -204,6 +204,29 @@ def test_common_passages_take_one_source_for_each_batch(spark):
     assert sum(map(len, by.values())) <= 3 * len(by)  # links to representatives, not all pairs
 
 
+def test_passages_of_common_seeds_only(spark):
+    """Every piece of a passage is in ten earlier documents, the first of which differs from piece to piece, and edits part the pieces: no seed, nor run of seeds, is rare."""
+    r = np.random.default_rng(21)
+    fresh = lambda n: [f"v{i}" for i in r.integers(0, 10**7, n)]
+    pieces = [fresh(12) for _ in range(7)]
+    docs = [(10 * k + i, fresh(30) + p + fresh(30)) for k, p in enumerate(pieces) for i in range(10)]
+    joined = lambda n: [w for p in pieces for w in p + fresh(n)]
+    docs += [(1000 + i, fresh(20) + joined(1 + i % 2) + fresh(20)) for i in range(2)] + [(2000, fresh(90))]
+    got = rows_of(passages.repeated_passages(frame(spark, [(i, " ".join(t)) for i, t in docs])).select("doc_id", "source_doc_id", "start_word", "end_word"))
+    assert [x[:2] for x in got] == [(1001, 1000)] and got[0][2] <= 32 and got[0][3] >= 100
+
+
+def test_unlinked_matches_against_brute_force(spark):
+    """All documents of a pair of seeds are matched, but for those that spans join, whatever their number."""
+    seeds = [(d, p, s) for d in range(1, 41) for p, s in ((5, 7), (25, 8), (90, 9))] + [(50, 1, 7), (50, 30, 11), (51, 9, 7), (51, 44, 11), (52, 9, 7), (52, 70, 8)]
+    shared = spark.createDataFrame([(s, d, p, 1, 5, s != 11) for d, p, s in seeds], passages.MATCHES)
+    spans = [(d, 0, 60, 1, 0, 60) for d in range(2, 38)] + [(39, 0, 60, 38, 0, 60)]
+    found = rows_of(passages.unlinked(shared, spark.createDataFrame(spans, "doc_id long, start_word int, end_word int, source_doc_id long, source_start int, source_end int")))
+    of = {d: 1 for d in range(1, 38)} | {38: 38, 39: 38, 40: 40}
+    want = {(d, p, e, p) for d in of for e in of if e < d and of[e] != of[d] for p in (5, 25)} | {(51, 9, 50, 1), (51, 44, 50, 30)}
+    assert set(found) == want
+
+
 def test_passages_in_pieces(spark):
     r = np.random.default_rng(9)
     fresh = lambda n: [f"v{i}" for i in r.integers(0, 10**7, n)]
