@@ -7,8 +7,10 @@ whose pieces are common elsewhere meet in those of its seeds that are rarer. A b
 document on, so no task gets all documents of a common seed. What comes out links every text of a class to an earlier one of it, not all to each other.
 
 What this leaves out comes in a second search (`unlinked`) over all documents of all common seeds: two of a text's seeds, one of them common, that lie less than LEAST_WORDS apart are a pair, and the documents of
-a pair are joined to classes by the passages found so far that hold it there. Documents of the same pair in different classes are all matched with each other, whatever their number, and every chain of theirs is aligned.
-So a group of copies costs as many rows as it has documents, and links between texts that no passages join yet are all looked at.
+a pair are joined to classes by the passages found so far that hold it there. Documents of the same pair in different classes are all compared with each other, whatever their number, by the words about the pair. Where
+the two seeds are as far apart in both texts, a part of LEAST_WORDS words or more with the share of equal words makes one class of the two, and only what joins two classes is matched and aligned. Where they are not,
+two texts are matched unless too few words have an equal one as near as edits can move it. So a pair of seeds gives about as many rows as it has documents, and no comparison that could give a passage is left out:
+one of up to twice LEAST_WORDS words that holds the pair lies within the words that are compared, and a longer one has such a part. Words are compared by 16 bits of their hashes here.
 
 For each pair of texts, matches in the same order in both are chained: a chain's score is K for a match less GAP for each word skipped on either side, its best predecessor is found with a
 Fenwick tree of prefix maxima, and chains part where more than MAX_GAP words lie between matches. A chain that another of the same text covers, with as many matches there, is left out: its source
@@ -48,8 +50,8 @@ LEAST_SHARED, LEAST_SPAN = 2, 12
 BEYOND = 128
 #: Characters of text for each bucket of seeds.
 BUCKET_CHARS = 2_000_000
-#: Seeds that are packed at once, and rows of matches that are handled at once.
-AT_ONCE, ROWS = 1 << 20, 1 << 18
+#: Seeds that are packed at once, rows of matches that are handled at once, and pairs of places that are compared at once.
+AT_ONCE, ROWS, COMPARED = 1 << 20, 1 << 18, 1 << 13
 PACKED = "bucket int, base long, hs binary, docs binary, places binary, many binary, sources binary, source_places binary"
 MATCHES = "h long, doc long, pos int, source long, source_pos int, common boolean"
 
@@ -299,6 +301,16 @@ def _parted(chain: np.ndarray, x: np.ndarray, y: np.ndarray, max_gap: int) -> li
     return np.split(chain, far)
 
 
+def twos_of(x: np.ndarray, y: np.ndarray) -> list[np.ndarray]:
+    """Chains of two matches each at x and y, x ascending: all that leave room for a passage and lie as near as matches of a chain."""
+    out = []
+    for i in range(len(x)):
+        j = np.arange(i + 1, np.searchsorted(x, x[i] + MAX_GAP, "right"))
+        j = j[(x[j] - x[i] >= LEAST_SPAN - K) & (y[j] > y[i]) & (y[j] - y[i] <= MAX_GAP)]
+        out += [np.array([i, k]) for k in j.tolist()]
+    return out
+
+
 def _needed(found: list[tuple[int, np.ndarray, np.ndarray]]) -> list[tuple[int, np.ndarray, np.ndarray]]:
     """The chains (source, xs, ys) of a text without those that another covers, with as many matches there."""
     found = sorted(found, key=lambda c: (-len(c[1]), c[0], c[1][0]))
@@ -314,7 +326,7 @@ def _needed(found: list[tuple[int, np.ndarray, np.ndarray]]) -> list[tuple[int,
     return kept
 
 
-def chains(found: DataFrame, every: bool = False) -> DataFrame:
+def chains(found: DataFrame, every: bool = False, of=chains_of) -> DataFrame:
     """(doc, source, xs, ys): chains of matches where a passage has room, by the number of matches with one document; every one, or those that no other covers."""
     listed = found.select("doc", "source", "pos", "source_pos").repartition("doc").sortWithinPartitions("doc")
 
@@ -337,7 +349,7 @@ def chains(found: DataFrame, every: bool = False) -> DataFrame:
             docs, sources, xs, ys = [], [], [], []
             mine: list[tuple[int, np.ndarray, np.ndarray]] = []
             for lo, hi in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
-                mine += [(int(source[lo]), x[lo + c], y[lo + c]) for c in chains_of(x[lo:hi], y[lo:hi]) if len(c) >= LEAST_SHARED and x[lo + c[-1]] - x[lo + c[0]] + K >= LEAST_SPAN]
+                mine += [(int(source[lo]), x[lo + c], y[lo + c]) for c in of(x[lo:hi], y[lo:hi]) if len(c) >= LEAST_SHARED and x[lo + c[-1]] - x[lo + c[0]] + K >= LEAST_SPAN]
                 if hi < len(doc) and doc[hi] == doc[lo]:
                     continue
                 for s, cx, cy in mine if every else _needed(mine):
@@ -373,7 +385,7 @@ def _runs(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
 
 def _seed_pairs(doc: np.ndarray, pos: np.ndarray, h: np.ndarray, common: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(seed, name of the other, words to it) for seeds of a document, sorted by (doc, pos), that have room for a passage and of which one at least is common: that one, the left one if both are. A pair that comes back before
-    LEAST_WORDS words have passed (texts that go on repeating themselves) is left to the first of its run, from which alignments reach the others."""
+    LEAST_WORDS words have passed (texts that go on repeating themselves) is left to the first of each LEAST_WORDS words of its run, from which alignments reach the others."""
     names = (textkit.mix(h.view(np.uint64)) >> np.uint64(32)).astype(np.uint32)
     found = [(np.zeros(0, np.int64), np.zeros(0, np.uint32), np.zeros(0, np.int8))]
     for j in range(1, len(doc)):
@@ -390,6 +402,9 @@ def _seed_pairs(doc: np.ndarray, pos: np.ndarray, h: np.ndarray, common: np.ndar
     own, name, gap, code = own[order], name[order], gap[order], code[order]
     again = np.zeros(len(own), bool)
     again[1:] = (code[1:] == code[:-1]) & (doc[own[1:]] == doc[own[:-1]]) & (pos[own[1:]] - pos[own[:-1]] < LEAST_WORDS)
+    begin = np.maximum.accumulate(np.where(again, 0, np.arange(len(own))))
+    nth = (pos[own] - pos[own[begin]]) // LEAST_WORDS
+    again[1:] &= nth[1:] == nth[:-1]
     own, name, gap = own[~again], name[~again], gap[~again]
     order = np.argsort(own, kind="stable")
     return own[order], name[order], gap[order]
@@ -411,18 +426,77 @@ def _classes(group: np.ndarray, doc: np.ndarray, at: np.ndarray, label: np.ndarr
         now = new
 
 
-def unlinked(shared: DataFrame, spans: DataFrame) -> DataFrame:
-    """(doc, pos, source, source_pos): matches of all documents that share two seeds, one of them common, with room for a passage, and that the spans which hold them don't join."""
-    marks = spans.select(F.col("doc_id").alias("doc"), F.col("start_word").alias("pos"), F.col("source_doc_id").alias("h"), F.col("end_word").alias("end"), F.lit(False).alias("common"))
-    listed = shared.select("doc", "pos", "h", F.lit(-1).alias("end"), "common").union(marks).repartition("doc").sortWithinPartitions("doc")
+def _about(texts: pa.Array, of: np.ndarray, pos: np.ndarray, reach: int) -> np.ndarray:
+    """16 bits of each word from `reach` words before the seeds at `pos` of the texts `of` (ascending) to as many after them; 0 beyond a text's ends."""
+    out = np.zeros((len(pos), 2 * reach + K), np.uint16)
+    step = np.arange(-reach, reach + K)
+    for words in textkit.split_words(texts):
+        values = np.maximum(words.hashes.astype(np.uint16), 1)
+        lo, hi = np.searchsorted(of, (words.first, words.first + words.rows()))
+        for i in range(lo, hi, COMPARED):
+            rows = slice(i, min(i + COMPARED, hi))
+            begin, end = (words.bounds[of[rows] - words.first + k][:, None] for k in (0, 1))
+            at = begin + pos[rows, None] + step
+            out[rows] = np.where((at >= begin) & (at < end), values[np.clip(at, 0, len(values) - 1)], 0)
+    return out
+
+
+def _parts(same: np.ndarray, within: np.ndarray, least_words: int, least_same: float) -> np.ndarray:
+    """For each row the columns from the first to the last part of least_words or more, all within, of which a share of least_same is the same; (0, 0) if there is none."""
+    out = np.zeros((len(same), 2), np.int64)
+    total = np.zeros((len(same), same.shape[1] + 1), np.float32)
+    np.cumsum(np.where(within, same - np.float32(least_same), np.float32(-same.shape[1])), axis=1, out=total[:, 1:])
+    begin, end = total[:, :-least_words], total[:, least_words:]
+    good = end - np.minimum.accumulate(begin, axis=1) > -1e-3
+    some = np.flatnonzero(good.any(axis=1))
+    out[some, 1] = total.shape[1] - 1 - good[some, ::-1].argmax(axis=1)
+    out[some, 0] = (np.maximum.accumulate(end[some, ::-1], axis=1)[:, ::-1] - begin[some] > -1e-3).argmax(axis=1)
+    return out
+
+
+def _alike(a: np.ndarray, b: np.ndarray, shifts: int, least_words: int, least_same: float) -> np.ndarray:
+    """`_parts` of rows a and b (of `_about`), each word of a being compared with those of b up to `shifts` further on either side."""
+    within = (a > 0) & (b > 0) if not shifts else a > 0
+    same = (a == b) & within
+    if shifts:
+        wide = np.zeros((len(b), b.shape[1] + 2 * shifts), b.dtype)
+        wide[:, shifts:-shifts] = b
+        for k in range(2 * shifts + 1):
+            same |= (a == wide[:, k : k + a.shape[1]]) & within
+    out = np.zeros((len(a), 2), np.int64)
+    enough = np.count_nonzero(same, axis=1) >= least_same * least_words - 1e-3
+    out[enough] = _parts(same[enough], within[enough], least_words, least_same)
+    return out
+
+
+def _edited(a: np.ndarray, b: np.ndarray, at: int, gap_a: int, gap_b: int, least_words: int, least_same: float) -> tuple[int, int]:
+    """The part of a that is aligned with one of b, as `align_part` has it, along the seed at `at` and another; (0, 0) if there is none."""
+    i, j = np.flatnonzero(a)[[0, -1]], np.flatnonzero(b)[[0, -1]]
+    x, y = np.array(sorted((at, at + gap_a))) - i[0], np.array(sorted((at, at + gap_b))) - j[0]
+    found = align_part(a[i[0] : i[1] + 1], b[j[0] : j[1] + 1], x, y, least_words, least_same)
+    good = found and found[1] - found[0] >= least_words and found[4] >= least_same - 1e-9
+    return (found[0] + int(i[0]), found[1] + int(i[0])) if good else (0, 0)
+
+
+def unlinked(shared: DataFrame, spans: DataFrame, docs: DataFrame | None = None, least_words: int = LEAST_WORDS, least_same: float = LEAST_SAME) -> DataFrame:
+    """(doc, pos, source, source_pos): matches of documents that share two seeds, one of them common, with room for a passage, and that the spans which hold them don't join. With docs, only
+    where the words about them leave room for a passage, and so many as join those that have one; without, of all such documents."""
+    reach, most = 2 * least_words - K, int((1 - least_same) * (2 * least_words - 1) + 1e-9)
+    marks = spans.select(F.col("doc_id").alias("doc"), F.col("start_word").alias("pos"), F.col("source_doc_id").alias("h"), F.col("end_word").alias("end"), F.lit(False).alias("common"), F.lit(None).cast("string").alias("text"))
+    listed = shared.select("doc", "pos", "h", F.lit(-1).alias("end"), "common", F.lit(None).cast("string").alias("text")).union(marks)
+    if docs is not None:
+        texts = docs.filter("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), F.lit(0), F.lit(0).cast("long"), F.lit(-2), F.lit(False), F.col("text").cast("string"))
+        listed = listed.union(texts)
+    listed = listed.repartition("doc").sortWithinPartitions("doc")
 
     def pairs(batches):
         for table in many_groups(batches, ["doc"], ROWS // 4):
             doc, pos, h, end, common = (table.column(c).to_numpy() for c in ("doc", "pos", "h", "end", "common"))
             pos, end = pos.astype(np.int64), end.astype(np.int64)
-            mark = end >= 0
+            whole, mark = np.flatnonzero(end == -2), end >= 0
+            text_doc = doc[whole]
             span_doc, start, span_end, source = doc[mark], pos[mark], end[mark], h[mark]
-            order = np.flatnonzero(~mark)
+            order = np.flatnonzero(end == -1)
             order = order[np.lexsort((h[order], pos[order], doc[order]))]
             order = order[group_bounds(doc[order], pos[order], h[order])[:-1]]
             doc, pos, h, common = doc[order], pos[order], h[order], common[order].astype(bool)
@@ -441,8 +515,12 @@ def unlinked(shared: DataFrame, spans: DataFrame) -> DataFrame:
             n = np.maximum(np.searchsorted(place[rows], base + span_end - K, "right") - lo, 0)
             row, label = _runs(lo, n), np.repeat(source, n)
             order = np.argsort(row, kind="stable")
+            of = np.searchsorted(text_doc, doc[rows])
+            one = np.searchsorted(text_doc, doc[rows], "right") - of == 1  # a place of a document with several rows may be any one's: it is matched without a comparison
+            about = _about(table.column("text").combine_chunks().take(pa.array(whole)), of[one], pos[rows[one]], reach) if one.any() else np.zeros(0, np.uint16)
             columns = [pa.array(h[rows]), pa.array(doc[rows]), pa.array(pos[rows].astype(np.int32)), _binaries(label[order], np.bincount(row, minlength=len(rows))), _binaries(name, np.diff(edges)), _binaries(gap, np.diff(edges))]
-            yield pa.RecordBatch.from_arrays(columns, names=["h", "doc", "pos", "labels", "others", "gaps"])
+            columns.append(_binaries(about, one * (2 * reach + K)))
+            yield pa.RecordBatch.from_arrays(columns, names=["h", "doc", "pos", "labels", "others", "gaps", "about"])
 
     def matched(doc, pos, gap, x, y):
         x, y = np.where(doc[x] > doc[y], x, y), np.where(doc[x] > doc[y], y, x)
@@ -453,14 +531,76 @@ def unlinked(shared: DataFrame, spans: DataFrame) -> DataFrame:
         kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int32()]
         return pa.RecordBatch.from_arrays([pa.array(c[once]).cast(k) for c, k in zip(columns, kinds, strict=True)], names=["doc", "pos", "source", "source_pos"])
 
+    def joining(row, joined, reached, gap, doc, about, known, x, y):
+        """Of the pairs x, y: those that have a passage about the seed and join rows which what was found at this seed hasn't joined, or reach further in the later text; and those that can't be compared. joined and reached
+        are kept up for all rows."""
+        both = known[x] & known[y]
+        rest = np.flatnonzero(~both & (joined[row[x]] != joined[row[y]]))
+        x, y, rest_x, rest_y = x[both], y[both], x[rest], y[rest]
+        x, y = np.where(doc[x] > doc[y], x, y), np.where(doc[x] > doc[y], y, x)
+        shift, wide = np.abs(gap[x] - gap[y]), np.maximum(np.abs(gap[x]), np.abs(gap[y]))
+        taken, parts, maybe = [], [], np.zeros(0, np.int64)
+        for kind, shifts in ((shift == 0, 0), ((shift > 0) & (shift <= most), most)):
+            i = np.flatnonzero(kind & (wide <= MAX_GAP))  # where no two matches are this near, chains part
+            i = i[np.unique(row[x[i]] << 32 | row[y[i]], return_index=True)[1]]  # groups of one seed share rows
+            for at in range(0, len(i), COMPARED):
+                j = i[at : at + COMPARED]
+                part = _alike(about(row[x[j]]), about(row[y[j]]), shifts, least_words, least_same)
+                j, part = j[part[:, 1] > 0], part[part[:, 1] > 0]
+                if shifts and len(j):
+                    # a part as wide as the bound says may be new: the alignment tells
+                    j = j[(joined[row[x[j]]] != joined[row[y[j]]]) | (part[:, 0] < reached[row[x[j]], 0]) | (part[:, 1] > reached[row[x[j]], 1])]
+                    part = np.array([_edited(u, v, reach, int(gap[x[k]]), int(gap[y[k]]), least_words, least_same) for k, u, v in zip(j.tolist(), about(row[x[j]]), about(row[y[j]]), strict=True)], np.int64).reshape(-1, 2)
+                    maybe = np.append(maybe, j[part[:, 1] == 0])  # with more edits than between the two seeds
+                    j, part = j[part[:, 1] > 0], part[part[:, 1] > 0]
+                taken.append(j)
+                parts.append(part)
+        i, part = np.concatenate([*taken, np.zeros(0, np.int64)]), np.concatenate([*parts, np.zeros((0, 2), np.int64)])
+        later = row[x[i]]
+        keep = np.zeros(len(i), bool)
+        for side in (0, 1):  # the one that reaches furthest to each side
+            far = -part[:, 0] if side == 0 else part[:, 1]
+            now = -reached[later, 0] if side == 0 else reached[later, 1]
+            order = np.lexsort((-far, later))
+            order = order[group_bounds(later[order])[:-1]]
+            keep[order[far[order] > now[order]]] = True
+        k = np.flatnonzero(keep)
+        np.minimum.at(reached[:, 0], later[k], part[k, 0])
+        np.maximum.at(reached[:, 1], later[k], part[k, 1])
+        parent: dict[int, int] = {}
+
+        def find(v):
+            while (p := parent.setdefault(v, v)) != v:
+                parent[v] = parent[p]
+                v = p
+            return v
+
+        ends = joined[later], joined[row[y[i]]]
+        for k in np.append(np.flatnonzero(keep), np.flatnonzero(~keep & (ends[0] != ends[1]))).tolist():
+            u, v = find(int(ends[0][k])), find(int(ends[1][k]))
+            if u != v:
+                keep[k] = True
+                parent[max(u, v)] = min(u, v)
+        if parent:
+            old = np.array(sorted(parent), np.int64)
+            new = np.array([find(v) for v in old.tolist()], np.int64)
+            at = np.minimum(np.searchsorted(old, joined), len(old) - 1)
+            joined[:] = np.where(old[at] == joined, new[at], joined)
+        maybe = maybe[joined[row[x[maybe]]] != joined[row[y[maybe]]]]
+        return np.concatenate([x[i[keep]], x[maybe], rest_x]), np.concatenate([y[i[keep]], y[maybe], rest_y])
+
     def apart(batches):
         for table in many_groups(batches, ["h"], 1 << 14):
             h, doc, pos = (table.column(c).to_numpy() for c in ("h", "doc", "pos"))
             (labels, n_labels), (others, n_others), (gaps, _) = _of_binaries(table.column("labels"), np.int64), _of_binaries(table.column("others"), np.uint32), _of_binaries(table.column("gaps"), np.int8)
+            words, n_words = _of_binaries(table.column("about"), np.uint16)
+            given = n_words > 0
+            words, of_words = words.reshape(-1, 2 * reach + K), np.cumsum(given) - 1
             seed = np.repeat(np.arange(len(group_bounds(h)) - 1), np.diff(group_bounds(h))).astype(np.uint64)
             names, number = np.unique(np.concatenate([doc, labels]), return_inverse=True)
             label, number, first = number[len(doc) :], number[: len(doc)], np.cumsum(n_labels) - n_labels
             of = np.repeat(np.arange(len(doc)), n_others)
+            joined, reached = np.arange(len(doc)), np.tile((2 * reach + K, 0), (len(doc), 1))
             parts = 1 + len(of) // AT_ONCE
             for part in range(parts):
                 i = np.flatnonzero(others % np.uint32(parts) == part) if parts > 1 else np.arange(len(of))
@@ -480,22 +620,25 @@ def unlinked(shared: DataFrame, spans: DataFrame) -> DataFrame:
                     several = np.repeat(np.minimum.reduceat(c, bounds[:-1]) != np.maximum.reduceat(c, bounds[:-1]), size)
                     key, row, gap, c = key[several], row[several], gap[several], c[several]
                 bounds = group_bounds(key)
-                d, p = doc[row], pos[row].astype(np.int64)
-                xs, ys, held = [], [], 0
+                d, p, known = doc[row], pos[row].astype(np.int64), given[row]
+                begin, xs, ys, held = 0, [], [], 0
                 for lo, hi in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
-                    for at in range(lo, hi, 256):
-                        to = min(at + 256, hi)
-                        x, y = np.nonzero((c[at:to, None] != c[None, lo:hi]) & (np.arange(at, to)[:, None] < np.arange(lo, hi)[None, :]))
+                    step = max(16, COMPARED // (hi - lo))
+                    for at in range(lo, hi, step):
+                        to = min(at + step, hi)
+                        x, y = np.nonzero((c[at:to, None] != c[None, at:hi]) & (np.arange(at, to)[:, None] < np.arange(at, hi)[None, :]))
                         xs.append(x + at)
-                        ys.append(y + lo)
+                        ys.append(y + at)
                         held += len(x)
-                        if held >= ROWS:
-                            yield matched(d, p, gap, np.concatenate(xs), np.concatenate(ys))
+                        if held and (held >= COMPARED or to < hi or hi == len(key)):
+                            shown = slice(begin, hi)
+                            x, y = joining(row[shown], joined, reached, gap[shown], d[shown], lambda r: words[of_words[r]], known[shown], np.concatenate(xs) - begin, np.concatenate(ys) - begin)
+                            if len(x):
+                                yield matched(d[shown], p[shown], gap[shown], x, y)
                             xs, ys, held = [], [], 0
-                if held:
-                    yield matched(d, p, gap, np.concatenate(xs), np.concatenate(ys))
+                            begin = lo if to < hi else hi
 
-    found = listed.mapInArrow(pairs, "h long, doc long, pos int, labels binary, others binary, gaps binary")
+    found = listed.mapInArrow(pairs, "h long, doc long, pos int, labels binary, others binary, gaps binary, about binary")
     return found.repartition("h").sortWithinPartitions("h").mapInArrow(apart, "doc long, pos int, source long, source_pos int")
 
 
@@ -614,10 +757,14 @@ def repeated_passages(docs: DataFrame, least_words: int = LEAST_WORDS, least_sam
     spans = durable(aligned(docs, found, least_words, least_same), "spans")
     discard(found)
     release(docs.sparkSession)
-    rest = durable(unlinked(shared, spans), "rest")
+    rest = durable(unlinked(shared, spans, docs, least_words, least_same), "rest")
     discard(shared)
     release(docs.sparkSession)
-    return spans.union(aligned(docs, durable(chains(rest, every=True), "chains"), least_words, least_same)).distinct()
+    more = durable(aligned(docs, durable(chains(rest, every=True), "chains"), least_words, least_same), "spans")
+    # where a long chain misses the passage that its matches were taken for, any two of them are tried
+    missed = rest.join(more.select(F.col("doc_id").alias("doc"), F.col("source_doc_id").alias("source")).distinct(), ["doc", "source"], "left_anti")
+    last = aligned(docs, durable(chains(missed, every=True, of=twos_of), "chains"), least_words, least_same)
+    return spans.union(more).union(last).distinct()
 
 
 def aligned(docs: DataFrame, found: DataFrame, least_words: int, least_same: float) -> DataFrame:

@@ -227,6 +227,29 @@ def test_unlinked_matches_against_brute_force(spark):
     assert set(found) == want
 
 
+def test_common_line_gives_rows_for_passages_only(spark, monkeypatch):
+    """A line of 25 words in 300 documents isn't matched between all of them, but those with an edited passage about it, of which no other run of four words is equal, are found: the same words, and with two put in."""
+    r = np.random.default_rng(23)
+    fresh = lambda n: [f"v{i}" for i in r.integers(0, 10**7, n)]
+    edited = lambda t: ["edit" if k % 4 == 3 else w for k, w in enumerate(t)]
+    line = fresh(25)
+    docs = [(i, fresh(60) + line + fresh(60)) for i in range(300)]
+    for i, put in ((1000, []), (1002, fresh(2))):
+        left, right = fresh(16), fresh(24)
+        docs += [(i, fresh(30) + left + line + right + fresh(30)), (i + 1, fresh(9) + edited(left) + line[:13] + put + line[13:] + edited(right) + fresh(40))]
+    rows, write = {}, passages.durable
+
+    def counted(df, name):
+        out = write(df, name)
+        rows[name] = out.count()
+        return out
+
+    monkeypatch.setattr(passages, "durable", counted)
+    got = rows_of(passages.repeated_passages(frame(spark, [(i, " ".join(t)) for i, t in docs])).select("doc_id", "source_doc_id", "n_words"))
+    assert {x[:2] for x in got} == {(1001, 1000), (1003, 1002)} and min(x[2] for x in got) >= 50
+    assert rows["rest"] <= 2 * len(docs)
+
+
 def test_passages_in_pieces(spark):
     r = np.random.default_rng(9)
     fresh = lambda n: [f"v{i}" for i in r.integers(0, 10**7, n)]
