@@ -482,21 +482,18 @@ def unlinked(shared: DataFrame, spans: DataFrame, docs: DataFrame | None = None,
     """(doc, pos, source, source_pos): matches of documents that share two seeds, one of them common, with room for a passage, and that the spans which hold them don't join. With docs, only
     where the words about them leave room for a passage, and so many as join those that have one; without, of all such documents."""
     reach, most = 2 * least_words - K, int((1 - least_same) * (2 * least_words - 1) + 1e-9)
-    marks = spans.select(F.col("doc_id").alias("doc"), F.col("start_word").alias("pos"), F.col("source_doc_id").alias("h"), F.col("end_word").alias("end"), F.lit(False).alias("common"), F.lit(None).cast("string").alias("text"))
-    listed = shared.select("doc", "pos", "h", F.lit(-1).alias("end"), "common", F.lit(None).cast("string").alias("text")).union(marks)
-    if docs is not None:
-        texts = docs.filter("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), F.lit(0), F.lit(0).cast("long"), F.lit(-2), F.lit(False), F.col("text").cast("string"))
-        listed = listed.union(texts)
-    listed = listed.repartition("doc").sortWithinPartitions("doc")
+    marks = spans.select(F.col("doc_id").alias("doc"), F.col("start_word").alias("pos"), F.col("source_doc_id").alias("h"), F.col("end_word").alias("end"), F.lit(False).alias("common"))
+    listed = shared.select("doc", "pos", "h", F.lit(-1).alias("end"), "common").union(marks).repartition("doc").sortWithinPartitions("doc")
+
+    names_of = ["h", "doc", "pos", "labels", "others", "gaps"]
 
     def pairs(batches):
         for table in many_groups(batches, ["doc"], ROWS // 4):
             doc, pos, h, end, common = (table.column(c).to_numpy() for c in ("doc", "pos", "h", "end", "common"))
             pos, end = pos.astype(np.int64), end.astype(np.int64)
-            whole, mark = np.flatnonzero(end == -2), end >= 0
-            text_doc = doc[whole]
+            mark = end >= 0
             span_doc, start, span_end, source = doc[mark], pos[mark], end[mark], h[mark]
-            order = np.flatnonzero(end == -1)
+            order = np.flatnonzero(~mark)
             order = order[np.lexsort((h[order], pos[order], doc[order]))]
             order = order[group_bounds(doc[order], pos[order], h[order])[:-1]]
             doc, pos, h, common = doc[order], pos[order], h[order], common[order].astype(bool)
@@ -515,12 +512,64 @@ def unlinked(shared: DataFrame, spans: DataFrame, docs: DataFrame | None = None,
             n = np.maximum(np.searchsorted(place[rows], base + span_end - K, "right") - lo, 0)
             row, label = _runs(lo, n), np.repeat(source, n)
             order = np.argsort(row, kind="stable")
-            of = np.searchsorted(text_doc, doc[rows])
-            one = np.searchsorted(text_doc, doc[rows], "right") - of == 1  # a place of a document with several rows may be any one's: it is matched without a comparison
-            about = _about(table.column("text").combine_chunks().take(pa.array(whole)), of[one], pos[rows[one]], reach) if one.any() else np.zeros(0, np.uint16)
             columns = [pa.array(h[rows]), pa.array(doc[rows]), pa.array(pos[rows].astype(np.int32)), _binaries(label[order], np.bincount(row, minlength=len(rows))), _binaries(name, np.diff(edges)), _binaries(gap, np.diff(edges))]
-            columns.append(_binaries(about, one * (2 * reach + K)))
-            yield pa.RecordBatch.from_arrays(columns, names=["h", "doc", "pos", "labels", "others", "gaps", "about"])
+            yield pa.RecordBatch.from_arrays(columns, names=names_of)
+
+    def groups(table):
+        """(key, row, gap, class, number among the table's pairs) of each part of a table's pairs: groups of one seed and another that hold several classes, sorted by key."""
+        h, doc = (table.column(c).to_numpy() for c in ("h", "doc"))
+        (labels, n_labels), (others, n_others), (gaps, _) = _of_binaries(table.column("labels"), np.int64), _of_binaries(table.column("others"), np.uint32), _of_binaries(table.column("gaps"), np.int8)
+        seed = np.repeat(np.arange(len(group_bounds(h)) - 1), np.diff(group_bounds(h))).astype(np.uint64)
+        names, number = np.unique(np.concatenate([doc, labels]), return_inverse=True)
+        label, number, first = number[len(doc) :], number[: len(doc)], np.cumsum(n_labels) - n_labels
+        of = np.repeat(np.arange(len(doc)), n_others)
+        parts = 1 + len(of) // AT_ONCE
+        for part in range(parts):
+            i = np.flatnonzero(others % np.uint32(parts) == part) if parts > 1 else np.arange(len(of))
+            key = (seed[of[i]] << np.uint64(32)) | others[i].astype(np.uint64)
+            order = np.argsort(key, kind="stable")
+            key, nth = key[order], i[order]
+            row, gap = of[nth], gaps[nth].astype(np.int64)
+            for c in (number, None):  # groups of one document, then those of one class
+                if not len(key):
+                    break
+                bounds = group_bounds(key)
+                size = np.diff(bounds)
+                if c is None:
+                    group = np.repeat(np.arange(len(size)), size)
+                    c = _classes(group, number[row], np.repeat(np.arange(len(row)), n_labels[row]), label[_runs(first[row], n_labels[row])], len(names))
+                else:
+                    c = c[row]
+                several = np.repeat(np.minimum.reduceat(c, bounds[:-1]) != np.maximum.reduceat(c, bounds[:-1]), size)
+                key, row, gap, c, nth = key[several], row[several], gap[several], c[several], nth[several]
+            if len(key):
+                yield key, row, gap, c, nth
+
+    def contested(batches):
+        for table in many_groups(batches, ["h"], 1 << 14):
+            (others, n_others), (gaps, _) = _of_binaries(table.column("others"), np.uint32), _of_binaries(table.column("gaps"), np.int8)
+            keep, left = np.zeros(len(others), bool), np.zeros(table.num_rows, np.int64)
+            for _, row, _, _, nth in groups(table):
+                keep[nth] = True
+                left += np.bincount(row, minlength=len(left))
+            rows = table.select(names_of[:4]).filter(pa.array(left > 0)).combine_chunks()
+            if rows.num_rows:
+                columns = [rows.column(c).combine_chunks() for c in names_of[:4]]
+                yield pa.RecordBatch.from_arrays([*columns, _binaries(others[keep], left[left > 0]), _binaries(gaps[keep], left[left > 0])], names=names_of)
+
+    def placed(batches):
+        for table in many_groups(batches, ["doc"], ROWS // 4):
+            whole = table.column("text").is_valid().to_numpy(zero_copy_only=False)
+            doc = table.column("doc").to_numpy()
+            text_doc, rows = doc[whole], table.filter(pa.array(~whole)).combine_chunks()
+            if not rows.num_rows:
+                continue
+            of = np.searchsorted(text_doc, doc[~whole])
+            one = np.searchsorted(text_doc, doc[~whole], "right") - of == 1  # a place of a document with several rows may be any one's: it is matched without a comparison
+            texts = table.column("text").filter(pa.array(whole)).combine_chunks()
+            about = _about(texts, of[one], rows.column("pos").to_numpy().astype(np.int64)[one], reach) if one.any() else np.zeros(0, np.uint16)
+            columns = [rows.column(c).combine_chunks() for c in names_of]
+            yield pa.RecordBatch.from_arrays([*columns, _binaries(about, one * (2 * reach + K))], names=[*names_of, "about"])
 
     def matched(doc, pos, gap, x, y):
         x, y = np.where(doc[x] > doc[y], x, y), np.where(doc[x] > doc[y], y, x)
@@ -592,33 +641,11 @@ def unlinked(shared: DataFrame, spans: DataFrame, docs: DataFrame | None = None,
     def apart(batches):
         for table in many_groups(batches, ["h"], 1 << 14):
             h, doc, pos = (table.column(c).to_numpy() for c in ("h", "doc", "pos"))
-            (labels, n_labels), (others, n_others), (gaps, _) = _of_binaries(table.column("labels"), np.int64), _of_binaries(table.column("others"), np.uint32), _of_binaries(table.column("gaps"), np.int8)
             words, n_words = _of_binaries(table.column("about"), np.uint16)
             given = n_words > 0
             words, of_words = words.reshape(-1, 2 * reach + K), np.cumsum(given) - 1
-            seed = np.repeat(np.arange(len(group_bounds(h)) - 1), np.diff(group_bounds(h))).astype(np.uint64)
-            names, number = np.unique(np.concatenate([doc, labels]), return_inverse=True)
-            label, number, first = number[len(doc) :], number[: len(doc)], np.cumsum(n_labels) - n_labels
-            of = np.repeat(np.arange(len(doc)), n_others)
             joined, reached = np.arange(len(doc)), np.tile((2 * reach + K, 0), (len(doc), 1))
-            parts = 1 + len(of) // AT_ONCE
-            for part in range(parts):
-                i = np.flatnonzero(others % np.uint32(parts) == part) if parts > 1 else np.arange(len(of))
-                key = (seed[of[i]] << np.uint64(32)) | others[i].astype(np.uint64)
-                order = np.argsort(key, kind="stable")
-                key, row, gap = key[order], of[i[order]], gaps[i[order]].astype(np.int64)
-                for c in (number, None):  # groups of one document, then those of one class
-                    if not len(key):
-                        break
-                    bounds = group_bounds(key)
-                    size = np.diff(bounds)
-                    if c is None:
-                        group = np.repeat(np.arange(len(size)), size)
-                        c = _classes(group, number[row], np.repeat(np.arange(len(row)), n_labels[row]), label[_runs(first[row], n_labels[row])], len(names))
-                    else:
-                        c = c[row]
-                    several = np.repeat(np.minimum.reduceat(c, bounds[:-1]) != np.maximum.reduceat(c, bounds[:-1]), size)
-                    key, row, gap, c = key[several], row[several], gap[several], c[several]
+            for key, row, gap, c, _ in groups(table):
                 bounds = group_bounds(key)
                 d, p, known = doc[row], pos[row].astype(np.int64), given[row]
                 begin, xs, ys, held = 0, [], [], 0
@@ -638,7 +665,13 @@ def unlinked(shared: DataFrame, spans: DataFrame, docs: DataFrame | None = None,
                             xs, ys, held = [], [], 0
                             begin = lo if to < hi else hi
 
-    found = listed.mapInArrow(pairs, "h long, doc long, pos int, labels binary, others binary, gaps binary, about binary")
+    kinds = "h long, doc long, pos int, labels binary, others binary, gaps binary"
+    found = listed.mapInArrow(pairs, kinds).repartition("h").sortWithinPartitions("h").mapInArrow(contested, kinds)
+    found = found.withColumn("text", F.lit(None).cast("string"))
+    if docs is not None:
+        texts = docs.filter("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc"), F.col("text").cast("string"))
+        found = found.unionByName(texts, allowMissingColumns=True)
+    found = found.repartition("doc").sortWithinPartitions("doc").mapInArrow(placed, kinds + ", about binary")
     return found.repartition("h").sortWithinPartitions("h").mapInArrow(apart, "doc long, pos int, source long, source_pos int")
 
 
