@@ -9,7 +9,7 @@ document on, so no task gets all documents of a common seed. What comes out link
 What this leaves out comes in a second search (`unlinked`) over all documents of all common seeds: two of a text's seeds, one of them common, that lie less than LEAST_WORDS apart are a pair, and the documents of
 a pair are joined to classes by the passages found so far that hold it there. Documents of the same pair in different classes are all compared with each other, whatever their number, by the words about the pair. Where
 the two seeds are as far apart in both texts, a part of LEAST_WORDS words or more with the share of equal words makes one class of the two, and only what joins two classes is matched and aligned. Where they are not,
-two texts are matched unless too few words have an equal one as near as edits can move it. So a pair of seeds gives about as many rows as it has documents, and no comparison that could give a passage is left out:
+two texts are matched unless too few words have an equal one as near as edits can move it. So a pair of seeds gives about as many rows as it has documents; passages with many shifts at the least share of equal words may be lost (README has how many were). All pairs are compared, near enough to find a passage:
 one of up to twice LEAST_WORDS words that holds the pair lies within the words that are compared, and a longer one has such a part. Words are compared by 16 bits of their hashes here.
 
 For each pair of texts, matches in the same order in both are chained: a chain's score is K for a match less GAP for each word skipped on either side, its best predecessor is found with a
