@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from provspark.llm import textkit
-from provspark.llm.common import discard, durable, fresh, group_bounds, many_groups, release, whole_groups
+from provspark.llm.common import discard, durable, fresh, group_bounds, many_groups, release, shuffles_go, whole_groups
 
 #: Words of a seed; of 50 words of which 40 are equal, 4 neighbours at least are equal.
 K = 4
@@ -255,17 +255,19 @@ def longer_seeds(shared: DataFrame, buckets: int) -> DataFrame:
     return listed.mapInArrow(work, PACKED)
 
 
-def chains_of(x: np.ndarray, y: np.ndarray, weight: float = K, gap: float = GAP, max_gap: int = MAX_GAP) -> list[np.ndarray]:
-    """Chains (indices, in order) of matches at x and y, x ascending; each match is in one chain at most."""
+def chains_of(x: np.ndarray, y: np.ndarray, weight: float = K, gap: float = GAP, max_gap: int = MAX_GAP, least: int = 1) -> list[np.ndarray]:
+    """Chains (indices, in order) of at least so many matches at x and y, x ascending; each match is in one chain at most."""
     n = len(x)
-    dx, dy = np.diff(x), np.diff(y)
+    dx, dy = x[1:] - x[:-1], y[1:] - y[:-1]
     if n > 1 and (dy > 0).all() and (gap * (dx + dy) < weight).all():  # all in order and close: nothing to choose
-        return _parted(np.arange(n), x, y, max_gap)
-    ranks = np.unique(y, return_inverse=True)[1].tolist()
-    size = max(ranks) + 2 if n else 1
+        far = np.flatnonzero((dx > max_gap) | (dy > max_gap)) + 1
+        return [c for c in np.split(np.arange(n), far) if len(c) >= least] if len(far) else [np.arange(n)] if n >= least else []
+    xs, ys = x.tolist(), y.tolist()
+    rank = {v: r for r, v in enumerate(sorted(set(ys)))}
+    ranks = [rank[v] for v in ys]
+    size = len(rank) + 1
     best, holder = [-1e300] * size, [-1] * size
     score, before = [0.0] * n, [-1] * n
-    xs, ys = x.tolist(), y.tolist()
     waiting: list[int] = []
     for i in range(n):
         if waiting and xs[waiting[-1]] < xs[i]:  # matches at the same x can't follow each other
@@ -286,22 +288,21 @@ def chains_of(x: np.ndarray, y: np.ndarray, weight: float = K, gap: float = GAP,
         waiting.append(i)
     used, out = [False] * n, []
     for i in sorted(range(n), key=lambda i: -score[i]):
-        chain = []
+        chain: list[int] = []
         while i >= 0 and not used[i]:
             used[i] = True
+            if chain and (xs[chain[-1]] - xs[i] > max_gap or ys[chain[-1]] - ys[i] > max_gap):
+                if len(chain) >= least:
+                    out.append(np.array(chain[::-1]))
+                chain = []
             chain.append(i)
             i = before[i]
-        if chain:
-            out += _parted(np.array(chain[::-1]), x, y, max_gap)
+        if chain and len(chain) >= least:
+            out.append(np.array(chain[::-1]))
     return out
 
 
-def _parted(chain: np.ndarray, x: np.ndarray, y: np.ndarray, max_gap: int) -> list[np.ndarray]:
-    far = np.flatnonzero((np.diff(x[chain]) > max_gap) | (np.diff(y[chain]) > max_gap)) + 1
-    return np.split(chain, far)
-
-
-def twos_of(x: np.ndarray, y: np.ndarray) -> list[np.ndarray]:
+def twos_of(x: np.ndarray, y: np.ndarray, least: int = 2) -> list[np.ndarray]:
     """Chains of two matches each at x and y, x ascending: all that leave room for a passage and lie as near as matches of a chain."""
     out = []
     for i in range(len(x)):
@@ -326,8 +327,13 @@ def _needed(found: list[tuple[int, np.ndarray, np.ndarray]]) -> list[tuple[int,
     return kept
 
 
-def chains(found: DataFrame, every: bool = False, of=chains_of) -> DataFrame:
-    """(doc, source, xs, ys): chains of matches where a passage has room, by the number of matches with one document; every one, or those that no other covers."""
+def _long_chains(x: np.ndarray, y: np.ndarray, of=chains_of) -> list[np.ndarray]:
+    """Chains of matches at x and y with as many matches and words as a passage has."""
+    return [c for c in of(x, y, least=LEAST_SHARED) if x[c[-1]] - x[c[0]] + K >= LEAST_SPAN]
+
+
+def chains(found: DataFrame, every: bool = False) -> DataFrame:
+    """(doc, source, xs, ys): chains of matches where a passage has room, by the number of matches with one document, but for those that another covers; or every match there, a row for each doc and source."""
     listed = found.select("doc", "source", "pos", "source_pos").repartition("doc").sortWithinPartitions("doc")
 
     def work(batches):
@@ -349,7 +355,7 @@ def chains(found: DataFrame, every: bool = False, of=chains_of) -> DataFrame:
             docs, sources, xs, ys = [], [], [], []
             mine: list[tuple[int, np.ndarray, np.ndarray]] = []
             for lo, hi in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
-                mine += [(int(source[lo]), x[lo + c], y[lo + c]) for c in of(x[lo:hi], y[lo:hi]) if len(c) >= LEAST_SHARED and x[lo + c[-1]] - x[lo + c[0]] + K >= LEAST_SPAN]
+                mine += [(int(source[lo]), x[lo + c], y[lo + c]) for c in ([np.arange(hi - lo)] if every else _long_chains(x[lo:hi], y[lo:hi]))]
                 if hi < len(doc) and doc[hi] == doc[lo]:
                     continue
                 for s, cx, cy in mine if every else _needed(mine):
@@ -688,12 +694,15 @@ def _reach(a: np.ndarray, b: np.ndarray) -> tuple[int, int]:
 
 def _common(a: np.ndarray, b: np.ndarray) -> int:
     """Words that two short runs have in common, in the same order."""
-    row = np.zeros(len(b) + 1, np.int64)
-    for w in a:
-        new = row.copy()
-        new[1:] = np.maximum(row[1:], row[:-1] + (b == w))
-        row = np.maximum.accumulate(new)
-    return int(row[-1])
+    places: dict[int, int] = {}
+    for j, w in enumerate(b.tolist()):
+        places[w] = places.get(w, 0) | 1 << j
+    full = (1 << len(b)) - 1
+    row = full  # a bit is 0 where one more word is common than before it
+    for w in a.tolist():
+        if m := row & places.get(w, 0):
+            row = (row + m | row - m) & full
+    return (full ^ row).bit_count()
 
 
 def align(a: np.ndarray, b: np.ndarray, x: np.ndarray, y: np.ndarray) -> tuple[int, int, int, int, float]:
@@ -779,36 +788,33 @@ def _slices(batch: pa.RecordBatch, text: str, lo: np.ndarray, hi: np.ndarray) ->
 
 def repeated_passages(docs: DataFrame, least_words: int = LEAST_WORDS, least_same: float = LEAST_SAME) -> DataFrame:
     """doc_id, start_word, end_word (exclusive), source_doc_id, source_start, source_end, n_words, same: a row for each passage and source."""
-    chars = docs.agg(F.coalesce(F.sum(F.length(F.col("text").cast("string"))), F.lit(0))).first()[0]
-    buckets = min(1 << 16, max(16, chars // BUCKET_CHARS))
-    shared = durable(shared_seeds(seeds(docs, buckets), buckets), "shared")
-    release(docs.sparkSession)
-    longer = durable(shared_seeds(longer_seeds(shared, buckets), buckets), "longer")
-    release(docs.sparkSession)
-    found = durable(chains(shared.union(longer).filter("doc <> source").select("doc", "pos", "source", "source_pos")), "chains")
-    discard(longer)
-    spans = durable(aligned(docs, found, least_words, least_same), "spans")
-    discard(found)
-    release(docs.sparkSession)
-    rest = durable(unlinked(shared, spans, docs, least_words, least_same), "rest")
-    discard(shared)
-    release(docs.sparkSession)
-    more = durable(aligned(docs, durable(chains(rest, every=True), "chains"), least_words, least_same), "spans")
-    # where a long chain misses the passage that its matches were taken for, any two of them are tried
-    missed = rest.join(more.select(F.col("doc_id").alias("doc"), F.col("source_doc_id").alias("source")).distinct(), ["doc", "source"], "left_anti")
-    last = aligned(docs, durable(chains(missed, every=True, of=twos_of), "chains"), least_words, least_same)
-    return spans.union(more).union(last).distinct()
-
-
-def aligned(docs: DataFrame, found: DataFrame, least_words: int, least_same: float) -> DataFrame:
-    """The passages along the chains in found."""
+    spark = docs.sparkSession
+    with shuffles_go(spark):
+        chars = docs.agg(F.coalesce(F.sum(F.length(F.col("text").cast("string"))), F.lit(0))).first()[0]
+        buckets = min(1 << 16, max(16, chars // BUCKET_CHARS))
+        shared = durable(shared_seeds(seeds(docs, buckets), buckets), "shared")
+        longer = durable(shared_seeds(longer_seeds(shared, buckets), buckets), "longer")
+        found = durable(chains(shared.union(longer).filter("doc <> source").select("doc", "pos", "source", "source_pos")), "chains")
+        discard(longer)
+        spans = durable(aligned(docs, found, least_words, least_same), "spans")
+        discard(found)
+        rest = durable(unlinked(shared, spans, docs, least_words, least_same), "rest")
+        discard(shared)
+        found = durable(chains(rest, every=True), "chains")
+        discard(rest)
+    release(spark)
+    return spans.union(aligned(docs, found, least_words, least_same, every=True)).distinct()
+
+
+def aligned(docs: DataFrame, found: DataFrame, least_words: int, least_same: float, every: bool = False) -> DataFrame:
+    """The passages along the chains in found; or, where every match is in it, along the chains of these, and any two of them where the chains miss the passage that the matches were taken for."""
     texts = docs.filter("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string"))
 
     def ends(batch, column):
         lists = batch.column(column)
         values, edges = lists.flatten().to_numpy().astype(np.int64), lists.offsets.to_numpy()
         edges = edges - edges[0]
-        return values, edges, values[edges[:-1]] - BEYOND, values[edges[1:] - 1] + K + BEYOND
+        return values, edges, np.minimum.reduceat(values, edges[:-1]) - BEYOND, np.maximum.reduceat(values, edges[:-1]) + K + BEYOND
 
     def cut(batches):
         for batch in batches:
@@ -816,6 +822,25 @@ def aligned(docs: DataFrame, found: DataFrame, least_words: int, least_same: flo
                 _, _, lo, hi = ends(batch, "xs")
                 yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc", "source", "xs", "ys")), pa.array([x.tobytes() for x in _slices(batch, "text", lo, hi)], pa.binary())], names=["doc", "source", "xs", "ys", "a"])
 
+    def passage(a, b, x, y):
+        found = align(a, b, x, y)
+        if found[1] - found[0] < least_words or found[4] < least_same:
+            found = align_part(a, b, x, y, least_words, least_same) or found
+        return found if found[1] - found[0] >= least_words and found[4] >= least_same - 1e-9 else None
+
+    def passages(a, b, x, y, la, lb):
+        """The passages of a pair of texts' words from la and lb on, of which those from a chain's BEYOND before to as many after it are looked at."""
+        for of in (chains_of, twos_of):
+            out = []
+            for c in _long_chains(x + la, y + lb, of):
+                u, v = max(0, x[c[0]] - BEYOND), max(0, y[c[0]] - BEYOND)
+                one = passage(a[u : x[c[-1]] + K + BEYOND], b[v : y[c[-1]] + K + BEYOND], x[c] - u, y[c] - v)
+                if one:
+                    out.append((one[0] + u, one[1] + u, one[2] + v, one[3] + v, one[4]))
+            if out:
+                return out
+        return []
+
     def work(batches):
         for batch in batches:
             if not batch.num_rows:
@@ -828,11 +853,7 @@ def aligned(docs: DataFrame, found: DataFrame, least_words: int, least_same: flo
                 la, lb = max(0, int(lo_a[i])), max(0, int(lo_b[i]))
                 a = np.frombuffer(a.as_buffer(), np.uint32)
                 one = a, b, x[edges[i] : edges[i + 1]] - la, y[edges[i] : edges[i + 1]] - lb
-                found_ = align(*one)
-                if found_[1] - found_[0] < least_words or found_[4] < least_same:
-                    found_ = align_part(*one, least_words, least_same) or found_
-                s, e, u, v, same = found_
-                if e - s >= least_words and same >= least_same - 1e-9:
+                for s, e, u, v, same in passages(*one, la, lb) if every else filter(None, [passage(*one)]):
                     for column, value in zip(rows, (docs_[i], s + la, e + la, sources[i], u + lb, v + lb, e - s, round(same, 4)), strict=True):
                         column.append(value)
             kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.float64()]

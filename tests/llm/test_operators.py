@@ -3,6 +3,8 @@
 import collections
 import hashlib
 import itertools
+import re
+import time
 import zlib
 
 import duckdb
@@ -250,6 +252,50 @@ def test_common_line_gives_rows_for_passages_only(spark, monkeypatch):
     assert rows["rest"] <= 2 * len(docs)
 
 
+def test_passages_are_aligned_in_two_passes_and_leave_no_shuffle_files(spark, monkeypatch):
+    """Shuffle files of a step are gone before the next one writes its own, and what the second search matched is aligned in one pass."""
+    r = np.random.default_rng(29)
+    fresh = lambda n: [f"v{i}" for i in r.integers(0, 10**7, n)]
+    shared, line = fresh(60), fresh(30)
+    docs = [(i, fresh(20) + (shared if i % 2 else line) + fresh(30)) for i in range(60)]
+    files = lambda: set(re.findall(r"shuffle_\d+_\w+\.data", spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles().mkString(" ")))
+    write, align, before, left, passes = passages.durable, passages.aligned, files(), [], []
+
+    def counted(df, name):
+        out = write(df, name)
+        for _ in range(50):  # they are removed in the background
+            if not files() - before:
+                break
+            time.sleep(0.1)
+        left.extend([name] * bool(files() - before))
+        return out
+
+    monkeypatch.setattr(passages, "durable", counted)
+    monkeypatch.setattr(passages, "aligned", lambda *a, **b: passes.append(1) or align(*a, **b))
+    got = rows_of(passages.repeated_passages(frame(spark, [(i, " ".join(t)) for i, t in docs])).select("doc_id"))
+    assert {x[0] for x in got} == set(range(3, 60, 2)) and not left and len(passes) == 2
+    assert spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled", "false") == "false"
+
+
+def test_chains_of_as_many_matches(spark):
+    r = np.random.default_rng(30)
+    for _ in range(50):
+        x, y = np.sort(r.integers(0, 300, 40)), r.integers(0, 300, 40)
+        order = np.lexsort((y, x))
+        every = passages.chains_of(x[order], y[order])
+        assert sorted(i for c in every for i in c) == list(range(40))
+        assert all((np.diff(x[order][c]) > 0).all() and (np.diff(x[order][c]) <= passages.MAX_GAP).all() and (np.diff(y[order][c]) > 0).all() and (np.diff(y[order][c]) <= passages.MAX_GAP).all() for c in every)
+        assert [c.tolist() for c in passages.chains_of(x[order], y[order], least=2)] == [c.tolist() for c in every if len(c) > 1]
+        a, b = r.integers(0, 9, r.integers(0, 30)), r.integers(0, 9, r.integers(0, 30))
+        row = [0] * (len(b) + 1)
+        for w in a:
+            new = [0]
+            for j in range(len(b)):
+                new.append(row[j] + 1 if b[j] == w else max(row[j + 1], new[j]))
+            row = new
+        assert passages._common(a, b) == row[-1]
+
+
 def test_passages_in_pieces(spark):
     r = np.random.default_rng(9)
     fresh = lambda n: [f"v{i}" for i in r.integers(0, 10**7, n)]
