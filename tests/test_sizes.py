@@ -1,6 +1,7 @@
 """Tables without tests, and batches of many long sequences."""
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -77,3 +78,37 @@ def test_recursion_reads_a_table(spark, sf):
     compare(spark, sf, name, entry.queries()[name], entry.oracle_sql()[name])
     df = entry.queries()[name](spark, sf)
     assert df.agg(F.max("total")).first()[0] == spark.read.parquet(f"{sf}/lineitem.parquet").count() and df.count() == 50
+
+
+@pytest.mark.parametrize("k, min_cos", [(3, -1.0), (40, 0.3), (1, 0.9)])
+def test_a_search_compares_what_can_be_near_only(spark, monkeypatch, k, min_cos):
+    """The search by middle tokens finds what a comparison of all pairs does, by far fewer, with and without rounds before it."""
+    from provspark.operators import neighbors, windows
+
+    class Plain(LexicalWindowEncoder):
+        """Not known to be sums of windows, so compared with all."""
+
+    words = F.expr("transform(sequence(1, 30 + id % 7 * 40), i -> concat('w', pmod(xxhash64(id, i), if(i % 3 = 0, 5, 60))))")
+    seqs = spark.range(150).repartition(3).select(F.col("id").alias("seq_id"), F.when(F.col("id") % 50 != 1, words).otherwise(F.array()).alias("toks"))
+    asked = seqs.filter("seq_id < 4").select("seq_id", F.slice("toks", 3, 25).alias("toks"))
+    monkeypatch.setattr(windows, "FEW", 3)
+    cols = ["test_id", "layer", "t", "seq_id", "pos", "cosq", "rank"]
+    rows = lambda x: sorted(map(tuple, x.select(cols).collect()))
+    layers = (0, 1, 3)
+    want = rows(topk_exact(asked, Bank(seqs, Plain(), layers=layers), k, min_cos))
+    assert len(want) > 100
+    for large in (1 << 60, 0):
+        monkeypatch.setattr(windows, "LARGE", large)
+        assert rows(topk_exact(asked, Bank(seqs, layers=layers), k, min_cos)) == want
+    streamed = [rows(neighbors.topk_streamed(seqs, Bank(asked, e, layers=layers), k, min_cos)) for e in (Plain(), LexicalWindowEncoder())]
+    assert streamed[0] == streamed[1]
+    # in this process: how many pairs are compared
+    bank = Bank(None)
+    q = neighbors.pack(bank, asked)[0][1]
+    batch = seqs.toArrow().combine_chunks().to_batches()[0]
+    chunk = next(windows.chunks([batch], bank.maker))
+    floors = np.full(len(q.d2), 0.9, np.float32)
+    by_query = (q.distinct / np.sqrt(q.d2)[:, None]).astype(np.float32)
+    monkeypatch.setattr(windows, "LEAST", 16)
+    pairs = sum(len(at) * (len(q.d2) if only is None else len(only)) for at, _, only in chunk.blocks(1, by_query, lambda: floors))
+    assert 0 < pairs < 0.5 * len(chunk.places) * len(q.d2)
